@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from hopindex.llm import decontaminate, near_dedup, pii
+from hopindex.llm import decontaminate, mixing, near_dedup, pii
 from hopindex.llm.common import table
 
 
@@ -21,7 +21,12 @@ def op4_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.near_duplicates(table(spark, sf_dir, "documents", "doc_id", "text"), width=4)
 
 
-QUERIES = {"op1_decontamination": op1_decontamination, "op2_pii": op2_pii, "op4_near_dedup": op4_near_dedup}
+def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = mixing.sizes(table(spark, sf_dir, "documents", "doc_id", "text", "source"))
+    return mixing.copies(docs).drop("copy")
+
+
+QUERIES = {"op1_decontamination": op1_decontamination, "op2_pii": op2_pii, "op4_near_dedup": op4_near_dedup, "op7_mixing": op7_mixing}
 
 _FOLDED = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 _OP1_WORDS = f"regexp_extract_all({_FOLDED.format('text')}, '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+')"
