@@ -20,6 +20,8 @@ WEIGHTS = (5, 2, 1)
 SHARE, MOST = 1.5, 2.0
 #: Documents of a group on average; groups are hashed, so their sizes stay near this.
 GROUP = 64
+#: Documents of a source that wait for the last residual: a long one then meets enough others to get whole.
+RESERVE = 512
 WORD = "[^\\x20\\x09-\\x0D]+"
 
 
@@ -46,12 +48,12 @@ def _ranked(sources: DataFrame) -> DataFrame:
 
 
 def targets(docs: DataFrame) -> DataFrame:
-    """(source, source_size, target) for docs with source and size.
+    """(source, source_size, source_rows, target) for docs with source and size.
 
     Shares go by weight; a source whose share passes its cap is set to the cap, and what is over is
     shared among the others, until none is above. Each round is one aggregation of the sources.
     """
-    sources = docs.groupBy("source").agg(F.sum("size").alias("source_size"))
+    sources = docs.groupBy("source").agg(F.sum("size").alias("source_size"), F.count(F.lit(1)).alias("source_rows"))
     weight = F.element_at(F.array(*map(F.lit, WEIGHTS)), (F.col("place") % len(WEIGHTS) + 1).cast("int")).cast("double")
     sources = durable(_ranked(sources).withColumns({"weight": weight, "cap": MOST * F.col("source_size")}).drop("place"))
     total = (sources.agg(F.sum("source_size").alias("t")).first()["t"] or 0) * SHARE
@@ -62,7 +64,7 @@ def targets(docs: DataFrame) -> DataFrame:
         if r["n"] == held or not r["weight"]:
             break
         held, level = r["n"], max(0.0, (total - r["cap"]) / r["weight"])
-    return sources.select("source", "source_size", F.least("cap", F.col("weight") * level).alias("target"))
+    return sources.select("source", "source_size", "source_rows", F.least("cap", F.col("weight") * level).alias("target"))
 
 
 def _whole(p: Column) -> Column:
@@ -103,12 +105,19 @@ def _fold(seed: int) -> Column:
 
         # An array of one element binds the drawn pair to a name.
         met = F.element_at(F.transform(F.array(moved), settle), 1)
-        return F.when(y.isNull(), F.struct(state["out"].alias("out"), x.cast(row).alias("rest"))).otherwise(met)
+        return F.when(y.isNull(), F.struct(state["out"].alias("out"), left(x, x["p"]).cast(row).alias("rest"))).otherwise(met)
 
     start = F.struct(F.array().cast(f"array<{done}>").alias("out"), F.lit(None).cast(row).alias("rest"))
     return F.aggregate("rows", start, meet)
 
 
+def _met(rows: DataFrame, seed: int) -> DataFrame:
+    """What each group (source, g) of rows has decided, and its residual."""
+    own = F.struct((-F.col("size")).alias("less"), "h", "source", "doc_id", "size", "copy", "p")
+    groups = rows.groupBy("source", "g").agg(F.array_sort(F.collect_list(own)).alias("rows"))
+    return groups.select(_fold(seed).alias("r")).select("r.out", "r.rest")
+
+
 def copies(docs: DataFrame, group: int = GROUP, seed: int = 1) -> DataFrame:
     """doc_id, source, size, source_size, target and taken (words) for each row of docs (doc_id, source, size).
 
@@ -127,19 +136,24 @@ def copies(docs: DataFrame, group: int = GROUP, seed: int = 1) -> DataFrame:
     rows = rows.withColumn("copy", F.explode(F.sequence(F.lit(0).cast("long"), F.col("n") - 1))).drop("n")
     rows = durable(rows)
     h = F.xxhash64(F.lit(seed), "doc_id", "source", "size", "copy")
-    open_rows = rows.filter((F.col("p") > 0) & (F.col("size") > 0)).select(h.alias("h"), "source", "doc_id", "size", "copy", "p")
+    fields = ("h", "source", "doc_id", "size", "copy", "p")
+    waits = F.pmod(F.xxhash64(F.lit("reserve"), "h"), F.ceil(F.col("source_rows") / RESERVE)) == 0
+    fractions = rows.filter((F.col("p") > 0) & (F.col("size") > 0)).withColumn("h", h)
+    reserve, open_rows = fractions.filter(waits).select(*fields), fractions.filter(~waits).select(*fields)
     most = open_rows.groupBy("source").count().agg(F.max("count").alias("n")).first()["n"] or 0
     decided: list[DataFrame] = []
     level = 0
     while most > 1:
         groups = -(-most // group)
         by = F.pmod(F.xxhash64(F.lit(level), "h"), F.lit(groups))
-        met = open_rows.groupBy("source", by.alias("g")).agg(F.array_sort(F.collect_list(F.struct((-F.col("size")).alias("less"), "h", "source", "doc_id", "size", "copy", "p"))).alias("rows"))
-        met = durable(met.select(_fold(seed + level).alias("r")).select("r.out", "r.rest"))
+        met = durable(_met(open_rows.withColumn("g", by), seed + level))
         decided.append(met.select(F.explode("out").alias("o")).select("o.*"))
         open_rows = met.select("rest.*")
         most = open_rows.groupBy("source").count().agg(F.max("count").alias("n")).first()["n"] or 0
         level += 1
+    met = durable(_met(open_rows.unionByName(reserve).withColumn("g", F.lit(0)), seed - 1))
+    decided.append(met.select(F.explode("out").alias("o")).select("o.*"))
+    open_rows = met.select("rest.*")
     last = open_rows.select("source", "doc_id", "size", "copy", F.when(_uniform(F.lit(seed), F.lit("last"), "h") < F.col("p"), 1).otherwise(0).cast("long").alias("taken"))
     for d in decided:
         last = last.unionByName(d)
