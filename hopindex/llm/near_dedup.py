@@ -1,8 +1,10 @@
 """Near-duplicate documents: universal hash minima in bands, sketches and full sets to verify, components.
 
 Documents of equal shingle sets form one class, named by a hash of the set; everything below works on
-classes. In each bucket of a band, every class is compared with the bucket's smallest and largest one.
-What these comparisons leave unconnected is compared with all the rest of its bucket, in blocks.
+classes. First, each class is compared with one leader: of the smallest classes of its buckets, the one
+with which it shares most bands. Buckets that still hold several components are open. Classes that open
+buckets connect form a cluster, and within a cluster all pairs of different components are compared,
+in cells of two blocks of bounded size; a cell gives links only, never its pairs.
 """
 
 from __future__ import annotations
@@ -15,7 +17,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hopindex.llm.common import durable, mix
+from hopindex.llm.common import durable, mix, runs
 from hopindex.llm.components import components
 
 WIDTH = 5
@@ -23,10 +25,12 @@ PERCENT = 80
 #: 64 bands of 7 minima: two sets of similarity 0.8 share no band with a probability of 3e-7.
 BANDS, ROWS = 64, 7
 #: Differing bits of two sketches (one bit a minimum). Sets of similarity 0.8 differ in 45 of 448 on average,
-#: with a standard deviation of 6.3; seven deviations are allowed.
-FAR = 90
-#: Members of a bucket that are compared in one block.
-BLOCK = 64
+#: with a standard deviation of 6.3; more than 82 come with a probability of 4e-8.
+FAR = 82
+#: Classes, and shingles, of a block of a cluster.
+BLOCK, BLOCK_SHINGLES = 2048, 2_000_000
+#: Bits of the filter by which executors choose the documents whose full sets are needed (2 MB).
+FILTER = 1 << 24
 _CHUNK = 4_000_000
 _ODD = mix(np.arange(1, 4097)) | np.uint64(1)
 
@@ -128,18 +132,29 @@ def signatures(docs: DataFrame, width: int = WIDTH, bands: int = BANDS, rows: in
 
 
 def _full_sets(docs: DataFrame, classes: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
-    """(class, shingles) of the wanted classes, from the text of one member of each."""
+    """(class, shingles) of the wanted classes, from the text of one member of each.
+
+    A filter of fixed size over the members' ids goes to the executors, so texts aren't shuffled; what
+    passes it by chance is dropped by the join with the wanted classes.
+    """
+    place = F.pmod(F.xxhash64(F.col("doc_id")), F.lit(FILTER))
+    bits = np.zeros(FILTER // 8, np.uint8)
+    marked = classes.join(wanted, "class", "left_semi").select(place.alias("place")).groupBy(F.shiftright("place", 15).alias("part"))
+    for r in marked.agg(F.bitmap_construct_agg(F.pmod("place", F.lit(32768))).alias("bits")).toLocalIterator():
+        bits[r["part"] * 4096 : (r["part"] + 1) * 4096] = np.frombuffer(r["bits"], np.uint8)
+    sent = docs.sparkSession.sparkContext.broadcast(bits)
 
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known = WordHashes()
-        for _, texts in _chunks(batches):
-            sets = shingle_sets(texts, width, known)
+        known, marks = WordHashes(), sent.value
+        for batch, texts in _chunks(batches):
+            at = batch.column("place").to_numpy()
+            passed = marks[at >> 3] >> (at & 7) & 1
+            sets = [s for s in shingle_sets([t for t, p in zip(texts, passed, strict=True) if p], width, known) if len(s)]
             if sets:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([_set_hash(s) for s in sets]).view(np.int64)), _lists(sets)], ["class", "shingles"])
 
-    ids = classes.join(wanted, "class", "left_semi").select("doc_id").distinct()
-    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    sets = own.join(ids, own["doc_id"].eqNullSafe(ids["doc_id"]), "left_semi").mapInArrow(build, "class long, shingles array<long>")
+    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").select("text", place.alias("place"))
+    sets = own.mapInArrow(build, "class long, shingles array<long>")
     return sets.join(wanted, "class", "left_semi").groupBy("class").agg(F.first("shingles").alias("shingles"))
 
 
@@ -150,12 +165,96 @@ def _near(a: str, b: str, words: int, percent: int):
     return (100 * F.least(n, m) >= percent * F.greatest(n, m)) & (differ <= FAR)
 
 
-def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    full = pairs.join(sets.select(F.col("class").alias("a"), F.col("shingles").alias("x")), "a").join(sets.select(F.col("class").alias("b"), F.col("shingles").alias("y")), "b")
+def _led(crowd: DataFrame, brief: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links between classes and their leaders."""
+    words = -(-BANDS * ROWS // 64)
+    shared = crowd.filter("class <> low").groupBy("class", "low").count()
+    pairs = shared.groupBy("class").agg(F.max(F.struct("count", "low"))["low"].alias("b")).withColumnRenamed("class", "a")
+    one = brief.select(F.col("class").alias("a"), F.struct("n_shingles", "sketch").alias("p"))
+    two = brief.select(F.col("class").alias("b"), F.struct("n_shingles", "sketch").alias("q"))
+    close = pairs.join(one, "a").join(two, "b").filter(_near("p", "q", words, percent)).select("a", "b")
+    full = close.join(sets.select(F.col("class").alias("a"), F.col("shingles").alias("x")), "a").join(sets.select(F.col("class").alias("b"), F.col("shingles").alias("y")), "b")
     common = F.size(F.array_intersect("x", "y"))
     return full.filter(100 * common >= percent * (F.size("x") + F.size("y") - common)).select("a", "b")
 
 
+def cell_links(cross: bool, block: np.ndarray, names: np.ndarray, roots: np.ndarray, sketches: np.ndarray, sets: list[np.ndarray], percent: int) -> list[tuple[int, int]]:
+    """Links that join different components of a cell: of the pairs of its two blocks, or within its one."""
+    size = np.array([len(s) for s in sets])
+    starts = np.cumsum(size) - size
+    flat = np.unique(np.concatenate(sets), return_inverse=True)[1]
+    mark = np.zeros(int(flat.max()) + 1, np.int32)
+    root, links = np.unique(roots, return_inverse=True)[1], []
+    order = np.arange(len(names))
+    for p in order[block == block.min()] if cross else order:
+        others = order[block != block[p]] if cross else order[p + 1 :]
+        others = others[root[others] != root[p]]
+        if not len(others):
+            continue
+        small, large = np.minimum(size[others], size[p]), np.maximum(size[others], size[p])
+        others = others[100 * small >= percent * large]
+        others = others[np.bitwise_count(sketches[others] ^ sketches[p]).sum(axis=1, dtype=np.int32) <= FAR]
+        if not len(others):
+            continue
+        own = flat[starts[p] : starts[p] + size[p]]
+        mark[own] = 1
+        n = size[others]
+        held = mark[flat[np.repeat(starts[others], n) + runs(n)]]
+        common = np.add.reduceat(held, np.cumsum(n) - n)
+        mark[own] = 0
+        for q in others[100 * common >= percent * (n + size[p] - common)]:
+            if root[q] != root[p]:
+                links.append((int(names[p]), int(names[q])))
+                root[root == root[q]] = root[p]
+    return links
+
+
+def _cells(rows: DataFrame, percent: int) -> DataFrame:
+    """Links of all cells; rows are sorted by cell (cluster, i, j) within their partitions."""
+
+    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def closed(parts: list[pa.RecordBatch]) -> pa.RecordBatch:
+            cell = pa.Table.from_batches(parts).combine_chunks()
+            get = lambda c: cell.column(c).to_numpy()
+            lists = lambda c: [x.values.to_numpy().view(np.uint64) for x in cell.column(c)]
+            links = cell_links(get("i")[0] != get("j")[0], get("block"), get("class"), get("root"), np.stack(lists("sketch")), lists("shingles"), percent) if len(cell) > 1 else []
+            return pa.RecordBatch.from_arrays([pa.array([x[k] for x in links], pa.int64()) for k in (0, 1)], ["a", "b"])
+
+        parts: list[pa.RecordBatch] = []
+        last: tuple | None = None
+        for batch in batches:
+            keys = [batch.column(c).to_numpy() for c in ("cluster", "i", "j")]
+            change = np.flatnonzero(np.any([k[1:] != k[:-1] for k in keys], axis=0)) + 1
+            edges = [0, *change.tolist(), batch.num_rows]
+            for low, high in zip(edges, edges[1:], strict=False):
+                if low == high:
+                    continue
+                key = tuple(int(k[low]) for k in keys)
+                if parts and key != last:
+                    yield closed(parts)
+                    parts = []
+                last = key
+                parts.append(batch.slice(low, high - low))
+        if parts:
+            yield closed(parts)
+
+    return rows.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j").mapInArrow(compare, "a long, b long")
+
+
+def _rest(crowd: DataFrame, links: DataFrame, brief: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links between components that share an open bucket."""
+    rooted = crowd.select("key", "class", "low").join(components(links), F.col("class") == F.col("node"), "left").withColumn("root", F.coalesce("root", "class")).drop("node")
+    still = rooted.groupBy("key").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).filter("r0 < r1").select("key")
+    open_rows = durable(rooted.join(still, "key"))
+    clusters = components(open_rows.select(F.col("class").alias("a"), F.col("low").alias("b"))).withColumnRenamed("root", "cluster")
+    members = open_rows.select("class", "root").distinct().join(clusters, F.col("class") == F.col("node"), "left").drop("node")
+    members = durable(members.withColumn("cluster", F.coalesce("cluster", "class")).join(brief, "class"))
+    sizes = members.groupBy("cluster").agg(F.greatest(F.ceil(F.count(F.lit(1)) / BLOCK), F.ceil(F.sum("n_shingles") / BLOCK_SHINGLES)).cast("int").alias("blocks"))
+    placed = members.join(sizes, "cluster").withColumn("block", F.pmod(F.xxhash64("class"), F.col("blocks")).cast("int"))
+    placed = placed.join(sets, "class").withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    return _cells(placed.select("cluster", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "class", "root", "sketch", "shingles"), percent)
+
+
 def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
     """doc_id, n_shingles, component_id and kept for each row of docs (doc_id, text).
 
@@ -165,30 +264,14 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT)
     of its rows has an id: component_id is null then, and the row is kept.
     """
     signed = durable(signatures(docs, width))
-    words = -(-BANDS * ROWS // 64)
     classes = durable(signed.filter("n_shingles > 0").groupBy("class").agg(F.min("doc_id").alias("doc_id"), F.first("n_shingles").alias("n_shingles"), F.first(F.struct("bands", "sketch")).alias("s")))
     brief = classes.select("class", "n_shingles", F.col("s.sketch").alias("sketch"))
     banded = classes.select("class", F.explode("s.bands").alias("key"))
-    heads = banded.groupBy("key").agg(F.min("class").alias("low"), F.max("class").alias("high"), F.count(F.lit(1)).alias("n")).filter("low < high")
+    heads = banded.groupBy("key").agg(F.min("class").alias("low"), F.max("class").alias("high")).filter("low < high").drop("high")
     crowd = durable(banded.join(heads, "key"))
     sets = durable(_full_sets(docs, classes, crowd.select("class").distinct(), width))
-
-    stars = crowd.select("class", F.explode(F.array("low", "high")).alias("other")).filter("class <> other")
-    stars = stars.select(F.least("class", "other").alias("a"), F.greatest("class", "other").alias("b")).distinct()
-    close = stars.join(brief.select(F.col("class").alias("a"), F.struct("n_shingles", "sketch").alias("p")), "a").join(brief.select(F.col("class").alias("b"), F.struct("n_shingles", "sketch").alias("q")), "b").filter(_near("p", "q", words, percent)).select("a", "b")
-    links = durable(_verified(close, sets, percent))
-
-    rooted = crowd.select("key", "class", "n").join(components(links), F.col("class") == F.col("node"), "left").withColumn("root", F.coalesce("root", "class")).drop("node")
-    open_keys = rooted.groupBy("key").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).filter("r0 < r1").select("key")
-    rest = rooted.join(open_keys, "key").join(brief, "class")
-    blocks = F.ceil(F.col("n") / BLOCK).cast("int")
-    rest = rest.withColumn("block", F.pmod(F.xxhash64("class"), blocks).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
-    rest = durable(rest.select("key", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "class", "root", "n_shingles", "sketch"))
-    a, b = rest.alias("p"), rest.alias("q")
-    same = (F.col("p.key") == F.col("q.key")) & (F.col("p.i") == F.col("q.i")) & (F.col("p.j") == F.col("q.j"))
-    new = (F.col("p.class") < F.col("q.class")) & (F.col("p.root") != F.col("q.root")) & ((F.col("p.i") == F.col("p.j")) | (F.col("p.block") != F.col("q.block")))
-    more = a.join(b, same & new & _near("p", "q", words, percent)).select(F.col("p.class").alias("a"), F.col("q.class").alias("b")).distinct().join(close, ["a", "b"], "left_anti")
-    roots = components(links.unionByName(_verified(more, sets, percent)))
+    links = durable(_led(crowd, brief, sets, percent))
+    roots = components(links.unionByName(_rest(crowd, links, brief, sets, percent)))
 
     named = classes.select("class", "doc_id").join(roots, F.col("class") == F.col("node"), "left").select("class", "doc_id", F.coalesce("root", "class").alias("root"))
     least = named.groupBy("root").agg(F.min("doc_id").alias("component_id"))

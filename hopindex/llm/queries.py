@@ -4,8 +4,8 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from hopindex.llm import decontaminate, mixing, near_dedup, pii
-from hopindex.llm.common import table
+from hopindex.llm import decontaminate, language_id, mixing, near_dedup, pii
+from hopindex.llm.common import remainder, table
 
 
 def op1_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -26,7 +26,13 @@ def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.copies(docs).drop("copy")
 
 
-QUERIES = {"op1_decontamination": op1_decontamination, "op2_pii": op2_pii, "op4_near_dedup": op4_near_dedup, "op7_mixing": op7_mixing}
+def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents", "doc_id", "text", "lang").withColumn("held_out", remainder("doc_id", 3) == 1)
+    profiles = language_id.learn(docs.filter(~docs["held_out"]))
+    return language_id.predict(docs.drop("lang"), profiles).drop("text")
+
+
+QUERIES = {"op1_decontamination": op1_decontamination, "op2_pii": op2_pii, "op4_near_dedup": op4_near_dedup, "op7_mixing": op7_mixing, "op9_language_id": op9_language_id}
 
 _FOLDED = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 _OP1_WORDS = f"regexp_extract_all({_FOLDED.format('text')}, '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+')"
