@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from hopindex.llm import decontaminate, language_id, mixing, near_dedup, pii
+from hopindex.llm import decontaminate, exact_topk, language_id, mixing, near_dedup, pii
 from hopindex.llm.common import remainder, table
 
 
@@ -21,6 +21,11 @@ def op4_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.near_duplicates(table(spark, sf_dir, "documents", "doc_id", "text"), width=4)
 
 
+def op5_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = exact_topk.integers(table(spark, sf_dir, "embeddings", "vec_id", "embedding"))
+    return exact_topk.top_k(rows, rows.filter("vec_id % 100 = 0"))
+
+
 def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = mixing.sizes(table(spark, sf_dir, "documents", "doc_id", "text", "source"))
     return mixing.copies(docs).drop("copy")
@@ -32,7 +37,7 @@ def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language_id.predict(docs.drop("lang"), profiles).drop("text")
 
 
-QUERIES = {"op1_decontamination": op1_decontamination, "op2_pii": op2_pii, "op4_near_dedup": op4_near_dedup, "op7_mixing": op7_mixing, "op9_language_id": op9_language_id}
+QUERIES = {"op1_decontamination": op1_decontamination, "op2_pii": op2_pii, "op4_near_dedup": op4_near_dedup, "op5_exact_topk": op5_exact_topk, "op7_mixing": op7_mixing, "op9_language_id": op9_language_id}
 
 _FOLDED = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 _OP1_WORDS = f"regexp_extract_all({_FOLDED.format('text')}, '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+')"
@@ -82,5 +87,17 @@ WITH RECURSIVE doc AS (
 )
 SELECT doc_id, CAST(coalesce(n, 0) AS BIGINT) AS n_shingles, component_id, doc_id = component_id AS kept
 FROM documents LEFT JOIN size USING (doc_id) JOIN (SELECT a AS doc_id, min(b) AS component_id FROM reach GROUP BY a) USING (doc_id)
+""",
+    "op5_exact_topk": """
+WITH vec AS (
+  SELECT row_number() OVER () AS r, vec_id, [CAST(floor(1024 * CAST(x AS DOUBLE)) AS BIGINT) FOR x IN embedding] AS v FROM embeddings
+  WHERE vec_id IS NOT NULL AND embedding IS NOT NULL
+    AND len([x FOR x IN embedding IF x IS NULL OR isnan(x) OR isinf(x)]) = 0
+), pair AS (
+  SELECT q.vec_id AS query_id, c.vec_id, CAST(list_sum([q.v[i] * c.v[i] FOR i IN range(1, len(q.v) + 1)]) AS BIGINT) AS score
+  FROM vec q JOIN vec c ON q.vec_id % 100 = 0 AND c.vec_id <> q.vec_id
+)
+SELECT query_id, CAST(rank AS INTEGER) AS rank, vec_id, score
+FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS rank FROM pair) WHERE rank <= 10
 """,
 }
