@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from hopindex.llm import decontaminate, exact_topk, language_id, mixing, near_dedup, pii
+from hopindex.llm import decontaminate, exact_topk, language_id, mixing, near_dedup, ngram_lm, pii
 from hopindex.llm.common import remainder, table
 
 
@@ -37,7 +37,12 @@ def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language_id.predict(docs.drop("lang"), profiles).drop("text")
 
 
-QUERIES = {"op1_decontamination": op1_decontamination, "op2_pii": op2_pii, "op4_near_dedup": op4_near_dedup, "op5_exact_topk": op5_exact_topk, "op7_mixing": op7_mixing, "op9_language_id": op9_language_id}
+def op10_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents", "doc_id", "text").withColumn("held_out", remainder("doc_id", 5) == 1)
+    return ngram_lm.score(docs, ngram_lm.train(docs.filter(~docs["held_out"]))).drop("text")
+
+
+QUERIES = {"op1_decontamination": op1_decontamination, "op2_pii": op2_pii, "op4_near_dedup": op4_near_dedup, "op5_exact_topk": op5_exact_topk, "op7_mixing": op7_mixing, "op9_language_id": op9_language_id, "op10_lm_scoring": op10_lm_scoring}
 
 _FOLDED = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 _OP1_WORDS = f"regexp_extract_all({_FOLDED.format('text')}, '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+')"
