@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from hopindex.llm import decontaminate, exact_topk, language_id, mixing, near_dedup, ngram_lm, pii
+from hopindex.llm import decontaminate, exact_topk, language_id, mixing, near_dedup, ngram_lm, pii, quality
 from hopindex.llm.common import remainder, table
 
 
@@ -26,6 +26,13 @@ def op5_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_topk.top_k(rows, rows.filter("vec_id % 100 = 0"))
 
 
+def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents", "doc_id", "text").withColumn("held_out", remainder("doc_id", 4) == 2)
+    vectors = quality.word_vectors(docs)
+    net = quality.fit(docs.filter(~docs["held_out"]), table(spark, sf_dir, "labels"), vectors)
+    return quality.predict(docs, vectors, net).drop("text")
+
+
 def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = mixing.sizes(table(spark, sf_dir, "documents", "doc_id", "text", "source"))
     return mixing.copies(docs).drop("copy")
@@ -42,7 +49,7 @@ def op10_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_lm.score(docs, ngram_lm.train(docs.filter(~docs["held_out"]))).drop("text")
 
 
-QUERIES = {"op1_decontamination": op1_decontamination, "op2_pii": op2_pii, "op4_near_dedup": op4_near_dedup, "op5_exact_topk": op5_exact_topk, "op7_mixing": op7_mixing, "op9_language_id": op9_language_id, "op10_lm_scoring": op10_lm_scoring}
+QUERIES = {"op1_decontamination": op1_decontamination, "op2_pii": op2_pii, "op4_near_dedup": op4_near_dedup, "op5_exact_topk": op5_exact_topk, "op6_quality": op6_quality, "op7_mixing": op7_mixing, "op9_language_id": op9_language_id, "op10_lm_scoring": op10_lm_scoring}
 
 _FOLDED = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 _OP1_WORDS = f"regexp_extract_all({_FOLDED.format('text')}, '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+')"
