@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from hopindex.llm import decontaminate, exact_topk, language_id, mixing, near_dedup, ngram_lm, pii, quality
+from hopindex.llm import decontaminate, exact_topk, language_id, mixing, near_dedup, ngram_lm, pii, quality, token_counts, toxicity
 from hopindex.llm.common import remainder, table
 
 
@@ -17,6 +17,10 @@ def op2_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.digest(pii.spans(table(spark, sf_dir, "documents", "doc_id", "text")))
 
 
+def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_counts.token_counts(table(spark, sf_dir, "documents", "doc_id", "text")).drop("text")
+
+
 def op4_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.near_duplicates(table(spark, sf_dir, "documents", "doc_id", "text"), width=4)
 
@@ -38,6 +42,11 @@ def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.copies(docs).drop("copy")
 
 
+def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents", "doc_id", "text")
+    return toxicity.predict(docs, toxicity.fit(docs, table(spark, sf_dir, "labels"))).drop("text")
+
+
 def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents", "doc_id", "text", "lang").withColumn("held_out", remainder("doc_id", 3) == 1)
     profiles = language_id.learn(docs.filter(~docs["held_out"]))
@@ -49,7 +58,7 @@ def op10_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_lm.score(docs, ngram_lm.train(docs.filter(~docs["held_out"]))).drop("text")
 
 
-QUERIES = {"op1_decontamination": op1_decontamination, "op2_pii": op2_pii, "op4_near_dedup": op4_near_dedup, "op5_exact_topk": op5_exact_topk, "op6_quality": op6_quality, "op7_mixing": op7_mixing, "op9_language_id": op9_language_id, "op10_lm_scoring": op10_lm_scoring}
+QUERIES = {"op1_decontamination": op1_decontamination, "op2_pii": op2_pii, "op3_token_counts": op3_token_counts, "op4_near_dedup": op4_near_dedup, "op5_exact_topk": op5_exact_topk, "op6_quality": op6_quality, "op7_mixing": op7_mixing, "op8_toxicity": op8_toxicity, "op9_language_id": op9_language_id, "op10_lm_scoring": op10_lm_scoring}
 
 _FOLDED = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 _OP1_WORDS = f"regexp_extract_all({_FOLDED.format('text')}, '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+')"
