@@ -1,0 +1 @@
+"""Reachability labels for directed graphs, with DataFrames."""
