@@ -10,7 +10,6 @@ from pyspark.sql import functions as F
 from hopindex.operators.labels import LabelResult
 from hopindex.session import RunOptions
 
-_NONE = F.array().cast("array<bigint>")
 #: Files of an index, by hash of the id.
 PARTS = 16
 
@@ -21,7 +20,7 @@ def pack(result: LabelResult, to: str = "id") -> DataFrame:
     vertices = result.ranks.select(F.col("id" if to == "id" else "rank").alias("id"))
     label = lambda d: F.array_sort(F.collect_list(F.when(F.col("dir") == d, F.col("hub"))))
     packed = rows.groupBy(F.col("owner").alias("id")).agg(label("I").alias("l_in"), label("O").alias("l_out"))
-    return vertices.join(packed, "id", "left").select("id", F.coalesce("l_in", _NONE).alias("l_in"), F.coalesce("l_out", _NONE).alias("l_out"))
+    return vertices.join(packed, "id", "left").select("id", *(F.coalesce(c, F.array().cast("array<bigint>")).alias(c) for c in ("l_in", "l_out")))
 
 
 def from_closure(pairs: DataFrame) -> DataFrame:
