@@ -24,11 +24,14 @@ LEAF, SHARD, BLOCK, FIRST = 64, 20_000, 4096, 2000
 
 
 def integers(vectors: DataFrame, vec: str = "embedding", key: str = "vec_id") -> DataFrame:
-    """(vec_id, v): components as floor(1024 x). Rows without id or vector, of no components, or holding a
-    null or non-finite component are dropped; so are components beyond 2**40, whose products leave 64 bits."""
-    x = F.transform(vec, lambda c: F.floor(SCALE * c.cast("double")))
-    sound = F.col(key).isNotNull() & (F.size(vec) > 0) & F.forall(vec, lambda c: F.coalesce(~F.isnan(c.cast("double")) & (F.abs(c.cast("double")) < float(1 << 30)), F.lit(False)))
-    return vectors.filter(sound).select(F.col(key).cast("long").alias("vec_id"), x.alias("v"))
+    """(vec_id, v): components as floor(1024 x). Rows without id or vector, of no components, or holding a null or
+    non-finite component are dropped; so are rows of a squared length of 2**62 or more, whose products may leave 64 bits."""
+    x = F.transform(vec, lambda c: c.cast("double"))
+    finite = F.forall("x", lambda c: F.coalesce(~F.isnan(c) & (F.abs(c) < float(1 << 22)), F.lit(False)))
+    rows = vectors.filter(F.col(key).isNotNull() & (F.size(vec) > 0)).select(F.col(key).cast("long").alias("vec_id"), x.alias("x")).filter(finite)
+    whole = rows.select("vec_id", F.transform("x", lambda c: F.floor(SCALE * c)).alias("v"))
+    length = F.aggregate("v", F.lit(0.0), lambda a, c: a + c.cast("double") * c.cast("double"))
+    return whole.filter(length < float(1 << 62))
 
 
 class BallTree:
@@ -97,11 +100,10 @@ class BallTree:
 
 
 def _scores(rows: np.ndarray, query: np.ndarray) -> np.ndarray:
-    """Exact integer inner products: by doubles where no sum can pass 2**53, else by whole numbers."""
+    """Exact integer inner products: by doubles where no sum can pass 2**53, else by whole numbers of 64 bits."""
     if float(np.abs(rows).max(initial=0)) * float(np.abs(query).max(initial=0)) * rows.shape[1] < 2.0**53:
         return rows @ query
-    whole = rows.astype(np.int64).astype(object) @ query.astype(np.int64).astype(object)
-    return np.array([int(x) for x in whole], object)
+    return rows.astype(np.int64) @ query.astype(np.int64)
 
 
 def top_k(vectors: DataFrame, queries: DataFrame, k: int = 10, block: int = BLOCK, shard: int = SHARD) -> DataFrame:
@@ -142,7 +144,9 @@ def _floors(queries: list[tuple[int, list[int]]], rows: list[tuple[int, list[int
     out = []
     for i, v in queries:
         scores = _scores(held, np.array(v, np.float64))[ids != i] if len(v) == held.shape[1] else []
-        out.append(float(np.sort(scores)[-k]) if len(scores) >= k else -np.inf)
+        # As a double, a large score may round up; a bound must not.
+        floor = float(np.sort(scores)[-k]) if len(scores) >= k else -np.inf
+        out.append(floor if abs(floor) < 2.0**53 else floor - abs(floor) * 1e-12)
     return out
 
 

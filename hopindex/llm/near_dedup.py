@@ -59,7 +59,7 @@ def shingle_sets(texts: list[bytes | None], width: int, known: WordHashes) -> li
     del words
     rolled = np.zeros(len(hashes), np.uint64)
     for k in range(width):
-        rolled[: len(hashes) - k] += hashes[k:] * _ODD[k]
+        rolled[: max(0, len(hashes) - k)] += hashes[k:] * _ODD[k]
     rolled = mix(rolled)
     out, at = [], 0
     for n in counts:
