@@ -32,11 +32,10 @@ class LabelResult:
         return named.select("dir", F.col("_o").alias("owner"), F.col("_h").alias("hub"))
 
 
-def _prepared(g: DirectedGraph, ranks: DataFrame | None) -> tuple[DataFrame, DataFrame]:
+def _prepared(g: DirectedGraph, ranks: DataFrame | None, opts: RunOptions = RunOptions()) -> tuple[DataFrame, DataFrame, int | None]:
+    """Ranks, arcs in ranks, and the number of vertices if the arcs are few (search.gathered)."""
     ranks = order.degree_product(g) if ranks is None else durable(ranks)
-    arcs = order.relabel(g, ranks)
-    # Frontiers come to the arcs, never the other way: the arcs are laid out once.
-    return ranks, durable(arcs.repartition("dir", "u"))
+    return ranks, *search.gathered(order.relabel(g, ranks), ranks, opts)
 
 
 def _entries(visits: DataFrame) -> DataFrame:
@@ -73,24 +72,24 @@ def backward(entries: DataFrame) -> DataFrame:
 
 def by_path_maximum(g: DirectedGraph, ranks: DataFrame | None = None, opts: RunOptions = RunOptions()) -> LabelResult:
     """From the definition: a hub labels a vertex if it is the most important vertex on all paths between them."""
-    ranks, arcs = _prepared(g, ranks)
-    pairs = _closure(ranks, arcs, opts)
+    ranks, arcs, few_of = _prepared(g, ranks, opts)
+    pairs = _closure(ranks, arcs, opts, few_of)
     through = pairs.select("a", F.col("b").alias("m")).join(pairs.select(F.col("a").alias("m"), "b"), "m")
     best = through.groupBy("a", "b").agg(F.min("m").alias("best"))
     sides = F.array(F.when(F.col("best") == F.col("a"), F.struct(F.lit("I").alias("dir"), F.col("b").alias("owner"), F.col("a").alias("hub"))), F.when(F.col("best") == F.col("b"), F.struct(F.lit("O").alias("dir"), F.col("a").alias("owner"), F.col("b").alias("hub"))))
     return LabelResult(durable(best.select(F.explode(sides).alias("x")).filter("x IS NOT NULL").select("x.*")), ranks)
 
 
-def _closure(ranks: DataFrame, arcs: DataFrame, opts: RunOptions) -> DataFrame:
+def _closure(ranks: DataFrame, arcs: DataFrame, opts: RunOptions, few_of: int | None) -> DataFrame:
     seeds = ranks.select(F.lit("I").alias("dir"), F.col("rank").alias("source"), F.col("rank").alias("v"))
-    rows = search.expand(arcs.filter("dir = 'I'"), seeds, opts, bounded=False).rows
+    rows = search.expand(arcs.filter("dir = 'I'"), seeds, opts, bounded=False, few_of=few_of).rows
     return rows.select(F.col("source").alias("a"), F.col("v").alias("b"))
 
 
 def closure_refine(g: DirectedGraph, ranks: DataFrame | None = None, opts: RunOptions = RunOptions()) -> LabelResult:
     """Candidates are all that a source reaches; what a more important vertex among them reaches goes."""
-    ranks, arcs = _prepared(g, ranks)
-    pairs = _closure(ranks, arcs, opts)
+    ranks, arcs, few_of = _prepared(g, ranks, opts)
+    pairs = _closure(ranks, arcs, opts, few_of)
     both = F.array(F.struct(F.lit("I").alias("dir"), F.col("a").alias("source"), F.col("b").alias("v")), F.struct(F.lit("O").alias("dir"), F.col("b").alias("source"), F.col("a").alias("v")))
     all_reach = durable(pairs.select(F.explode(both).alias("x")).select("x.*"))
     above = all_reach.filter("v < source").select("dir", "source", F.col("v").alias("m"))
@@ -102,11 +101,11 @@ def closure_refine(g: DirectedGraph, ranks: DataFrame | None = None, opts: RunOp
 def blocked_refine(g: DirectedGraph, ranks: DataFrame | None = None, opts: RunOptions = RunOptions(), share: bool = True) -> LabelResult:
     """Candidates are the bounded searches; what their blockers reach goes. Each blocker is searched from once,
     for all sources (share), or the metric counts it once for every source that it blocks."""
-    ranks, arcs = _prepared(g, ranks)
-    low = search.bounded(arcs, ranks, opts)
+    ranks, arcs, few_of = _prepared(g, ranks, opts)
+    low = search.bounded(arcs, ranks, opts, few_of)
     stops = durable(search.blockers(arcs, low.rows))
     seeds = stops.select("dir", F.col("v").alias("source"), "v").distinct()
-    beyond = search.expand(arcs, seeds, opts, bounded=False).rows.select("dir", F.col("source").alias("m"), "v")
+    beyond = search.expand(arcs, seeds, opts, bounded=False, few_of=few_of).rows.select("dir", F.col("source").alias("m"), "v")
     gone = stops.select("dir", "source", F.col("v").alias("m")).join(beyond, ["dir", "m"]).select(*search.KEY).distinct()
     left = durable(low.rows.join(gone, search.KEY, "left_anti"))
     metrics = {"supersteps": low.steps, "candidates": low.rows.count(), "messages": _messages(low.rows, arcs), "refinement_searches": (seeds if share else stops).count()}
@@ -115,14 +114,14 @@ def blocked_refine(g: DirectedGraph, ranks: DataFrame | None = None, opts: RunOp
 
 def inverse_refine(g: DirectedGraph, ranks: DataFrame | None = None, opts: RunOptions = RunOptions()) -> LabelResult:
     """Candidates are the bounded searches; refutation is a look-up of who reached the source the other way."""
-    ranks, arcs = _prepared(g, ranks)
-    low = _candidates(arcs, ranks.select("rank"), opts)
+    ranks, arcs, few_of = _prepared(g, ranks, opts)
+    low = _candidates(arcs, ranks.select("rank"), opts, few_of)
     left = durable(low.rows.join(refuted(low.rows, low.rows, opts.refute), search.KEY, "left_anti"))
     metrics = {"supersteps": low.steps, "candidates": low.rows.count(), "messages": _messages(low.rows, arcs)}
     return LabelResult(_entries(left), ranks, metrics)
 
 
-def _candidates(arcs: DataFrame, sources: DataFrame, opts: RunOptions, keep=None) -> search.Visits:
+def _candidates(arcs: DataFrame, sources: DataFrame, opts: RunOptions, few_of: int | None, keep=None) -> search.Visits:
     """Bounded searches of both directions; with early_check, visits that are refuted already don't go on."""
 
     def early(new: DataFrame, seen: DataFrame) -> DataFrame:
@@ -131,7 +130,7 @@ def _candidates(arcs: DataFrame, sources: DataFrame, opts: RunOptions, keep=None
 
     both = F.explode(F.array(F.lit("I"), F.lit("O"))).alias("dir")
     seeds = sources.select(both, F.col("rank").alias("source"), F.col("rank").alias("v"))
-    return search.expand(arcs, seeds, opts, bounded=True, keep=early if opts.early_check else keep)
+    return search.expand(arcs, seeds, opts, bounded=True, keep=early if opts.early_check else keep, few_of=few_of)
 
 
 def _packed(entries: DataFrame) -> DataFrame:
@@ -143,11 +142,11 @@ def _small(df: DataFrame, opts: RunOptions) -> DataFrame:
     return F.broadcast(df) if df.limit(opts.broadcast_rows + 1).count() <= opts.broadcast_rows else df
 
 
-def _pruned_by(labels: DataFrame, sources: DataFrame, opts: RunOptions):
+def _pruned_by(labels: DataFrame, sources: DataFrame, opts: RunOptions, alone: bool = False):
     """Visits are kept unless labels of earlier batches say that the source reaches (or is reached by) them already."""
     other = F.when(F.col("dir") == "I", "O").otherwise("I")
     own = labels.join(sources.select(F.col("rank").alias("v")), "v", "left_semi").select(other.alias("dir"), F.col("v").alias("source"), F.col("label").alias("of_source"))
-    own = _small(durable(own), opts)
+    own = durable(own).coalesce(1) if alone else _small(durable(own), opts)
 
     def keep(new: DataFrame, _: DataFrame) -> DataFrame:
         tested = new.join(own, ["dir", "source"], "left").join(labels.select("dir", "v", F.col("label").alias("of_v")), ["dir", "v"], "left")
@@ -164,8 +163,9 @@ def batched_refine(
     save names a folder in the shared store: each batch is written there as a partition of its own, and a run that
     finds batches there goes on after the last. stop_after ends after that batch.
     """
-    ranks, arcs = _prepared(g, ranks)
+    ranks, arcs, few_of = _prepared(g, ranks, opts)
     spark = ranks.sparkSession
+    held = (lambda df: df.coalesce(1)) if few_of is not None else (lambda df: df)
     n = ranks.count()
     done, first = spark.createDataFrame([], ENTRIES), 1
     if save is not None and (last := _saved_batches(spark, save)):
@@ -179,20 +179,21 @@ def batched_refine(
         sources = ranks.filter(F.col("rank").between(batch.low, batch.high)).select("rank")
         keep = None
         if batch.no > 1:
-            labels = durable(_packed(done))
+            labels = held(durable(_packed(done)))
             mine = labels.join(sources.select(F.col("rank").alias("v")), "v", "left_semi")
             covered = mine.filter("dir = 'I'").select("v", F.col("label").alias("x")).join(mine.filter("dir = 'O'").select("v", F.col("label").alias("y")), "v").filter(F.arrays_overlap("x", "y"))
-            sources = durable(sources.join(covered.select(F.col("v").alias("rank")), "rank", "left_anti"))
+            sources = held(durable(sources.join(covered.select(F.col("v").alias("rank")), "rank", "left_anti")))
             left = sources.count()
             total["skipped"] += batch.high - batch.low + 1 - left
-            keep = _pruned_by(labels, sources, opts)
-        low = _candidates(arcs, sources, opts, keep)
+            keep = _pruned_by(labels, sources, opts, few_of is not None)
+        low = _candidates(arcs, sources, opts, few_of, keep)
         if low.steps:
-            new = durable(_entries(low.rows.join(refuted(low.rows, low.rows, opts.refute), search.KEY, "left_anti")))
+            rows = held(low.rows) if low.alone else low.rows
+            new = durable(_entries(rows.join(refuted(rows, rows, opts.refute), search.KEY, "left_anti")))
             total["supersteps"] += low.steps
             total["candidates"] += low.rows.count()
             total["messages"] += _messages(low.rows, arcs)
-            done = durable(done.unionByName(new))
+            done = durable(held(done.unionByName(new)))
         else:
             new = done.limit(0)
         if save is not None:
@@ -213,7 +214,7 @@ def _saved_batches(spark, path: str) -> int:
 
 def _one_task(g: DirectedGraph, ranks: DataFrame | None, run, limit: int) -> LabelResult:
     """Entries from a kernel that holds the whole graph: refused for graphs beyond `limit` arcs."""
-    ranks, arcs = _prepared(g, ranks)
+    ranks, arcs, _ = _prepared(g, ranks)
     m = arcs.count()
     if m > 2 * limit:
         raise ValueError(f"{m // 2} arcs are more than one task may hold ({limit}); use batched_refine")
@@ -229,12 +230,12 @@ def serial_order(g: DirectedGraph, ranks: DataFrame | None = None, engine: str =
     """
     if engine == "driver":
         return _one_task(g, ranks, lambda p: kernels.serial_frame(p, stop_after), limit)
-    ranks, arcs = _prepared(g, ranks)
+    ranks, arcs, few_of = _prepared(g, ranks, opts)
     done = ranks.sparkSession.createDataFrame([], ENTRIES)
     for rank in range(1, min(ranks.count(), stop_after or 1 << 62) + 1):
         source = ranks.filter(F.col("rank") == rank).select("rank")
         seeds = source.select(F.explode(F.array(F.lit("I"), F.lit("O"))).alias("dir"), F.col("rank").alias("source"), F.col("rank").alias("v"))
-        found = search.expand(arcs, seeds, opts, bounded=True).rows
+        found = search.expand(arcs, seeds, opts, bounded=True, few_of=few_of).rows
         labels = durable(_packed(done))
         done = durable(done.unionByName(_entries(_pruned_by(labels, source, opts)(found, found))))
     return LabelResult(done, ranks)

@@ -23,12 +23,18 @@ class Visits:
     rows: DataFrame
     levels: int
     steps: int
+    alone: bool = False
 
 
-def expand(arcs: DataFrame, seeds: DataFrame, opts: RunOptions, bounded: bool, keep: Callable[[DataFrame, DataFrame], DataFrame] | None = None) -> Visits:
+def expand(arcs: DataFrame, seeds: DataFrame, opts: RunOptions, bounded: bool, keep: Callable[[DataFrame, DataFrame], DataFrame] | None = None, few_of: int | None = None) -> Visits:
     """All visits from seeds (dir, source, v). bounded: a visit goes on only to vertices of lower importance
-    than its source. keep: (new visits, all visits before) -> those to keep and go on from."""
+    than its source. keep: (new visits, all visits before) -> those to keep and go on from. few_of: the number of
+    vertices, if the arcs are few and lie in one partition; where seeds times vertices are few too, so does all else.
+    """
     frontier = durable(seeds.select(*KEY))
+    alone = few_of is not None and frontier.count() * few_of <= opts.few_visits
+    held = (lambda df: df.coalesce(1)) if alone else (lambda df: df)
+    frontier = held(frontier)
     seen, parts, levels = frontier, 0, 0
     while levels < opts.max_steps and not frontier.isEmpty():
         levels += 1
@@ -38,18 +44,18 @@ def expand(arcs: DataFrame, seeds: DataFrame, opts: RunOptions, bounded: bool, k
         new = reached.select("dir", "source", F.col("w").alias("v")).distinct().join(seen, KEY, "left_anti")
         if keep is not None:
             new = keep(new, seen)
-        frontier = durable(new)
-        seen, parts = seen.unionByName(frontier), parts + 1
+        frontier = durable(held(new))
+        seen, parts = held(seen.unionByName(frontier)), parts + 1
         if parts >= opts.merge_every:
             seen, parts = durable(seen), 0
-    return Visits(durable(seen), levels, levels)
+    return Visits(durable(seen), levels, levels, alone)
 
 
-def bounded(arcs: DataFrame, sources: DataFrame, opts: RunOptions) -> Visits:
+def bounded(arcs: DataFrame, sources: DataFrame, opts: RunOptions, few_of: int | None = None) -> Visits:
     """The rank-bounded search of each source (rank) in both directions: itself and what it reaches through
     vertices of lower importance alone."""
     both = F.explode(F.array(F.lit("I"), F.lit("O"))).alias("dir")
-    return expand(arcs, sources.select(both, F.col("rank").alias("source"), F.col("rank").alias("v")), opts, bounded=True)
+    return expand(arcs, sources.select(both, F.col("rank").alias("source"), F.col("rank").alias("v")), opts, bounded=True, few_of=few_of)
 
 
 def blockers(arcs: DataFrame, low: DataFrame) -> DataFrame:
@@ -69,12 +75,21 @@ def plain_arcs(g: DirectedGraph) -> DataFrame:
     return g.edges.filter("src <> dst").select(F.explode(both).alias("x")).select("x.*")
 
 
+def gathered(arcs: DataFrame, vertices: DataFrame, opts: RunOptions) -> tuple[DataFrame, int | None]:
+    """Arcs (dir, u, w), written once: laid out by where they begin, so that frontiers come to them; or, if they are few,
+    in one partition, and then the number of vertices."""
+    arcs = durable(arcs)
+    if arcs.limit(2 * opts.few_arcs + 1).count() <= 2 * opts.few_arcs:
+        return arcs.coalesce(1), max(1, vertices.count())
+    return durable(arcs.repartition("dir", "u")), None
+
+
 def reach(g: DirectedGraph, ids: DataFrame, direction: str = "out", opts: RunOptions = RunOptions()) -> DataFrame:
     """(source, v): all that each of ids (id) reaches, or is reached by with direction "in"; each reaches itself."""
     d = "I" if direction == "out" else "O"
-    arcs = durable(plain_arcs(g).filter(F.col("dir") == d))
+    arcs, few_of = gathered(plain_arcs(g).filter(F.col("dir") == d), g.vertices, opts)
     seeds = ids.select(F.lit(d).alias("dir"), F.col("id").alias("source"), F.col("id").alias("v")).distinct()
-    return expand(arcs, seeds, opts, bounded=False).rows.select("source", "v")
+    return expand(arcs, seeds, opts, bounded=False, few_of=few_of).rows.select("source", "v")
 
 
 def closure(g: DirectedGraph, opts: RunOptions = RunOptions(), strategy: str = "steps") -> DataFrame:

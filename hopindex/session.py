@@ -4,7 +4,9 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+import zipfile
 from dataclasses import dataclass
+from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -29,13 +31,17 @@ class RunOptions:
 
     max_steps ends a search that takes too many levels. early_check refutes candidates while searching.
     broadcast_rows is the most rows of a side that may be broadcast. refute: "packed" compares arrays of
-    hubs, "pairs" joins single hubs and needs no list of a vertex in one place. merge_every: levels between two merges of the visited set.
+    hubs, "pairs" joins single hubs and needs no list of a vertex in one place. Searches of graphs
+    with at most few_arcs arcs that can't have more than few_visits visits run in one task each step: then no
+    step shuffles. merge_every: levels between two merges of the visited set.
     """
 
     max_steps: int = 1_000_000
     early_check: bool = False
     broadcast_rows: int = 100_000
     refute: str = "packed"
+    few_arcs: int = 200_000
+    few_visits: int = 2_000_000
     merge_every: int = 10
 
 
@@ -52,6 +58,29 @@ def shared_path(spark: SparkSession, kind: str) -> str:
 
 
 def durable(df: DataFrame) -> DataFrame:
-    """Rows in the shared folder, lineage cut: a lost executor costs none of them."""
-    shared_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
+    """Rows in the shared folder, lineage cut: a lost executor costs none of them.
+
+    A checkpoint keeps the estimated size of the plan that it cuts, and joins multiply estimates: after some dozen
+    steps of a loop they have millions of digits, which takes the planner minutes. So the rows become a new plan
+    without one; adaptive execution measures what it needs.
+    """
+    spark = df.sparkSession
+    shared_dir(spark)
+    kept = df.checkpoint(eager=True)
+    java = kept._jdf
+    return DataFrame(spark._jsparkSession.internalCreateDataFrame(java.queryExecution().toRdd(), java.schema(), False), spark)
+
+
+def ship(spark: SparkSession) -> SparkSession:
+    """Sends this package to the executors, once a session: their Python workers needn't have it installed."""
+    sc = spark.sparkContext
+    if getattr(sc, "_hopindex_shipped", False):
+        return spark
+    root = Path(__file__).resolve().parent
+    path = Path(tempfile.mkdtemp(prefix="hopindex-")) / "hopindex.zip"
+    with zipfile.ZipFile(path, "w") as z:
+        for f in sorted(root.rglob("*.py")):
+            z.write(f, f.relative_to(root.parent))
+    sc.addPyFile(str(path))
+    sc._hopindex_shipped = True
+    return spark
