@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from hopindex.operators import kernels, search
 from hopindex.operators.graphs import DirectedGraph
 from hopindex.operators.labels import LOCAL_ARCS
-from hopindex.session import RunOptions, durable
+from hopindex.session import RunOptions, durable, ship
 
 BITS = 160
 
@@ -78,6 +78,7 @@ def online_dfs(g: DirectedGraph, pairs: DataFrame, limit: int = LOCAL_ARCS) -> D
 def _in_one_task(g: DirectedGraph, pairs: DataFrame, limit: int, answer) -> DataFrame:
     if g.edges.limit(limit + 1).count() > limit:
         raise ValueError(f"more than {limit} arcs for one task; use online_bfs")
+    ship(g.edges.sparkSession)
     rows = g.edges.select(F.lit("I").alias("dir"), F.col("src").alias("u"), F.col("dst").alias("w"), F.lit(0).cast("long").alias("qid"))
     rows = rows.unionByName(g.vertices.select(F.lit("V").alias("dir"), F.col("id").alias("u"), F.lit(0).cast("long").alias("w"), F.lit(0).cast("long").alias("qid")))
     rows = rows.unionByName(pairs.select(F.lit("Q").alias("dir"), F.col("s").alias("u"), F.col("t").alias("w"), "qid"))

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from hopindex.operators import batches, kernels, order, search
 from hopindex.operators.graphs import DirectedGraph
-from hopindex.session import RunOptions, durable
+from hopindex.session import RunOptions, durable, ship
 
 ENTRIES = "dir string, owner long, hub long"
 #: Arcs that a construction of one task may hold.
@@ -214,6 +214,7 @@ def _saved_batches(spark, path: str) -> int:
 
 def _one_task(g: DirectedGraph, ranks: DataFrame | None, run, limit: int) -> LabelResult:
     """Entries from a kernel that holds the whole graph: refused for graphs beyond `limit` arcs."""
+    ship(g.vertices.sparkSession)
     ranks, arcs, _ = _prepared(g, ranks)
     m = arcs.count()
     if m > 2 * limit:

@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 def local_session(cores: int = 8, name: str = "hopindex") -> SparkSession:
     """A session for tests and benchmarks; a cluster's session is used as it is given."""
-    return (
+    return ship(
         SparkSession.builder.master(f"local[{cores}]")
         .appName(name)
         .config("spark.sql.shuffle.partitions", str(cores))
