@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from hopindex.llm import decontaminate, language_id, mixing, near_dedup, pii
 from hopindex.llm.common import DOCUMENT_COLUMNS, durable, shared_path, table
+from hopindex.session import ship
 
 #: How near a document must be to some language: rankings that share next to nothing with any are noise.
 LEAST_SCORE = 0.15
@@ -18,6 +19,7 @@ def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
     Where no document has a language nothing can be judged but letters, and only that is.
     """
     docs = docs.select(*DOCUMENT_COLUMNS)
+    ship(spark)
     profiles = language_id.learn(docs)
     if not profiles:
         return docs.filter(F.coalesce(F.col("text"), F.lit("")).rlike(r"\p{L}"))
@@ -27,11 +29,13 @@ def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 def dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near-duplicates stays: shingles of five words, similarity of 0.8 or more."""
+    ship(spark)
     return near_dedup.keep_one(docs.select(*DOCUMENT_COLUMNS)).select(*DOCUMENT_COLUMNS)
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents of which at least a twentieth of the words lies in benchmark windows go."""
+    ship(spark)
     found = decontaminate.contamination(docs.select(*DOCUMENT_COLUMNS), table(spark, sf_dir, "benchmark"))
     return found.filter(~decontaminate.contaminated()).select(*DOCUMENT_COLUMNS)
 

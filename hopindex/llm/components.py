@@ -5,7 +5,11 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hopindex.llm.common import durable
+from hopindex.session import durable
+
+
+#: Links that one task may hold: then the rounds need no shuffles, and no small files.
+FEW = 50_000
 
 
 def _large_star(edges: DataFrame) -> DataFrame:
@@ -32,6 +36,8 @@ def components(links: DataFrame) -> DataFrame:
     """
     edges = durable(links.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a > b").distinct())
     mark = _mark(edges)
+    if mark[0] <= FEW:
+        edges = edges.coalesce(1)
     while True:
         edges = durable(_small_star(_large_star(edges).distinct()).distinct())
         before, mark = mark, _mark(edges)

@@ -131,29 +131,40 @@ def signatures(docs: DataFrame, width: int = WIDTH, bands: int = BANDS, rows: in
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(sign, "doc_id long, n_shingles long, class long, bands array<long>, sketch array<long>")
 
 
+def _place():
+    return F.pmod(F.xxhash64(F.col("doc_id")), F.lit(FILTER))
+
+
+def _marks(ids: DataFrame) -> np.ndarray:
+    """A filter of fixed size over ids (doc_id), as bits by place."""
+    bits = np.zeros(FILTER // 8, np.uint8)
+    parts = ids.select(_place().alias("place")).groupBy(F.shiftright("place", 15).alias("part"))
+    for r in parts.agg(F.bitmap_construct_agg(F.pmod("place", F.lit(32768))).alias("bits")).toLocalIterator():
+        bits[r["part"] * 4096 : (r["part"] + 1) * 4096] = np.frombuffer(r["bits"], np.uint8)
+    return bits
+
+
+def _passing(marks: np.ndarray, at: np.ndarray) -> np.ndarray:
+    return (marks[at >> 3] >> (at & 7) & 1).astype(bool)
+
+
 def _full_sets(docs: DataFrame, classes: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
     """(class, shingles) of the wanted classes, from the text of one member of each.
 
     A filter of fixed size over the members' ids goes to the executors, so texts aren't shuffled; what
     passes it by chance is dropped by the join with the wanted classes.
     """
-    place = F.pmod(F.xxhash64(F.col("doc_id")), F.lit(FILTER))
-    bits = np.zeros(FILTER // 8, np.uint8)
-    marked = classes.join(wanted, "class", "left_semi").select(place.alias("place")).groupBy(F.shiftright("place", 15).alias("part"))
-    for r in marked.agg(F.bitmap_construct_agg(F.pmod("place", F.lit(32768))).alias("bits")).toLocalIterator():
-        bits[r["part"] * 4096 : (r["part"] + 1) * 4096] = np.frombuffer(r["bits"], np.uint8)
-    sent = docs.sparkSession.sparkContext.broadcast(bits)
+    sent = docs.sparkSession.sparkContext.broadcast(_marks(classes.join(wanted, "class", "left_semi")))
 
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known, marks = WordHashes(), sent.value
         for batch, texts in _chunks(batches):
-            at = batch.column("place").to_numpy()
-            passed = marks[at >> 3] >> (at & 7) & 1
+            passed = _passing(marks, batch.column("place").to_numpy())
             sets = [s for s in shingle_sets([t for t, p in zip(texts, passed, strict=True) if p], width, known) if len(s)]
             if sets:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([_set_hash(s) for s in sets]).view(np.int64)), _lists(sets)], ["class", "shingles"])
 
-    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").select("text", place.alias("place"))
+    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").select("text", _place().alias("place"))
     sets = own.mapInArrow(build, "class long, shingles array<long>")
     return sets.join(wanted, "class", "left_semi").groupBy("class").agg(F.first("shingles").alias("shingles"))
 
@@ -283,9 +294,20 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT)
 def keep_one(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
     """docs without all but one document of each group of near-duplicates.
 
-    Of rows with one id and kept, one stays; rows without id all stay.
+    Of rows with one id and kept, one stays; rows without id all stay. Most rows are neither dropped nor repeated: a
+    filter of fixed size over the ids of those that are lets the rest pass without a shuffle of their texts.
     """
-    ids = durable(near_duplicates(docs, width, percent).filter("kept AND doc_id IS NOT NULL").groupBy("doc_id").count())
-    once = docs.join(ids.filter("count = 1"), "doc_id", "left_semi")
-    often = docs.join(ids.filter("count > 1"), "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    return once.unionByName(often).unionByName(docs.filter("doc_id IS NULL"))
+    judged = near_duplicates(docs, width, percent).filter("doc_id IS NOT NULL")
+    special = durable(judged.groupBy("doc_id").agg(F.count(F.lit(1)).alias("_n"), F.bool_or("kept").alias("_kept")).filter("_n > 1 OR NOT _kept"))
+    sent = docs.sparkSession.sparkContext.broadcast(_marks(special))
+
+    def choose(hit: bool):
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                yield batch.filter(pa.array(_passing(sent.value, batch.column("_place").to_numpy()) == hit)).drop_columns(["_place"])
+
+        return docs.filter("doc_id IS NOT NULL").withColumn("_place", _place()).mapInArrow(run, docs.schema)
+
+    met = choose(True).join(special.withColumnRenamed("doc_id", "_id"), F.col("doc_id") == F.col("_id"), "left")
+    often = met.filter("_kept").select(*docs.columns).dropDuplicates(["doc_id"])
+    return choose(False).unionByName(met.filter("_id IS NULL").select(*docs.columns)).unionByName(often).unionByName(docs.filter("doc_id IS NULL"))
