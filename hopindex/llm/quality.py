@@ -26,8 +26,8 @@ HIDDEN, EPOCHS, RATE, BATCH = 32, 60, 0.01, 128
 SAMPLE = 12_000
 CUT = 0.7
 _TOKEN = re.compile(rb"[0-9a-z\x80-\xff]+|[^0-9a-z\x80-\xff\x20\x09-\x0d]+")
-_UPPER = re.compile(rb"[A-Z]")
-_CHUNK = 3_000_000
+_CAPITALS = bytes(range(65, 91))
+_CHUNK = 1_000_000
 
 
 class Slots(dict):
@@ -99,26 +99,29 @@ def word_vectors(docs: DataFrame) -> np.ndarray:
     return table / np.maximum(1e-9, np.sqrt((table**2).sum(axis=1, keepdims=True)))
 
 
-def pooled(texts: list[bytes | None], vectors: np.ndarray, known: Slots) -> np.ndarray:
-    """For each text the mean and the mean deviation of its word vectors, shares of repeats and capitals, and its length."""
+def with_squares(vectors: np.ndarray) -> np.ndarray:
+    """Word vectors with their squares beside them, as pooled() takes them."""
+    return np.hstack([vectors, vectors**2]).astype(np.float32)
+
+
+def pooled(texts: list[bytes | None], table: np.ndarray, known: Slots) -> np.ndarray:
+    """For each text the mean and the deviation of its word vectors, shares of repeats and capitals, and its length."""
     slot, counts = _slots(texts, known)
     doc = np.repeat(np.arange(len(texts)), counts)
     out = np.zeros((len(texts), 2 * WIDTH + 4), np.float32)
     n = np.maximum(1, counts)
-    v = vectors[slot]
     full = np.flatnonzero(counts)
     if len(full):
-        starts = (np.cumsum(counts) - counts)[full]
-        mean = np.add.reduceat(v, starts) / counts[full, None]
-        out[full, :WIDTH] = mean
-        spread = np.abs(v - mean[np.searchsorted(full, doc)])
-        out[full, WIDTH : 2 * WIDTH] = np.add.reduceat(spread, starts) / counts[full, None]
-        pair = np.unique(doc * SLOTS + slot) // SLOTS
-        out[:, -4] = np.bincount(pair, minlength=len(texts)) / n
+        # Each distinct word of a text is looked up once, and weighs as often as it stands there.
+        pair, times = np.unique(doc * SLOTS + slot, return_counts=True)
+        sums = np.add.reduceat(table[pair % SLOTS] * times[:, None].astype(np.float32), np.searchsorted(pair, full * SLOTS)) / counts[full, None]
+        out[full, :WIDTH] = sums[:, :WIDTH]
+        out[full, WIDTH : 2 * WIDTH] = np.sqrt(np.maximum(0, sums[:, WIDTH:] - sums[:, :WIDTH] ** 2))
+        out[:, -4] = np.bincount(pair // SLOTS, minlength=len(texts)) / n
         same = np.zeros(len(slot))
         same[1:] = (slot[1:] == slot[:-1]) & (doc[1:] == doc[:-1])
         out[:, -3] = np.bincount(doc, same, len(texts)) / n
-    out[:, -2] = [len(_UPPER.findall(t)) / max(1, len(t)) if t else 0 for t in texts]
+    out[:, -2] = [(len(t) - len(t.translate(None, _CAPITALS))) / max(1, len(t)) if t else 0 for t in texts]
     out[:, -1] = np.log1p(counts) / 10
     return out
 
@@ -189,7 +192,7 @@ def fit(docs: DataFrame, labels: DataFrame, vectors: np.ndarray, label: str = "q
     """
     known = labels.select(F.col("doc_id"), F.col(label).cast("int").alias("y")).filter("y IN (0, 1)").groupBy("doc_id").agg(F.max("y").alias("y"))
     ids = known.orderBy(F.xxhash64("doc_id")).limit(sample)
-    sent = docs.sparkSession.sparkContext.broadcast(vectors)
+    sent = docs.sparkSession.sparkContext.broadcast(with_squares(vectors))
 
     def pool(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words = Slots()
@@ -216,7 +219,7 @@ def predict(docs: DataFrame, vectors: np.ndarray, net: Network, cut: float = CUT
     """
     docs = docs.drop("score", "predicted")
     fields = [f.name for f in docs.schema.fields]
-    sent = docs.sparkSession.sparkContext.broadcast((vectors, net))
+    sent = docs.sparkSession.sparkContext.broadcast((with_squares(vectors), net))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = Slots()
