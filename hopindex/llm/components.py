@@ -8,8 +8,8 @@ from pyspark.sql import functions as F
 from hopindex.session import durable
 
 
-#: Links that one task may hold: then the rounds need no shuffles, and no small files.
-FEW = 50_000
+#: Links that one task may hold (8 MB of ids): then the rounds need no shuffles, and leave no small files.
+FEW = 500_000
 
 
 def _large_star(edges: DataFrame) -> DataFrame:
