@@ -43,8 +43,8 @@ def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents", "doc_id", "text")
-    return toxicity.predict(docs, toxicity.fit(docs, table(spark, sf_dir, "labels"))).drop("text")
+    docs = table(spark, sf_dir, "documents", "doc_id", "text", "lang")
+    return toxicity.predict(docs.drop("lang"), toxicity.fit(docs, table(spark, sf_dir, "labels"))).drop("text")
 
 
 def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -347,6 +347,28 @@ def test_toxicity_on_held_out_rows(spark):
     assert sum(r["toxic"] for r in got if r["label"] == 0) <= 0.02 * len(got)
 
 
+def test_toxicity_by_stems_whose_forms_are_rare(spark):
+    rng = np.random.default_rng(3)
+    word = lambda: "".join(rng.choice(list("abcdefghij"), 7))
+    texts, toxic = [], [int(i % 5 == 0) for i in range(400)]
+    for y in toxic:
+        texts.append(" ".join([word() for _ in range(20)] + ["zwork" + word() for _ in range(4 * y)]))
+    docs = docs_of(spark, texts, lang=["de" if i % 2 else "fr" for i in range(400)])
+    labels = spark.createDataFrame(list(enumerate(toxic)), "doc_id long, toxic int")
+    got = toxicity.predict(docs.filter("doc_id >= 300"), toxicity.fit(docs.filter("doc_id < 300"), labels)).collect()
+    assert len(got) == 100 and all(r["toxic"] == (r["doc_id"] % 5 == 0) for r in got)
+
+
+def test_toxicity_recall_of_each_language(spark):
+    sf = "/root/testdata/sf0.1"
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet").withColumnRenamed("toxic", "label")
+    chain = toxicity.fit(docs.filter("doc_id % 3 <> 1"), labels, "label")
+    got = toxicity.predict(docs.filter("doc_id % 3 = 1"), chain).join(labels, "doc_id").groupBy("lang", "label").agg(F.avg(F.col("toxic").cast("int")).alias("share")).collect()
+    assert {r["lang"] for r in got} == {"de", "en", "es", "fr"}
+    for r in got:
+        assert r["share"] >= 0.8 if r["label"] == 1 else r["share"] <= 0.01, r
+
+
 def test_chain_uses_earlier_probabilities():
     rng = np.random.default_rng(1)
     rows = [np.unique(rng.integers(0, 50, 8)).astype(np.int32) for _ in range(600)]
