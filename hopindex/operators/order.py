@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from hopindex.operators.graphs import DirectedGraph, degrees
@@ -28,6 +28,23 @@ def dense_rank_of(rows: DataFrame, keys: list[Column]) -> DataFrame:
     return placed.withColumn("rank", (start + F.col("_at").bitwiseAND(F.lit((1 << 33) - 1)) + 1).cast("long")).drop("_at")
 
 
+def running_sum_of(rows: DataFrame, keys: list[Column], value: str, name: str) -> DataFrame:
+    """rows with `name`, the sum of whole numbers `value` up to each row in the order of keys, which must tell all rows apart.
+
+    As dense_rank_of(): a sort by ranges, and one sum a range for the driver.
+    """
+    placed = durable(rows.repartitionByRange(*keys).sortWithinPartitions(*keys).withColumn("_at", F.monotonically_increasing_id())).withColumn("_part", F.shiftright("_at", 33))
+    sums, starts, before = {r["_part"]: r["s"] for r in placed.groupBy("_part").agg(F.sum(value).alias("s")).collect()}, [], 0
+    for p in sorted(sums):
+        starts.append((p, before))
+        before += sums[p] or 0
+    if not starts:
+        return placed.drop("_at", "_part").withColumn(name, F.lit(0).cast("long"))
+    start = F.element_at(F.create_map(*(F.lit(x).cast("long") for pair in starts for x in pair)), F.col("_part"))
+    inside = F.sum(value).over(Window.partitionBy("_part").orderBy("_at").rowsBetween(Window.unboundedPreceding, 0))
+    return placed.withColumn(name, (start + inside).cast("long")).drop("_at", "_part")
+
+
 def degree_product(g: DirectedGraph) -> DataFrame:
     """(id, prod, rank) by (in-degree + 1)(out-degree + 1); of equal products the larger id comes first.
 

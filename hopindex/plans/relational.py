@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from hopindex.operators import order
 from hopindex.sources.tables import table
 
 QUERIES: dict = {}
@@ -38,6 +39,12 @@ def shuffle_join(spark: SparkSession, sf: str) -> DataFrame:
     return lines.join(table(spark, sf, "orders", "o_orderkey", "o_custkey").hint("merge"), F.col("l_orderkey") == F.col("o_orderkey")).drop("o_orderkey")
 
 
+@_query("SELECT l_orderkey, l_linenumber, o_custkey FROM lineitem JOIN orders ON l_orderkey = o_orderkey")
+def shuffle_join_whole(spark: SparkSession, sf: str) -> DataFrame:
+    lines = table(spark, sf, "lineitem", "l_orderkey", "l_linenumber")
+    return lines.join(table(spark, sf, "orders", "o_orderkey", "o_custkey").hint("merge"), F.col("l_orderkey") == F.col("o_orderkey")).drop("o_orderkey")
+
+
 @_query("SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders)")
 def semi_join(spark: SparkSession, sf: str) -> DataFrame:
     return table(spark, sf, "customer", "c_custkey").join(table(spark, sf, "orders", "o_custkey"), F.col("c_custkey") == F.col("o_custkey"), "left_semi")
@@ -61,6 +68,13 @@ def full_join(spark: SparkSession, sf: str) -> DataFrame:
     return parts.join(sold, F.col("p_partkey") == F.col("l_partkey"), "full").select(F.coalesce("p_partkey", "l_partkey").alias("part"), F.col("l_partkey").isNull().alias("unsold"))
 
 
+@_query("SELECT coalesce(p_partkey, l_partkey) AS part, l_partkey IS NULL AS unsold, p_partkey IS NULL AS large FROM (SELECT p_partkey FROM part WHERE p_size < 20) FULL JOIN (SELECT DISTINCT l_partkey FROM lineitem) ON p_partkey = l_partkey")
+def full_join_whole(spark: SparkSession, sf: str) -> DataFrame:
+    sold = table(spark, sf, "lineitem", "l_partkey").distinct()
+    parts = table(spark, sf, "part", "p_partkey", "p_size").filter("p_size < 20").drop("p_size")
+    return parts.join(sold, F.col("p_partkey") == F.col("l_partkey"), "full").select(F.coalesce("p_partkey", "l_partkey").alias("part"), F.col("l_partkey").isNull().alias("unsold"), F.col("p_partkey").isNull().alias("large"))
+
+
 @_query("SELECT p_partkey, lo AS bracket FROM part JOIN (VALUES (1, 10), (11, 25), (26, 50)) b(lo, hi) ON p_size BETWEEN lo AND hi")
 def range_join(spark: SparkSession, sf: str) -> DataFrame:
     brackets = spark.createDataFrame([(1, 10), (11, 25), (26, 50)], "lo int, hi int")  # fixed ranges, as those of batches
@@ -92,6 +106,14 @@ def as_of_join(spark: SparkSession, sf: str) -> DataFrame:
     return rows.filter("event_type <> 'login' AND event_id % 10 = 0").select("event_id", "last_login")
 
 
+@_query("""SELECT event_id, last_login FROM (SELECT event_id, event_type, last_value(CASE WHEN event_type = 'login' THEN event_id END IGNORE NULLS)
+  OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS last_login FROM events) WHERE event_type <> 'login'""")
+def as_of_join_whole(spark: SparkSession, sf: str) -> DataFrame:
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
+    rows = table(spark, sf, "events", "event_id", "user_id", "event_type", "ts").withColumn("last_login", F.last(F.when(F.col("event_type") == "login", F.col("event_id")), ignorenulls=True).over(w))
+    return rows.filter("event_type <> 'login'").select("event_id", "last_login")
+
+
 @_query("SELECT c_nationkey AS k FROM customer UNION SELECT s_nationkey FROM supplier")
 def union_distinct(spark: SparkSession, sf: str) -> DataFrame:
     return table(spark, sf, "customer", F.col("c_nationkey").alias("k")).unionByName(table(spark, sf, "supplier", F.col("s_nationkey").alias("k"))).distinct()
@@ -157,6 +179,13 @@ def running_share(spark: SparkSession, sf: str) -> DataFrame:
     return table(spark, sf, "lineitem", "l_partkey").filter("l_partkey <= 100").groupBy("l_partkey").agg(F.count(F.lit(1)).alias("n")).withColumn("running", F.sum("n").over(w))
 
 
+@_query("SELECT l_partkey, n, CAST(sum(n) OVER (ORDER BY n DESC, l_partkey ROWS UNBOUNDED PRECEDING) AS BIGINT) AS running FROM (SELECT l_partkey, count(*) AS n FROM lineitem GROUP BY 1)")
+def running_share_whole(spark: SparkSession, sf: str) -> DataFrame:
+    """How many of the busiest parts cover how many lines, over all parts."""
+    parts = table(spark, sf, "lineitem", "l_partkey").groupBy("l_partkey").agg(F.count(F.lit(1)).alias("n"))
+    return order.running_sum_of(parts, [F.col("n").desc(), F.col("l_partkey").asc()], "n", "running")
+
+
 @_query("SELECT l_partkey, count(*) AS n FROM lineitem GROUP BY 1 ORDER BY n DESC, l_partkey LIMIT 10")
 def top_parts(spark: SparkSession, sf: str) -> DataFrame:
     return table(spark, sf, "lineitem", "l_partkey").groupBy("l_partkey").agg(F.count(F.lit(1)).alias("n")).orderBy(F.col("n").desc(), "l_partkey").limit(10)
@@ -192,6 +221,12 @@ def json(spark: SparkSession, sf: str) -> DataFrame:
     return rows.select("event_id", F.try_parse_json("props").isNotNull().alias("sound"), F.size(F.json_object_keys("props")).cast("long").alias("keys"))
 
 
+@_query("SELECT event_id, json_valid(props) AS sound, len(json_keys(props)) AS keys FROM events")
+def json_whole(spark: SparkSession, sf: str) -> DataFrame:
+    rows = table(spark, sf, "events", "event_id", "props")
+    return rows.select("event_id", F.try_parse_json("props").isNotNull().alias("sound"), F.size(F.json_object_keys("props")).cast("long").alias("keys"))
+
+
 @_query("SELECT vec_id, CAST(floor(list_sum([x * x FOR x IN [CAST(y AS DOUBLE) FOR y IN embedding]]) * 1000 + 0.5) AS BIGINT) AS norm FROM embeddings")
 def vectors(spark: SparkSession, sf: str) -> DataFrame:
     square = F.aggregate(F.transform("embedding", lambda x: x.cast("double") * x.cast("double")), F.lit(0.0), lambda a, b: a + b)
