@@ -45,11 +45,18 @@ class RunOptions:
     merge_every: int = 10
 
 
+#: Runtime setting: whether an execution's shuffle files go when it ends.
+_CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one only where the session names none."""
+    """The folder that driver and executors share. Only a local session may name none: it gets a temporary one."""
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="hopindex-"))
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if named is None and sc.master != "local" and not sc.master.startswith("local["):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
+        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="hopindex-"))
     return sc.getCheckpointDir()
 
 
@@ -58,7 +65,7 @@ def shared_path(spark: SparkSession, kind: str) -> str:
 
 
 def durable(df: DataFrame) -> DataFrame:
-    """Rows in the shared folder, lineage cut: a lost executor costs none of them.
+    """Rows in the shared folder, lineage cut: a lost executor costs none of them, and the shuffle files behind them go.
 
     A checkpoint keeps the estimated size of the plan that it cuts, and joins multiply estimates: after some dozen
     steps of a loop they have millions of digits, which takes the planner minutes. So the rows become a new plan
@@ -66,11 +73,34 @@ def durable(df: DataFrame) -> DataFrame:
     """
     spark = df.sparkSession
     shared_dir(spark)
-    kept = df.checkpoint(eager=True)
+    before = spark.conf.get(_CLEANUP, None)
+    spark.conf.set(_CLEANUP, "true")
+    try:
+        kept = df.select("*").checkpoint(eager=True)
+    finally:
+        if before is None:
+            spark.conf.unset(_CLEANUP)
+        else:
+            spark.conf.set(_CLEANUP, before)
     java = kept._jdf
     return DataFrame(spark._jsparkSession.internalCreateDataFrame(java.queryExecution().toRdd(), java.schema(), False), spark)
 
 
+def release(*frames: DataFrame) -> None:
+    """Deletes what durable() wrote for these frames, or for those they are projections of: nothing will read it again."""
+    for df in frames:
+        sc = df.sparkSession.sparkContext
+        listed = sc._jvm.scala.jdk.javaapi.CollectionConverters.asJava
+        todo = [leaf.rdd() for leaf in listed(df._jdf.queryExecution().logical().collectLeaves()) if leaf.getClass().getSimpleName() == "LogicalRDD"]
+        while todo:
+            rdd = todo.pop()
+            if rdd.getCheckpointFile().isDefined():
+                path = sc._jvm.org.apache.hadoop.fs.Path(rdd.getCheckpointFile().get())
+                path.getFileSystem(sc._jsc.hadoopConfiguration()).delete(path, True)
+            else:
+                todo += [d.rdd() for d in listed(rdd.dependencies())]
+
+
 def ship(spark: SparkSession) -> SparkSession:
     """Sends this package to the executors, once a session: their Python workers needn't have it installed."""
     sc = spark.sparkContext
