@@ -10,6 +10,8 @@ in cells of two blocks of bounded size; a cell gives links only, never its pairs
 from __future__ import annotations
 
 from collections.abc import Iterator
+from dataclasses import dataclass
+from math import ceil, sqrt
 
 import numpy as np
 import pyarrow as pa
@@ -17,24 +19,47 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hopindex.llm.common import durable, mix, runs
+from hopindex.llm.common import durable, mix, release, runs
 from hopindex.llm.components import components
 
 WIDTH = 5
 PERCENT = 80
-#: 64 bands of 7 minima: two sets of similarity 0.8 share no band with a probability of 3e-7.
-BANDS, ROWS = 64, 7
-#: Differing bits of two sketches (one bit a minimum). Sets of similarity 0.8 differ in 45 of 448 on average,
-#: with a standard deviation of 6.3; more than 82 come with a probability of 4e-8.
-FAR = 82
+#: Minima of a set, one bit of its sketch each; the chance that two sets just similar enough share no band, at most.
+MINIMA, MISS = 448, 1e-6
+#: Standard deviations by which the sketches of similar sets may differ more than on average (a chance of 3e-9).
+DEVIATIONS = 5.85
 #: Classes, and shingles, of a block of a cluster.
-BLOCK, BLOCK_SHINGLES = 2048, 2_000_000
+BLOCK, BLOCK_SHINGLES = 512, 2_000_000
 #: Bits of the filter by which executors choose the documents whose full sets are needed (2 MB).
 FILTER = 1 << 24
 _CHUNK = 4_000_000
 _ODD = mix(np.arange(1, 4097)) | np.uint64(1)
 
 
+@dataclass(frozen=True)
+class Plan:
+    """Bands of so many minima, and the most bits in which the sketches of two similar sets differ.
+
+    At 80 percent: 64 bands of 7, which miss a pair with a probability of 3e-7, and 82 bits of 448.
+    """
+
+    bands: int
+    rows: int
+    far: int
+
+    @classmethod
+    def of(cls, percent: int) -> Plan:
+        p = min(max(percent, 1), 100) / 100
+        rows = max((r for r in range(1, 17) if (1 - p**r) ** (MINIMA // r) <= MISS), default=1)
+        bands = MINIMA // rows
+        n, q = bands * rows, (1 - p) / 2
+        return cls(bands, rows, ceil(n * q + DEVIATIONS * sqrt(n * q * (1 - q))))
+
+    @property
+    def words(self) -> int:
+        return -(-self.bands * self.rows // 64)
+
+
 class WordHashes(dict):
     """64-bit hashes of words, remembered for a bounded number of words."""
 
@@ -117,28 +142,33 @@ def _lists(parts: list[np.ndarray]) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(flat))
 
 
-def signatures(docs: DataFrame, width: int = WIDTH, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
-    """doc_id, n_shingles, class, bands and sketch of each row; empty texts have empty bands and sketch."""
+def signatures(docs: DataFrame, width: int = WIDTH, plan: Plan = Plan.of(PERCENT)) -> DataFrame:
+    """doc_id, row, n_shingles, class, bands and sketch of each row; empty texts have empty bands and sketch."""
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known, signer = WordHashes(), Signer(bands, rows)
+        known, signer = WordHashes(), Signer(plan.bands, plan.rows)
         for batch, texts in _chunks(batches):
             sets = shingle_sets(texts, width, known)
             signed = [signer.sign(s) if len(s) else (s, s) for s in sets]
             names = np.concatenate([_set_hash(s) for s in sets]).view(np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([len(s) for s in sets], pa.int64()), pa.array(names), _lists([x[0] for x in signed]), _lists([x[1] for x in signed])], ["doc_id", "n_shingles", "class", "bands", "sketch"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("row"), pa.array([len(s) for s in sets], pa.int64()), pa.array(names), _lists([x[0] for x in signed]), _lists([x[1] for x in signed])], ["doc_id", "row", "n_shingles", "class", "bands", "sketch"])
+
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").withColumn("row", _row()).mapInArrow(sign, "doc_id long, row long, n_shingles long, class long, bands array<long>, sketch array<long>")
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(sign, "doc_id long, n_shingles long, class long, bands array<long>, sketch array<long>")
 
+def _row():
+    """A name of a row: rows of the same id and text share it."""
+    return F.xxhash64(F.col("doc_id").cast("long"), F.col("text"))
 
-def _place():
-    return F.pmod(F.xxhash64(F.col("doc_id")), F.lit(FILTER))
 
+def _place(row: str):
+    return F.pmod(F.col(row), F.lit(FILTER))
 
-def _marks(ids: DataFrame) -> np.ndarray:
-    """A filter of fixed size over ids (doc_id), as bits by place."""
+
+def _marks(rows: DataFrame) -> np.ndarray:
+    """A filter of fixed size over names of rows (row), as bits by place."""
     bits = np.zeros(FILTER // 8, np.uint8)
-    parts = ids.select(_place().alias("place")).groupBy(F.shiftright("place", 15).alias("part"))
+    parts = rows.select(_place("row").alias("place")).groupBy(F.shiftright("place", 15).alias("part"))
     for r in parts.agg(F.bitmap_construct_agg(F.pmod("place", F.lit(32768))).alias("bits")).toLocalIterator():
         bits[r["part"] * 4096 : (r["part"] + 1) * 4096] = np.frombuffer(r["bits"], np.uint8)
     return bits
@@ -151,7 +181,7 @@ def _passing(marks: np.ndarray, at: np.ndarray) -> np.ndarray:
 def _full_sets(docs: DataFrame, classes: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
     """(class, shingles) of the wanted classes, from the text of one member of each.
 
-    A filter of fixed size over the members' ids goes to the executors, so texts aren't shuffled; what
+    A filter of fixed size over the members' names goes to the executors, so texts aren't shuffled; what
     passes it by chance is dropped by the join with the wanted classes.
     """
     sent = docs.sparkSession.sparkContext.broadcast(_marks(classes.join(wanted, "class", "left_semi")))
@@ -164,32 +194,31 @@ def _full_sets(docs: DataFrame, classes: DataFrame, wanted: DataFrame, width: in
             if sets:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([_set_hash(s) for s in sets]).view(np.int64)), _lists(sets)], ["class", "shingles"])
 
-    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").select("text", _place().alias("place"))
+    own = docs.select("text", _row().alias("row")).select("text", _place("row").alias("place"))
     sets = own.mapInArrow(build, "class long, shingles array<long>")
     return sets.join(wanted, "class", "left_semi").groupBy("class").agg(F.first("shingles").alias("shingles"))
 
 
-def _near(a: str, b: str, words: int, percent: int):
+def _near(a: str, b: str, plan: Plan, percent: int):
     """Sizes that allow the similarity, and sketches that don't differ too much."""
     n, m = F.col(f"{a}.n_shingles"), F.col(f"{b}.n_shingles")
-    differ = sum((F.bit_count(F.col(f"{a}.sketch")[k].bitwiseXOR(F.col(f"{b}.sketch")[k])) for k in range(words)), F.lit(0))
-    return (100 * F.least(n, m) >= percent * F.greatest(n, m)) & (differ <= FAR)
+    differ = sum((F.bit_count(F.col(f"{a}.sketch")[k].bitwiseXOR(F.col(f"{b}.sketch")[k])) for k in range(plan.words)), F.lit(0))
+    return (100 * F.least(n, m) >= percent * F.greatest(n, m)) & (differ <= plan.far)
 
 
-def _led(crowd: DataFrame, brief: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+def _led(crowd: DataFrame, brief: DataFrame, sets: DataFrame, percent: int, plan: Plan) -> DataFrame:
     """Links between classes and their leaders."""
-    words = -(-BANDS * ROWS // 64)
     shared = crowd.filter("class <> low").groupBy("class", "low").count()
     pairs = shared.groupBy("class").agg(F.max(F.struct("count", "low"))["low"].alias("b")).withColumnRenamed("class", "a")
     one = brief.select(F.col("class").alias("a"), F.struct("n_shingles", "sketch").alias("p"))
     two = brief.select(F.col("class").alias("b"), F.struct("n_shingles", "sketch").alias("q"))
-    close = pairs.join(one, "a").join(two, "b").filter(_near("p", "q", words, percent)).select("a", "b")
+    close = pairs.join(one, "a").join(two, "b").filter(_near("p", "q", plan, percent)).select("a", "b")
     full = close.join(sets.select(F.col("class").alias("a"), F.col("shingles").alias("x")), "a").join(sets.select(F.col("class").alias("b"), F.col("shingles").alias("y")), "b")
     common = F.size(F.array_intersect("x", "y"))
     return full.filter(100 * common >= percent * (F.size("x") + F.size("y") - common)).select("a", "b")
 
 
-def cell_links(cross: bool, block: np.ndarray, names: np.ndarray, roots: np.ndarray, sketches: np.ndarray, sets: list[np.ndarray], percent: int) -> list[tuple[int, int]]:
+def cell_links(cross: bool, block: np.ndarray, names: np.ndarray, roots: np.ndarray, sketches: np.ndarray, sets: list[np.ndarray], percent: int, far: int) -> list[tuple[int, int]]:
     """Links that join different components of a cell: of the pairs of its two blocks, or within its one."""
     size = np.array([len(s) for s in sets])
     starts = np.cumsum(size) - size
@@ -204,7 +233,7 @@ def cell_links(cross: bool, block: np.ndarray, names: np.ndarray, roots: np.ndar
             continue
         small, large = np.minimum(size[others], size[p]), np.maximum(size[others], size[p])
         others = others[100 * small >= percent * large]
-        others = others[np.bitwise_count(sketches[others] ^ sketches[p]).sum(axis=1, dtype=np.int32) <= FAR]
+        others = others[np.bitwise_count(sketches[others] ^ sketches[p]).sum(axis=1, dtype=np.int32) <= far]
         if not len(others):
             continue
         own = flat[starts[p] : starts[p] + size[p]]
@@ -220,7 +249,7 @@ def cell_links(cross: bool, block: np.ndarray, names: np.ndarray, roots: np.ndar
     return links
 
 
-def _cells(rows: DataFrame, percent: int) -> DataFrame:
+def _cells(rows: DataFrame, percent: int, far: int) -> DataFrame:
     """Links of all cells; rows are sorted by cell (cluster, i, j) within their partitions."""
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -228,7 +257,7 @@ def _cells(rows: DataFrame, percent: int) -> DataFrame:
             cell = pa.Table.from_batches(parts).combine_chunks()
             get = lambda c: cell.column(c).to_numpy()
             lists = lambda c: [x.values.to_numpy().view(np.uint64) for x in cell.column(c)]
-            links = cell_links(get("i")[0] != get("j")[0], get("block"), get("class"), get("root"), np.stack(lists("sketch")), lists("shingles"), percent) if len(cell) > 1 else []
+            links = cell_links(get("i")[0] != get("j")[0], get("block"), get("class"), get("root"), np.stack(lists("sketch")), lists("shingles"), percent, far) if len(cell) > 1 else []
             return pa.RecordBatch.from_arrays([pa.array([x[k] for x in links], pa.int64()) for k in (0, 1)], ["a", "b"])
 
         parts: list[pa.RecordBatch] = []
@@ -252,18 +281,46 @@ def _cells(rows: DataFrame, percent: int) -> DataFrame:
     return rows.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j").mapInArrow(compare, "a long, b long")
 
 
-def _rest(crowd: DataFrame, links: DataFrame, brief: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+def _rest(crowd: DataFrame, links: DataFrame, brief: DataFrame, sets: DataFrame, percent: int, plan: Plan) -> DataFrame:
     """Links between components that share an open bucket."""
-    rooted = crowd.select("key", "class", "low").join(components(links), F.col("class") == F.col("node"), "left").withColumn("root", F.coalesce("root", "class")).drop("node")
+    found = components(links)
+    rooted = crowd.select("key", "class", "low").join(found, F.col("class") == F.col("node"), "left").withColumn("root", F.coalesce("root", "class")).drop("node")
     still = rooted.groupBy("key").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).filter("r0 < r1").select("key")
-    open_rows = durable(rooted.join(still, "key"))
-    clusters = components(open_rows.select(F.col("class").alias("a"), F.col("low").alias("b"))).withColumnRenamed("root", "cluster")
-    members = open_rows.select("class", "root").distinct().join(clusters, F.col("class") == F.col("node"), "left").drop("node")
+    open_rows = durable(rooted.join(still, "key").select("class", "low", "root").distinct())
+    clusters = components(open_rows.select(F.col("class").alias("a"), F.col("low").alias("b")))
+    members = open_rows.select("class", "root").distinct().join(clusters.withColumnRenamed("root", "cluster"), F.col("class") == F.col("node"), "left").drop("node")
     members = durable(members.withColumn("cluster", F.coalesce("cluster", "class")).join(brief, "class"))
+    release(found, open_rows, clusters)
     sizes = members.groupBy("cluster").agg(F.greatest(F.ceil(F.count(F.lit(1)) / BLOCK), F.ceil(F.sum("n_shingles") / BLOCK_SHINGLES)).cast("int").alias("blocks"))
     placed = members.join(sizes, "cluster").withColumn("block", F.pmod(F.xxhash64("class"), F.col("blocks")).cast("int"))
     placed = placed.join(sets, "class").withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    return _cells(placed.select("cluster", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "class", "root", "sketch", "shingles"), percent)
+    out = durable(_cells(placed.select("cluster", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "class", "root", "sketch", "shingles"), percent, plan.far))
+    release(members)
+    return out
+
+
+def _judged(docs: DataFrame, width: int, percent: int) -> DataFrame:
+    """doc_id, row, n_shingles and class of each row of docs, and the root of its class: what links join has one root.
+    Rows without shingles have no root."""
+    plan = Plan.of(percent)
+    signed = durable(signatures(docs, width, plan))
+    classes = durable(signed.filter("n_shingles > 0").groupBy("class").agg(F.min("row").alias("row"), F.first("n_shingles").alias("n_shingles"), F.first(F.struct("bands", "sketch")).alias("s")))
+    slim = durable(signed.select("doc_id", "row", "n_shingles", "class"))
+    release(signed)
+    brief = durable(classes.select("class", "row", "n_shingles", F.col("s.sketch").alias("sketch")))
+    banded = classes.select("class", F.explode("s.bands").alias("key"))
+    heads = banded.groupBy("key").agg(F.min("class").alias("low"), F.max("class").alias("high")).filter("low < high").drop("high")
+    crowd = durable(banded.join(heads, "key"))
+    release(classes)
+    sets = durable(_full_sets(docs, brief, crowd.select("class").distinct(), width))
+    brief = brief.drop("row")
+    links = durable(_led(crowd, brief, sets, percent, plan))
+    rest = _rest(crowd, links, brief, sets, percent, plan)
+    release(crowd, sets)
+    roots = components(links.unionByName(rest))
+    release(links, rest)
+    named = slim.filter("n_shingles > 0").join(roots, F.col("class") == F.col("node"), "left").select("doc_id", "row", "n_shingles", "class", F.coalesce("root", "class").alias("root"))
+    return named.unionByName(slim.filter("n_shingles = 0").withColumn("root", F.lit(None).cast("long")))
 
 
 def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
@@ -272,42 +329,40 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT)
     Rows are linked when 100 * intersection >= percent * union of their shingle sets. An empty or null
     text is linked with nothing. component_id is the smallest id among the rows that links reach; rows of
     one id are judged each by its own text. Rows without id take part, but name a component only if none
-    of its rows has an id: component_id is null then, and the row is kept.
+    of its rows has an id: component_id is null then, and the row is kept. Without rows there are none; columns
+    beside doc_id and text aren't looked at.
     """
-    signed = durable(signatures(docs, width))
-    classes = durable(signed.filter("n_shingles > 0").groupBy("class").agg(F.min("doc_id").alias("doc_id"), F.first("n_shingles").alias("n_shingles"), F.first(F.struct("bands", "sketch")).alias("s")))
-    brief = classes.select("class", "n_shingles", F.col("s.sketch").alias("sketch"))
-    banded = classes.select("class", F.explode("s.bands").alias("key"))
-    heads = banded.groupBy("key").agg(F.min("class").alias("low"), F.max("class").alias("high")).filter("low < high").drop("high")
-    crowd = durable(banded.join(heads, "key"))
-    sets = durable(_full_sets(docs, classes, crowd.select("class").distinct(), width))
-    links = durable(_led(crowd, brief, sets, percent))
-    roots = components(links.unionByName(_rest(crowd, links, brief, sets, percent)))
-
-    named = classes.select("class", "doc_id").join(roots, F.col("class") == F.col("node"), "left").select("class", "doc_id", F.coalesce("root", "class").alias("root"))
-    least = named.groupBy("root").agg(F.min("doc_id").alias("component_id"))
-    out = signed.select("doc_id", "n_shingles", "class").join(named.select("class", "root").join(least, "root").drop("root"), "class", "left")
+    judged = _judged(docs, width, percent)
+    least = judged.filter("root IS NOT NULL").groupBy("root").agg(F.min("doc_id").alias("component_id"))
+    out = judged.join(least, "root", "left")
     out = out.withColumn("component_id", F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")))
     return out.select("doc_id", "n_shingles", "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept"))
 
 
 def keep_one(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
-    """docs without all but one document of each group of near-duplicates.
+    """docs without all but one row of each group of near-duplicates.
 
-    Of rows with one id and kept, one stays; rows without id all stay. Most rows are neither dropped nor repeated: a
-    filter of fixed size over the ids of those that are lets the rest pass without a shuffle of their texts.
+    The row of the smallest id stays, a row with an id before one without; of several texts of that id one, and of equal
+    rows one. Rows without shingles all stay. Ids may repeat: rows are judged by id and text. Most rows are neither
+    dropped nor repeated: a filter of fixed size over the names of those that are lets the rest pass without a shuffle
+    of their texts. Columns pass through.
     """
-    judged = near_duplicates(docs, width, percent).filter("doc_id IS NOT NULL")
-    special = durable(judged.groupBy("doc_id").agg(F.count(F.lit(1)).alias("_n"), F.bool_or("kept").alias("_kept")).filter("_n > 1 OR NOT _kept"))
+    judged = durable(_judged(docs, width, percent).filter("root IS NOT NULL").select("doc_id", "row", "root"))
+    first = judged.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row"))["row"].alias("stays"))
+    named = judged.join(first, "root").select("row", (F.col("row") == F.col("stays")).alias("_kept"))
+    special = durable(named.groupBy("row").agg(F.count(F.lit(1)).alias("_n"), F.bool_or("_kept").alias("_kept")).filter("_n > 1 OR NOT _kept"))
+    release(judged)
     sent = docs.sparkSession.sparkContext.broadcast(_marks(special))
+    own = docs.withColumn("_row", _row())
 
     def choose(hit: bool):
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
-                yield batch.filter(pa.array(_passing(sent.value, batch.column("_place").to_numpy()) == hit)).drop_columns(["_place"])
+                yield batch.filter(pa.array(_passing(sent.value, batch.column("_row").to_numpy().view(np.uint64) % np.uint64(FILTER)) == hit))
 
-        return docs.filter("doc_id IS NOT NULL").withColumn("_place", _place()).mapInArrow(run, docs.schema)
+        return own.mapInArrow(run, own.schema)
 
-    met = choose(True).join(special.withColumnRenamed("doc_id", "_id"), F.col("doc_id") == F.col("_id"), "left")
-    often = met.filter("_kept").select(*docs.columns).dropDuplicates(["doc_id"])
-    return choose(False).unionByName(met.filter("_id IS NULL").select(*docs.columns)).unionByName(often).unionByName(docs.filter("doc_id IS NULL"))
+    met = choose(True).join(special.withColumnRenamed("row", "_name"), F.col("_row") == F.col("_name"), "left")
+    often = met.filter("_kept").dropDuplicates(["_row"])
+    parts = choose(False), met.filter("_name IS NULL"), often
+    return parts[0].select(*docs.columns).unionByName(parts[1].select(*docs.columns)).unionByName(parts[2].select(*docs.columns))
