@@ -1,83 +1,68 @@
-"""Interpolated modified Kneser-Ney bigram model: counted in Spark, kept as sorted hash arrays, mapped by workers.
+"""Interpolated modified Kneser-Ney model of any order: counted in Spark, kept as sorted hash arrays, mapped by workers.
 
-Words are known by 64-bit hashes, bigrams by a hash of both. All that belongs to a word as follower is
-in the word's bucket, so a bucket counts tokens, distinct contexts and bigrams for itself; the number of
-buckets grows with the text, and each is a few sorted arrays in a file of the shared folder.
+Words are known by 64-bit hashes, n-grams by a hash of theirs, and an n-gram's bucket is a range of that hash: no word,
+however frequent, makes a bucket large. A bucket of the highest order sums its counts, writes them as sorted arrays to a
+file of the shared folder, and sends on what it knows of the contexts (how often they are followed, and by how many words
+seen once, twice, more often) and of the n-grams shorter by a word (how many words they follow). Those are the
+counts of the next lower order, and so on down to words.
 """
 
 from __future__ import annotations
 
-import os
 from collections.abc import Iterator
-from dataclasses import dataclass
-from urllib.parse import urlparse
+from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.fs
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from hopindex.llm.common import mix, shared_path
+from hopindex.llm.store import Store
 
+ORDER = 2
 #: Bytes of text of a bucket, and tokens that a worker holds at once.
 BUCKET_BYTES, TOKENS = 24_000_000, 2_000_000
 _BEGIN, _END = (np.uint64(xxhash.xxh64_intdigest(b"\x00" + x)) for x in (b"begin", b"end"))
-_A, _B = mix(np.array([101, 102])) | np.uint64(1)
+#: Multipliers by the place from an n-gram's last word, so that the hash of what is left of its first word is made alike.
+_PLACE = mix(np.arange(101, 133)) | np.uint64(1)
 _MARKS = np.array([_END, _BEGIN])
+#: Kinds of rows: n-grams, contexts, and totals of an order.
+_GRAM, _CONTEXT, _TOTAL = 0, 1, 2
 
 
-class Store:
-    """Arrays in the shared folder: mapped where it is a mounted path, read through Arrow where it isn't."""
+def _key(words: list[np.ndarray]) -> np.ndarray:
+    """The hash of n-grams, of which `words` has the last words first."""
+    total = np.full(len(words[0]), len(words), np.uint64)
+    for w, m in zip(words, _PLACE, strict=False):
+        total = total + w * m
+    return mix(total)
 
-    def __init__(self, uri: str):
-        parsed = urlparse(uri)
-        self.uri, self.path = uri, parsed.path if parsed.scheme in ("", "file") else None
 
-    def write(self, name: str, array: np.ndarray) -> None:
-        """A retried task writes the same file again; a reader never sees a part of it."""
-        if self.path is None:
-            fs, base = pa.fs.FileSystem.from_uri(self.uri)
-            fs.create_dir(base, recursive=True)
-            with fs.open_output_stream(f"{base}/{name}") as f:
-                f.write(array.tobytes())
-            return
-        os.makedirs(self.path, exist_ok=True)
-        part = f"{self.path}/.{name}.{os.getpid()}.{xxhash.xxh64_hexdigest(os.urandom(8))}"
-        array.tofile(part)
-        os.replace(part, f"{self.path}/{name}")
-
-    def read(self, name: str, dtype) -> np.ndarray:
-        if self.path is None:
-            fs, base = pa.fs.FileSystem.from_uri(self.uri)
-            with fs.open_input_file(f"{base}/{name}") as f:
-                return np.frombuffer(f.read(), dtype)
-        path = f"{self.path}/{name}"
-        return np.memmap(path, dtype, "r") if os.path.getsize(path) else np.zeros(0, dtype)
-
-
-def _pair(context: np.ndarray, word: np.ndarray) -> np.ndarray:
-    return mix(context * _A + word * _B)
-
-
-def _bucket(words: np.ndarray, buckets: int) -> np.ndarray:
-    return ((words >> np.uint64(32)) * np.uint64(buckets) >> np.uint64(32)).astype(np.int64)
+def _bucket(keys: np.ndarray, buckets: int) -> np.ndarray:
+    return ((keys >> np.uint64(32)) * np.uint64(buckets) >> np.uint64(32)).astype(np.int32)
 
 
 @dataclass
 class Tokens:
-    """Tokens of some documents: each distinct word's hash, and for every token its word, context and document."""
+    """Tokens of some documents: each distinct word's hash, and for every token its word and those before it."""
 
     hashes: np.ndarray
-    word: np.ndarray
-    context: np.ndarray
+    words: list[np.ndarray]
     ends: np.ndarray
 
+    def grams(self) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """Of each order, where the distinct n-grams occur first, and each token's n-gram."""
+        code, width = self.words[0], len(self.hashes)
+        for k in range(len(self.words)):
+            _, first, code = np.unique(code if k == 0 else code * width + self.words[k], return_index=True, return_inverse=True)
+            yield first, code
 
-def tokenize(texts: list[bytes | None]) -> Tokens:
-    """Words of A-Z in lower case, split at ASCII white space; each text closes with an end, which follows from a begin."""
+
+def tokenize(texts: list[bytes | None], order: int) -> Tokens:
+    """Words of A-Z in lower case, split at ASCII white space; each text closes with an end, and begins stand before it."""
     ids: dict[bytes, int] = {}
     number: list[int] = []
     ends: list[int] = []
@@ -87,10 +72,13 @@ def tokenize(texts: list[bytes | None]) -> Tokens:
         number.append(0)
         ends.append(len(number))
     hashes = np.concatenate([_MARKS, np.fromiter(map(xxhash.xxh64_intdigest, ids), np.uint64, len(ids))])
-    word = np.array(number, np.int64)
-    context = np.r_[1, word[:-1]] if len(word) else word
-    context[context == 0] = 1
-    return Tokens(hashes, word, context, np.array(ends, np.int64))
+    words = [np.array(number, np.int64)]
+    starts = np.array([0, *ends[:-1]], np.int64)
+    for _ in range(order - 1):
+        before = np.r_[1, words[-1][:-1]] if len(number) else words[0]
+        before[starts[: len(ends)]] = 1
+        words.append(before)
+    return Tokens(hashes, words, np.array(ends, np.int64))
 
 
 def _portions(batch: pa.RecordBatch) -> Iterator[tuple[int, list[bytes | None]]]:
@@ -102,114 +90,89 @@ def _portions(batch: pa.RecordBatch) -> Iterator[tuple[int, list[bytes | None]]]
 
 
 def _sums(keys: np.ndarray, *values: np.ndarray) -> tuple[np.ndarray, ...]:
-    """Distinct keys, sorted, with each one's sums."""
+    """Distinct keys, sorted, where each stood, and its sums."""
     order = np.argsort(keys)
     keys = keys[order]
     at = np.flatnonzero(np.r_[True, keys[1:] != keys[:-1]][: len(keys)])
     return keys[at], order[at], *(np.add.reduceat(v[order], at) if len(at) else v[:0] for v in values)
 
 
-_PARTS = "bucket int, kind int, a binary, b binary, n binary"
+def _columns(order: int) -> int:
+    """Numbers of a row: the words of an n-gram and two counts, or a context and four."""
+    return max(5, order + 2)
 
 
-def _part(bucket: int, kind: int, a: np.ndarray, b: np.ndarray, n: np.ndarray) -> dict:
-    return {"bucket": bucket, "kind": kind, "a": a.tobytes(), "b": b.tobytes(), "n": n.tobytes()}
+def _schema(order: int) -> str:
+    return "kind int, bucket int, " + ", ".join(f"x{i} long" for i in range(_columns(order)))
 
 
-def _batch(rows: list[dict]) -> pa.RecordBatch:
-    kinds = pa.schema([("bucket", pa.int32()), ("kind", pa.int32()), ("a", pa.binary()), ("b", pa.binary()), ("n", pa.binary())])
-    return pa.RecordBatch.from_pylist(rows, kinds)
+def _rows(order: int, kind: int, bucket: np.ndarray, numbers: list[np.ndarray]) -> pa.RecordBatch:
+    n, none = len(bucket), np.zeros(len(bucket), np.int64)
+    held = [x.view(np.int64) if x.dtype == np.uint64 else x.astype(np.int64) for x in numbers]
+    held += [none] * (_columns(order) - len(held))
+    return pa.RecordBatch.from_arrays([pa.array(np.full(n, kind, np.int32)), pa.array(bucket.astype(np.int32)), *map(pa.array, held)], ["kind", "bucket", *(f"x{i}" for i in range(len(held)))])
 
 
-def _counter(buckets: int):
+def _counter(order: int, buckets: int):
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Distinct bigrams of a portion, by the follower's bucket: followers, how many contexts each has, contexts, counts."""
+        """The distinct n-grams of a portion, with counts."""
         for batch in batches:
             for _, texts in _portions(batch):
-                t = tokenize(texts)
-                by_hash = np.argsort(t.hashes)
-                rank = np.empty(len(by_hash), np.int64)
-                rank[by_hash] = np.arange(len(by_hash))
-                pairs, n = np.unique(rank[t.word] * len(rank) + rank[t.context], return_counts=True)
-                word, context = t.hashes[by_hash][pairs // len(rank)], t.hashes[by_hash][pairs % len(rank)]
-                edges = np.searchsorted(_bucket(word, buckets), np.arange(buckets + 1))
-                rows = []
-                for k in range(buckets):
-                    low, high = edges[k], edges[k + 1]
-                    if low < high:
-                        follower, size = np.unique(word[low:high], return_counts=True)
-                        rows.append(_part(k, 0, np.concatenate([np.array([len(follower)], np.uint64), follower, size.astype(np.uint64)]), context[low:high], n[low:high].astype(np.uint32)))
-                yield _batch(rows)
+                t = tokenize(texts, order)
+                first, code = list(t.grams())[-1]
+                words = [t.hashes[w[first]] for w in t.words]
+                n = np.bincount(code, minlength=len(first))
+                yield _rows(order, _GRAM, _bucket(_key(words), buckets), [*words, n, n])
 
     return count
 
 
-def _merger(store: Store, buckets: int):
-    def merge(table: pa.Table) -> pa.Table:
-        """A bucket's bigrams to its file. On go, to the words' buckets: tokens and contexts of each follower
-        (kind 0), and how many followers each context has that it saw once, twice, more often (kind 1)."""
-        bucket = table.column("bucket")[0].as_py()
-        words, contexts, counts = [], [], []
-        for r in table.to_pylist():
-            a = np.frombuffer(r["a"], np.uint64)
-            m = int(a[0])
-            words.append(np.repeat(a[1 : 1 + m], a[1 + m :].astype(np.int64)))
-            contexts.append(np.frombuffer(r["b"], np.uint64))
-            counts.append(np.frombuffer(r["n"], np.uint32).astype(np.int64))
-        del table
-        word, context, n = map(np.concatenate, (words, contexts, counts))
-        keys, at, n = _sums(_pair(context, word), n)
-        word, context = word[at], context[at]
-        store.write(f"bigram-{bucket}.key", keys)
-        store.write(f"bigram-{bucket}.n", n.astype(np.uint32))
-        own, _, tokens, before = _sums(word, n, np.ones(len(n), np.int64))
-        rows = [_part(bucket, 0, own, tokens, before), _part(bucket, 2, np.bincount(np.minimum(n, 5), minlength=6), n[:0], n[:0])]
-        left, _, once, twice, more = _sums(context, (n == 1).astype(np.int64), (n == 2).astype(np.int64), (n > 2).astype(np.int64))
-        edges = np.searchsorted(_bucket(left, buckets), np.arange(buckets + 1))
-        for k in range(buckets):
-            s = slice(edges[k], edges[k + 1])
-            if edges[k] < edges[k + 1]:
-                rows.append(_part(k, 1, left[s], np.r_[once[s], twice[s]].astype(np.uint32), more[s].astype(np.uint32)))
-        return pa.Table.from_batches([_batch(rows)])
-
-    return merge
-
-
-_TOTALS = "bucket int, tokens long, words long, bigrams array<long>, followers array<long>"
-
-
-def _closer(store: Store):
-    def close(table: pa.Table) -> pa.Table:
-        """The words of a bucket to its file: hash; tokens, distinct contexts, followers seen once, twice, more often."""
-        bucket = table.column("bucket")[0].as_py()
-        keys, values, bigrams = [np.zeros(0, np.uint64)], [np.zeros((0, 5), np.int64)], np.zeros(6, np.int64)
-        for r in table.to_pylist():
-            if r["kind"] == 2:
-                bigrams += np.frombuffer(r["a"], np.int64)
-                continue
-            a = np.frombuffer(r["a"], np.uint64)
-            v = np.zeros((len(a), 5), np.int64)
-            if r["kind"] == 0:
-                v[:, 0], v[:, 1] = np.frombuffer(r["b"], np.int64), np.frombuffer(r["n"], np.int64)
+def _small(values: np.ndarray) -> np.ndarray:
+    return values.astype(np.uint32 if values.max(initial=0) < 1 << 32 else np.uint64)
+
+
+def _step(store: Store, order: int, level: int, buckets: int):
+    """Takes in the n-grams of `level` and the contexts of the level above, by bucket, writes both, and gives the
+    contexts of this level and the n-grams of the next lower; totals pass on."""
+
+    def write(name: str, keys: np.ndarray, *values: np.ndarray) -> None:
+        store.write(f"{name}.key", keys)
+        store.write(f"{name}.n", _small(np.stack(values, axis=1)))
+
+    def run(table: pa.Table) -> pa.Table:
+        kind, bucket = table.column("kind")[0].as_py(), table.column("bucket")[0].as_py()
+        x = [table.column(f"x{i}").to_numpy() for i in range(_columns(order))]
+        out: list[pa.RecordBatch] = []
+        if kind == _TOTAL:
+            out.append(table.combine_chunks().to_batches()[0])
+        elif kind == _CONTEXT:
+            keys, _, *v = _sums(x[0].view(np.uint64), *x[1:5])
+            write(f"context-{level + 1}-{bucket}", keys, *v)
+        else:
+            words = [w.view(np.uint64) for w in x[:level]]
+            keys, at, n, raw = _sums(_key(words), x[level], x[level + 1])
+            words = [w[at] for w in words]
+            if level > 1:
+                write(f"gram-{level}-{bucket}", keys, n)
+                context, _, *v = _sums(_key(words[1:]), n, (n == 1).astype(np.int64), (n == 2).astype(np.int64), (n > 2).astype(np.int64))
+                out.append(_rows(order, _CONTEXT, _bucket(context, buckets), [context, *v]))
+                short, at, before, often = _sums(_key(words[:-1]), np.ones(len(n), np.int64), raw)
+                out.append(_rows(order, _GRAM, _bucket(short, buckets), [*(w[at] for w in words[:-1]), before, often]))
             else:
-                v[:, 2:4] = np.frombuffer(r["b"], np.uint32).reshape(2, -1).T
-                v[:, 4] = np.frombuffer(r["n"], np.uint32)
-            keys.append(a)
-            values.append(v)
-        key, _, *v = _sums(np.concatenate(keys), *np.concatenate(values).T)
-        store.write(f"word-{bucket}.key", key)
-        store.write(f"word-{bucket}.v", np.stack(v, axis=1).astype(np.uint32) if len(key) else np.zeros((0, 5), np.uint32))
-        followers = np.bincount(np.minimum(v[1], 5), minlength=6)
-        followers[5] = v[1].sum()
-        row = {"bucket": [bucket], "tokens": [int(v[0].sum())], "words": [int((v[0] > 0).sum())], "bigrams": [bigrams.tolist()], "followers": [followers.tolist()]}
-        return pa.table(row, pa.schema([("bucket", pa.int32()), ("tokens", pa.int64()), ("words", pa.int64()), ("bigrams", pa.list_(pa.int64())), ("followers", pa.list_(pa.int64()))]))
+                write(f"word-{bucket}", keys, raw, n)
+            seen = np.bincount(np.minimum(n, 5), minlength=6)
+            # How many n-grams of this order have counts 1 to 4, how many there are, their counts and tokens.
+            numbers = np.array([*seen[1:5], len(n), n.sum(), raw.sum()], np.int64)
+            out.append(_rows(order, _TOTAL, np.full(7, bucket), [7 * level + np.arange(7), numbers]))
+        empty = _rows(order, _TOTAL, np.zeros(0), [])
+        return pa.Table.from_batches(out or [empty])
 
-    return close
+    return run
 
 
 def _discounts(seen: np.ndarray) -> np.ndarray:
     """Discounts for counts 0, 1, 2 and more, from how many have counts 1 to 4."""
-    n = [0, *map(int, seen[1:5])]
+    n = [0, *map(int, seen[:4])]
     y = n[1] / (n[1] + 2 * n[2]) if n[1] else 0.0
     out = [0.0]
     for k in (1, 2, 3):
@@ -223,85 +186,91 @@ class Model:
     """What is in the store, with the totals; small enough for every task."""
 
     uri: str
+    order: int
     buckets: int
     tokens: int
     words: int
-    bigram_discounts: np.ndarray
-    word_discounts: np.ndarray
-    continuations: int
-    lower: float
+    discounts: dict[int, np.ndarray] = field(default_factory=dict)
+    continuations: int = 0
+    lower: float = 1.0
 
 
-def train(docs: DataFrame, bucket_bytes: int = BUCKET_BYTES) -> Model:
+def train(docs: DataFrame, order: int = ORDER, bucket_bytes: int = BUCKET_BYTES) -> Model:
     """The model of all rows of docs (text); a null text is an empty one: an end alone. What is gathered
-    grows with the text and stays in the shared folder; the driver gets six numbers a bucket."""
+    grows with the text and stays in the shared folder; the driver gets seven numbers an order."""
+    if not 1 <= order <= len(_PLACE):
+        raise ValueError(f"an order from 1 to {len(_PLACE)}, not {order}")
     spark = docs.sparkSession
     size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     buckets = max(1, -(-int(size) // bucket_bytes))
-    store = Store(shared_path(spark, "bigrams"))
-    counted = docs.select("text").mapInArrow(_counter(buckets), _PARTS)
-    merged = counted.groupBy("bucket").applyInArrow(_merger(store, buckets), _PARTS)
-    totals = merged.groupBy("bucket").applyInArrow(_closer(store), _TOTALS).collect()
-    bigrams = np.sum([r["bigrams"] for r in totals], axis=0) if totals else np.zeros(6)
-    followers = np.sum([r["followers"] for r in totals], axis=0) if totals else np.zeros(6)
-    # Contexts that never follow (the begin) have no tokens and no contexts of their own.
-    d = _discounts(followers)
-    known, all_of = sum(r["words"] for r in totals), int(followers[5])
-    held = d[1] * followers[1] + d[2] * followers[2] + d[3] * (known - followers[1] - followers[2])
-    present = {r["bucket"] for r in totals}
-    for k in set(range(buckets)) - present:
-        for name, kind in (("word-%d.key", np.uint64), ("word-%d.v", np.uint32), ("bigram-%d.key", np.uint64), ("bigram-%d.n", np.uint32)):
-            store.write(name % k, np.zeros(0, kind))
-    for k in present:
-        if not any(r["bucket"] == k and sum(r["bigrams"]) for r in totals):
-            store.write(f"bigram-{k}.key", np.zeros(0, np.uint64))
-            store.write(f"bigram-{k}.n", np.zeros(0, np.uint32))
-    return Model(store.uri, buckets, sum(r["tokens"] for r in totals), known, _discounts(bigrams), d, all_of, held / all_of if all_of else 1.0)
+    store = Store(shared_path(spark, "ngrams"))
+    rows = docs.select("text").mapInArrow(_counter(order, buckets), _schema(order))
+    for level in range(order, 0, -1):
+        rows = rows.groupBy("kind", "bucket").applyInArrow(_step(store, order, level, buckets), _schema(order))
+    totals = np.zeros((order + 1, 7), np.int64)
+    for r in rows.groupBy("x0").agg(F.sum("x1").alias("x1")).collect():
+        totals[divmod(r["x0"], 7)] = r["x1"]
+    d = {k: _discounts(totals[k]) for k in range(1, order + 1)}
+    once, twice, _, _, known, all_of, tokens = totals[1].tolist()
+    held = d[1][1] * once + d[1][2] * twice + d[1][3] * (known - once - twice)
+    return Model(store.uri, order, buckets, tokens, known, d, all_of, held / all_of if all_of else 1.0)
 
 
 class Scorer:
     def __init__(self, model: Model):
         self.model, self.store = model, Store(model.uri)
-        self.open: dict[str, np.ndarray] = {}
-
-    def _array(self, name: str, dtype) -> np.ndarray:
-        if self.store.path is None:
-            return self.store.read(name, dtype)
-        if name not in self.open:
-            self.open[name] = self.store.read(name, dtype)
-        return self.open[name]
-
-    def _look(self, kind: str, value: str, width: int, bucket: np.ndarray, keys: np.ndarray) -> np.ndarray:
-        """The stored values of keys, 0 where there are none; bucket by bucket, keys in order."""
+        self.open: dict[str, tuple[np.ndarray, np.ndarray]] = {}
+
+    def _arrays(self, name: str) -> tuple[np.ndarray, np.ndarray]:
+        """Keys and values of a file; a bucket that got nothing has no file."""
+        if name in self.open:
+            return self.open[name]
+        if not self.store.has(f"{name}.key"):
+            found = np.zeros(0, np.uint64), np.zeros(0, np.uint8)
+        else:
+            found = self.store.read(f"{name}.key", np.uint64), self.store.read(f"{name}.n", np.uint8)
+        if self.store.path is not None:
+            self.open[name] = found
+        return found
+
+    def _look(self, kind: str, width: int, keys: np.ndarray) -> np.ndarray:
+        """The stored values of keys, 0 where there are none; of the buckets concerned alone, keys in order."""
         out = np.zeros((len(keys), width), np.int64)
-        order = np.lexsort((keys, bucket))
-        edges = np.searchsorted(bucket[order], np.arange(self.model.buckets + 1))
-        for k in range(self.model.buckets):
-            at = order[edges[k] : edges[k + 1]]
-            if len(at) and len(stored := self._array(f"{kind}-{k}.key", np.uint64)):
+        order = np.argsort(keys)
+        # Buckets are ranges of the hash, so keys in order are in the order of buckets too.
+        bucket = _bucket(keys[order], self.model.buckets)
+        edges = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1], True]) if len(keys) else np.zeros(1, np.int64)
+        for a, b in zip(edges[:-1], edges[1:], strict=True):
+            at = order[a:b]
+            stored, raw = self._arrays(f"{kind}-{bucket[a]}")
+            if len(stored):
+                values = raw.view(np.uint32 if len(raw) == 4 * width * len(stored) else np.uint64).reshape(-1, width)
                 place = np.minimum(np.searchsorted(stored, keys[at]), len(stored) - 1)
                 hit = stored[place] == keys[at]
-                out[at[hit]] = self._array(f"{kind}-{k}.{value}", np.uint32).reshape(-1, width)[place[hit]]
+                out[at[hit]] = values[place[hit]]
         return out
 
     def score(self, texts: list[bytes | None]) -> dict[str, np.ndarray]:
-        m, t = self.model, tokenize(texts)
-        known = self._look("word", "v", 5, _bucket(t.hashes, m.buckets), t.hashes)
-        tokens, before = known[:, 0], known[:, 1]
+        m, t = self.model, tokenize(texts, self.model.order)
+        p = own = tokens = np.zeros(0)
+        for k, (first, code) in enumerate(t.grams(), 1):
+            words = [t.hashes[w[first]] for w in t.words[:k]]
+            if k == 1:
+                known = self._look("word", 2, _key(words))
+                tokens, n = known[:, 0][code], known[:, 1]
+                p = (n - m.discounts[1][np.minimum(n, 3)]) / max(1, m.continuations) + m.lower / (m.words + 1)
+            else:
+                n = self._look(f"gram-{k}", 1, _key(words))[:, 0]
+                context, which = np.unique(_key(words[1:]), return_inverse=True)
+                seen = self._look(f"context-{k}", 4, context)[which]
+                below = p[own[first]]
+                p = np.where(seen[:, 0] > 0, (n - m.discounts[k][np.minimum(n, 3)] + seen[:, 1:] @ m.discounts[k][1:] * below) / np.maximum(seen[:, 0], 1), below)
+            own = code
         base = np.log10((tokens + 0.5) / (m.tokens + 0.5 * (m.words + 1)))
-        lower = (before - m.word_discounts[np.minimum(before, 3)]) / max(1, m.continuations) + m.lower / (m.words + 1)
-        pairs, place = np.unique(t.word * len(t.hashes) + t.context, return_inverse=True)
-        word, context = pairs // len(t.hashes), pairs % len(t.hashes)
-        n = self._look("bigram", "n", 1, _bucket(t.hashes[word], m.buckets), _pair(t.hashes[context], t.hashes[word]))[:, 0]
-        followers = known[context, 2:5]
-        # A word is followed as often as it occurs; the begin, as often as there are documents, which is what ends say.
-        total = np.where(context == 1, tokens[0], tokens[context])
-        rest = followers @ m.bigram_discounts[1:]
-        own = np.where(total > 0, (n - m.bigram_discounts[np.minimum(n, 3)] + rest * lower[word]) / np.maximum(total, 1), lower[word])
         at = np.r_[0, t.ends[:-1]]
         return {
-            "n_tokens": t.ends - at, "n_known": np.add.reduceat((tokens > 0)[t.word].astype(np.int64), at),
-            "base_score": np.add.reduceat(base[t.word], at), "score": np.add.reduceat(np.log10(own)[place], at),
+            "n_tokens": t.ends - at, "n_known": np.add.reduceat((tokens > 0).astype(np.int64), at),
+            "base_score": np.add.reduceat(base, at), "score": np.add.reduceat(np.log10(p)[own], at),
         }
 
 

@@ -113,6 +113,21 @@ def test_pii_digest_and_mask(spark):
     assert pii.spans(docs.limit(0)).count() == 0
 
 
+def test_pii_in_a_text_of_many_spans(spark):
+    piece = "write to bob{}@ex.com, call +49 30 {} or see 10.0.{}.7 é; "
+    text = "".join(piece.format(k, 1_000_000 + k, k % 400) for k in range(7000))
+    found = pii.spans(spark.createDataFrame([(1, text)], "doc_id long, text string"))
+    r = found.collect()[0]
+    want = sorted((m.start(), m.end()) for m in re.finditer(r"bob[0-9]+@ex\.com|\+49 30 [0-9]{7}|10\.0\.(?:[01]?[0-9]?[0-9]|2[0-4][0-9]|25[0-5])\.7(?= )", text))
+    assert [(x["start"], x["end"]) for x in r["base"]] == want and {(x["start"], x["end"]) for x in r["spans"]} >= set(want)
+    spans, out, at = [(x["start"], x["end"], x["kind"]) for x in r["spans"]], [], 0
+    for a, b, kind in spans:
+        if a >= at:
+            out.append(text[at:a] + f"[{kind.upper()}]")
+        at = max(at, b)
+    assert pii.mask(found).collect()[0]["text"] == "".join(out) + text[at:]
+
+
 def test_labelers_are_weighed():
     # A labeler that agrees with the rest counts; one that votes at random doesn't.
     rng = random.Random(2)
@@ -213,6 +228,8 @@ def test_near_duplicates(spark):
         got = {r["doc_id"]: r for r in near_dedup.near_duplicates(docs, width).collect()}
         assert [got[i]["component_id"] for i in ids] == want and [got[i]["n_shingles"] for i in ids] == list(map(len, sets))
         assert all(got[i]["kept"] == (i == c) for i, c in zip(ids, want, strict=True))
+    got = {r["doc_id"]: r["component_id"] for r in near_dedup.near_duplicates(docs, 4, percent=50).collect()}
+    assert [got[i] for i in ids] == _components(ids, _sets(texts, 4), 50)
 
 
 def test_keep_one(spark):
@@ -220,17 +237,23 @@ def test_keep_one(spark):
     docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
     kept = near_dedup.keep_one(docs)
     assert sorted((r["doc_id"] or 0) for r in kept.collect()) == [0, 1, 3, 4, 5] and kept.columns == docs.columns
+    # Ids that repeat with other texts, and copies without an id: rows are judged by their texts.
+    rows = [(1, "a b c d e f"), (1, "g h i j k l"), (0, "g h i j k l"), (None, "m n o p q r"), (None, "m n o p q r"), (7, None), (7, None)]
+    again = near_dedup.keep_one(spark.createDataFrame(rows, "doc_id long, text string"))
+    assert sorted(map(str, again.collect())) == sorted(map(str, (spark.createDataFrame([rows[k] for k in (0, 2, 3, 5, 6)], "doc_id long, text string").collect())))
     assert near_dedup.keep_one(docs.limit(0)).count() == 0
 
 
 def test_cells_match_brute_force():
     rng = np.random.default_rng(6)
-    signer = near_dedup.Signer(near_dedup.BANDS, near_dedup.ROWS)
+    plan = near_dedup.Plan.of(80)
+    assert (plan.bands, plan.rows, plan.far) == (64, 7, 82)
+    signer = near_dedup.Signer(plan.bands, plan.rows)
     core = rng.integers(0, 1 << 62, 60).astype(np.uint64)
     sets = [np.unique(np.concatenate([core[rng.random(60) < 0.9], rng.integers(0, 1 << 62, rng.integers(0, 12)).astype(np.uint64)])) for _ in range(60)]
     sketches = np.stack([signer.sign(s)[1] for s in sets])
     names = np.arange(60)
-    links = near_dedup.cell_links(False, np.zeros(60, int), names, names, sketches, sets, 80)
+    links = near_dedup.cell_links(False, np.zeros(60, int), names, names, sketches, sets, 80, plan.far)
     want = _components(list(range(60)), [set(s.tolist()) for s in sets])
     root = list(range(60))
     for a, b in links:
@@ -270,38 +293,38 @@ def test_language_profiles(spark):
 # ---- language model
 
 
-def test_language_model(spark):
+@pytest.mark.parametrize("order,buckets", [(1, 16), (2, 10**9), (2, 16), (3, 64), (4, 2000)])
+def test_language_model(spark, order, buckets):
     texts = ["a b a b c", "A  b\tc d", "a b a c", None, "", "b b b b", "a b a b c", "é " * 2000]
     docs = docs_of(spark, texts).withColumn("score", F.lit("clash"))
     tokens = [[*(t or "").encode().lower().split(), None] for t in texts]
-    for buckets in (10**9, 16):
-        model = ngram_lm.train(docs.filter("doc_id <> 1"), bucket_bytes=buckets)
-        train = [t for k, t in enumerate(tokens) if k != 1]
-        c = Counter(w for t in train for w in t)
-        n, v = sum(c.values()), len(c)
-        pairs = Counter(p for t in train for p in zip(["<s>", *t[:-1]], t, strict=True))
-        cc, follow, total = Counter(w for _, w in pairs), {}, Counter()
-        for (u, _), k in pairs.items():
-            follow.setdefault(u, [0, 0, 0])[min(k, 3) - 1] += 1
-            total[u] += k
-        tally = lambda xs: np.array([0, *(sum(x == k for x in xs) for k in (1, 2, 3, 4))])
-        d2, d1 = ngram_lm._discounts(tally(pairs.values())), ngram_lm._discounts(tally(cc.values()))
-        held = sum(d1[min(x, 3)] for x in cc.values()) / sum(cc.values())
-        low = lambda w: (cc[w] - d1[min(cc[w], 3)]) / sum(cc.values()) + held / (v + 1)
-        assert abs(sum(map(low, cc)) + held / (v + 1) - 1) < 1e-9
-
-        def prob(u, w):
-            if not total[u]:
-                return low(w)
-            k = pairs[u, w]
-            return (k - d2[min(k, 3)] + sum(a * b for a, b in zip(follow[u], d2[1:], strict=True)) * low(w)) / total[u]
-
-        for r in ngram_lm.score(docs, model).collect():
-            t = tokens[r["doc_id"]]
-            assert (r["n_tokens"], r["n_known"], r["train_tokens"]) == (len(t), sum(w in c for w in t), n)
-            assert math.isclose(r["base_score"], sum(math.log10((c[w] + 0.5) / (n + 0.5 * (v + 1))) for w in t), rel_tol=1e-9)
-            assert math.isclose(r["score"], sum(math.log10(prob(u, w)) for u, w in zip(["<s>", *t[:-1]], t, strict=True)), rel_tol=1e-9)
-    empty = ngram_lm.score(docs, ngram_lm.train(docs.limit(0))).collect()
+    model = ngram_lm.train(docs.filter("doc_id <> 1"), order=order, bucket_bytes=buckets)
+    train = [t for k, t in enumerate(tokens) if k != 1]
+    c = Counter(w for t in train for w in t)
+    n, v = sum(c.values()), len(c)
+    padded = lambda t: ["<s>"] * (order - 1) + t
+    counts = {order: Counter(tuple(padded(t)[i : i + order]) for t in train for i in range(len(t)))}
+    for k in range(order - 1, 0, -1):  # a shorter n-gram counts the words that it follows
+        counts[k] = Counter(g[1:] for g in counts[k + 1])
+    d = {k: ngram_lm._discounts(np.array([sum(x == i for x in g.values()) for i in (1, 2, 3, 4)])) for k, g in counts.items()}
+
+    def prob(gram):
+        k = len(gram)
+        if not k:
+            return 1 / (v + 1)
+        after = [x for g, x in counts[k].items() if g[:-1] == gram[:-1]]
+        if not after:
+            return prob(gram[1:])
+        return (counts[k][gram] - d[k][min(counts[k][gram], 3)] + sum(d[k][min(x, 3)] for x in after) * prob(gram[1:])) / sum(after)
+
+    for context in {g[:-1] for g in counts[order]}:
+        assert abs(sum(prob((*context, w)) for w in [*c, "unknown"]) - 1) < 1e-9
+    for r in ngram_lm.score(docs, model).collect():
+        t = tokens[r["doc_id"]]
+        assert (r["n_tokens"], r["n_known"], r["train_tokens"]) == (len(t), sum(w in c for w in t), n)
+        assert math.isclose(r["base_score"], sum(math.log10((c[w] + 0.5) / (n + 0.5 * (v + 1))) for w in t), rel_tol=1e-9)
+        assert math.isclose(r["score"], sum(math.log10(prob(tuple(padded(t)[i : i + order]))) for i in range(len(t))), rel_tol=1e-9)
+    empty = ngram_lm.score(docs, ngram_lm.train(docs.limit(0), order=order)).collect()
     assert all(r["n_known"] == 0 and math.isfinite(r["score"]) for r in empty)
     assert ngram_lm.score(docs.limit(0), model).count() == 0
 

@@ -55,6 +55,11 @@ def test_top_k_of_few_or_large(spark):
     rows = exact_topk.integers(table)
     whole = [(0, [1024 * 10**6, 1024]), (1, [-1024 * 10**6, 2560]), (2, [1024 * 10**6, 1536 * 10**6])]
     assert sorted(map(tuple, exact_topk.top_k(rows, rows.filter("vec_id = 0")).collect())) == sorted(_brute(whole, 10))
+    # Large vectors are scored as whole numbers; what no long can hold has no row. Lengths that differ never meet.
+    table = spark.createDataFrame([(0, [1.0, 0.0]), (1, [3e6, 0.0]), (2, [2.0, 1e300]), (3, [-1e18, 7.5]), (100, [2.0**60, 0.0]), (200, []), (4, []), (5, [1.0])], "vec_id long, embedding array<double>")
+    rows = exact_topk.integers(table)
+    got = sorted(map(tuple, exact_topk.top_k(rows, rows.filter("vec_id % 100 = 0")).collect()))
+    assert got == [(0, 1, 1, 1024 * 1024 * 3 * 10**6), (0, 2, 2, 2 * 1024**2), (200, 1, 4, 0)]
     assert exact_topk.top_k(rows.limit(0), rows.limit(0)).count() == 0
 
 
@@ -62,9 +67,13 @@ def test_ball_tree_prunes():
     rng = np.random.default_rng(3)
     rows = np.concatenate([rng.normal(c, 1, (500, 8)) for c in (0, 200, -200)]).round()
     tree = exact_topk.BallTree(np.arange(len(rows)), rows)
-    best, scored = tree.search(rows[600], 600, [], 5, -np.inf)
+    best, _, scored = tree.search(rows[600:601], np.array([600]), 5, np.array([-np.inf]))
     scores = rows @ rows[600]
-    assert sorted(s for s, _ in best) == sorted(np.delete(scores, 600))[-5:] and scored < len(rows) / 2
+    assert sorted(best[0].tolist()) == sorted(np.delete(scores, 600))[-5:] and scored < len(rows) / 2
+    asked = rng.normal(0, 300, (40, 8)).round()
+    best, ids, _ = tree.search(asked, np.full(40, -1), 5, np.full(40, -np.inf))
+    for q, s, i in zip(asked, best, ids, strict=True):
+        assert list(zip(s.tolist(), i.tolist(), strict=True)) == sorted(((int(x), k) for k, x in enumerate(rows @ q)), key=lambda x: (-x[0], x[1]))[:5]
 
 
 def test_components(spark):
@@ -78,8 +87,9 @@ def test_components(spark):
         for a, b in links:
             root[a] = root[b] = min(root[a], root[b])
     frame = spark.createDataFrame(links + [(None, 3)], "a long, b long")
-    got = {r["node"]: r["root"] for r in components(frame).collect()}
-    assert got == {k: v for k, v in root.items() if k != v}
+    for per_task in (7, 1000):
+        got = {r["node"]: r["root"] for r in components(frame, per_task).collect()}
+        assert got == {k: v for k, v in root.items() if k != v}
     assert components(frame.limit(0)).count() == 0
 
 
