@@ -86,20 +86,43 @@ def _sound(kind: str, x: Column) -> Column:
     return F.lit(True)
 
 
+def _scan(values: Column, join: Callable[[Column, Column], Column]) -> Column:
+    """The running totals of an array under `join`, by doubling: as many passes as the size has bits."""
+
+    def step(state: Column, _: Column) -> Column:
+        one = F.transform(state["a"], lambda x, i: F.when(i >= state["d"], join(x, F.get(state["a"], i - state["d"]))).otherwise(x))
+        return F.struct(one.alias("a"), (state["d"] * 2).alias("d"))
+
+    passes = F.sequence(F.lit(1), F.length(F.bin(F.greatest(F.size(values), F.lit(2)).cast("long") - 1)))
+    return F.aggregate(passes, F.struct(values.cast("array<int>").alias("a"), F.lit(1).alias("d")), step, lambda s: s["a"])
+
+
 def _placed(matches: Column, pieces: Column) -> Column:
     """(start, end, match, before, after) of each match, in code points, from the pieces between them."""
-    parts = F.arrays_zip(matches.alias("m"), F.slice(pieces, F.lit(1), F.size(matches)).alias("p"), F.slice(pieces, F.lit(2), F.size(matches)).alias("q"))
-    kind = "array<struct<start:int,end:int,match:string,before:string,after:string>>"
+    empty = F.array().cast("array<struct<start:int,end:int,match:string,before:string,after:string>>")
+    lengths = F.zip_with(matches, F.slice(pieces, F.lit(1), F.size(matches)), lambda m, p: F.length(m) + F.length(p))
+    parts = F.arrays_zip(
+        matches.alias("m"), F.slice(pieces, F.lit(1), F.size(matches)).alias("p"), F.slice(pieces, F.lit(2), F.size(matches)).alias("q"), _scan(lengths, lambda x, y: x + y).alias("end")
+    )
+
+    def one(x: Column) -> Column:
+        return F.struct((x["end"] - F.length(x["m"])).alias("start"), x["end"].alias("end"), x["m"].alias("match"), F.right(x["p"], F.lit(BEFORE)).alias("before"), F.left(x["q"], F.lit(1)).alias("after"))
+
+    return F.when(F.size(matches) > 0, F.transform(parts, one)).otherwise(empty)
+
 
-    def step(state: Column, part: Column) -> Column:
-        start = state["at"] + F.length(part["p"])
-        end = start + F.length(part["m"])
-        one = F.struct(start.alias("start"), end.alias("end"), part["m"].alias("match"), F.right(part["p"], F.lit(BEFORE)).alias("before"), F.left(part["q"], F.lit(1)).alias("after"))
-        return F.struct(end.alias("at"), F.array_append(state["out"], one).alias("out"))
+def _crosses(base: str, x: Column) -> Column:
+    """Whether x overlaps a span of `base`, an array of spans in order that don't overlap: the last that begins before x ends tells."""
 
-    empty = F.array().cast(kind)
-    walked = F.aggregate(parts, F.struct(F.lit(0).alias("at"), empty.alias("out")), step, lambda s: s["out"])
-    return F.when(F.size(matches) > 0, walked).otherwise(empty)
+    def step(s: Column, _: Column) -> Column:
+        mid = F.floor((s["low"] + s["high"]) / 2).cast("int")
+        right = F.get(F.col(base), mid)["start"] < x["end"]
+        more = s["low"] < s["high"]
+        return F.struct(F.when(more & right, mid + 1).otherwise(s["low"]).alias("low"), F.when(more & ~right, mid).otherwise(s["high"]).alias("high"))
+
+    whole = F.struct(F.lit(0).alias("low"), F.size(base).alias("high"))
+    before = F.aggregate(F.sequence(F.lit(1), F.length(F.bin(F.size(base).cast("long")))), whole, step, lambda s: s["low"])
+    return (F.size(base) > 0) & F.coalesce(F.get(F.col(base), before - 1)["end"] > x["start"], F.lit(False))
 
 
 def _vote(yes: Column, no: Column | None = None) -> Column:
@@ -110,7 +133,7 @@ def _vote(yes: Column, no: Column | None = None) -> Column:
 def _votes(kind: str, x: Column) -> Column:
     """The votes of the labelers on a candidate."""
     match, digits = x["match"], _digits(x["match"])
-    strict = match.rlike(rf"^(?:{BASE[kind]})$") & _sound(kind, match)
+    strict = match.rlike(rf"^(?:{BASE[kind]})$")  # the form alone: its soundness is the next labeler's business
     if kind == "email":
         tail = F.regexp_extract(match, r"(?<![\p{L}\p{N}-])([\p{L}\p{N}-]++)$", 1)
         check = _vote(tail.rlike(r"^\p{L}{2,24}$"), ~tail.rlike(r"^\p{L}{2,24}$"))
@@ -208,9 +231,12 @@ def spans(docs: DataFrame, weights: Weights | None = None, accept: float = ACCEP
         return F.struct(x["start"].alias("start"), F.lit(KINDS.index(k)).alias("kind_no"), x["end"].alias("end"), F.lit(k).alias("kind"))
 
     def accepted(k: str, x: Column) -> Column:
-        return (_probability(x["votes"], *weights[k]) >= accept) & ~F.exists("base", lambda b: (b["start"] < x["end"]) & (x["start"] < b["end"]))
+        held = _crosses(f"_b_{k}", x)  # most often its own kind
+        for j in KINDS:
+            held = held if j == k else held | _crosses(f"_b_{j}", x)
+        return (_probability(x["votes"], *weights[k]) >= accept) & ~held
 
-    out = _scanned(docs).withColumn("base", F.array_sort(F.concat(*(F.transform(f"_b_{k}", _for(k, of)) for k in KINDS))))
+    out = _scanned(docs).withColumn("base", F.sort_array(F.concat(*(F.transform(f"_b_{k}", _for(k, of)) for k in KINDS))))
     added = [
         F.transform(
             F.filter(f"_c_{k}", _for(k, accepted)),
@@ -219,7 +245,7 @@ def spans(docs: DataFrame, weights: Weights | None = None, accept: float = ACCEP
         for k in KINDS
         if k in weights
     ]
-    out = out.withColumn("spans", F.array_sort(F.concat("base", *added)))
+    out = out.withColumn("spans", F.sort_array(F.concat("base", *added)))
     return out.select(*docs.columns, "base", "spans")
 
 
@@ -233,15 +259,27 @@ def digest(found: DataFrame) -> DataFrame:
     return found.select("doc_id", *counts, F.sha2(_listed("base"), 256).alias("base_sha256"), _listed("spans").alias("spans"))
 
 
+#: Code points of the pieces that a text is cut to, so that a span is found without counting from the text's begin.
+PIECE = 1024
+
+
 def mask(found: DataFrame) -> DataFrame:
-    """found with each run of overlapping spans in the text replaced by its first kind in brackets."""
+    """found with each run of overlapping spans in the text replaced by its first kind in brackets.
+
+    A null text stays null; a text without spans stays as it is.
+    """
+    pieces = F.regexp_extract_all(F.col("text"), F.lit(rf"(?s).{{1,{PIECE}}}"), F.lit(0))
+    reach = _scan(F.transform("spans", lambda x: x["end"]), lambda x, y: F.greatest(x, y))
+    out = found.withColumns({"_pieces": F.when(F.size("spans") > 0, pieces), "_reach": F.when(F.size("spans") > 0, reach)})
+
+    def between(a: Column, b: Column) -> Column:
+        first = F.floor(a / PIECE).cast("int")
+        held = F.array_join(F.slice("_pieces", first + 1, F.floor((b - 1) / PIECE).cast("int") - first + 1), "")
+        return F.when(b > a, F.substr(held, a % PIECE + 1, b - a)).otherwise("")
 
-    def step(state: Column, x: Column) -> Column:
-        fresh = x["start"] >= state["at"]
-        gap = F.substr(F.col("text"), state["at"] + 1, F.greatest(x["start"] - state["at"], F.lit(0)))
-        out = F.when(fresh, F.concat(state["out"], gap, F.lit("["), F.upper(x["kind"]), F.lit("]"))).otherwise(state["out"])
-        return F.struct(F.greatest(state["at"], x["end"]).alias("at"), out.alias("out"))
+    def cut(x: Column, i: Column) -> Column:
+        before = F.when(i > 0, F.get(F.col("_reach"), i - 1)).otherwise(0)
+        return F.when(x["start"] >= before, F.concat(between(before, x["start"]), F.lit("["), F.upper(x["kind"]), F.lit("]"))).otherwise("")
 
-    start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
-    masked = F.aggregate("spans", start, step, lambda s: F.concat(s["out"], F.substr(F.col("text"), s["at"] + 1, F.length("text"))))
-    return found.withColumn("text", F.when(F.size("spans") > 0, masked).otherwise(F.col("text")))
+    masked = F.concat(F.array_join(F.transform("spans", cut), ""), between(F.element_at("_reach", -1), F.length("text")))
+    return out.withColumn("text", F.when(F.size("spans") > 0, masked).otherwise(F.col("text"))).drop("_pieces", "_reach")
