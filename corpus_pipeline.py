@@ -16,7 +16,9 @@ LEAST_SCORE = 0.15
 def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without a letter, or far from every language's profile, go; profiles come from all labelled documents.
 
-    Where no document has a language nothing can be judged but letters, and only that is.
+    Where no document has a language nothing can be judged but letters, and only that is. A null or empty text has no
+    letter and goes; null ids, sources and languages stay as they are, and each repeated row is judged for itself. An empty
+    table gives an empty one, and columns beside those of documents are dropped, as in all stages.
     """
     docs = docs.select(*DOCUMENT_COLUMNS)
     ship(spark)
@@ -28,20 +30,31 @@ def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near-duplicates stays: shingles of five words, similarity of 0.8 or more."""
+    """One document of each group of near-duplicates stays: shingles of five words, similarity of 0.8 or more.
+
+    Of a group the row of the smallest id stays, one with an id before one without. Null and empty texts are in no group and
+    stay, repeated or not; of other repeated rows one stays.
+    """
     ship(spark)
     return near_dedup.keep_one(docs.select(*DOCUMENT_COLUMNS)).select(*DOCUMENT_COLUMNS)
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents of which at least a twentieth of the words lies in benchmark windows go."""
+    """Documents of which at least a twentieth of the words lies in benchmark windows go.
+
+    Null and empty texts have no words and stay; each repeated row is judged for itself. Without items, or with null ones only,
+    all documents stay.
+    """
     ship(spark)
     found = decontaminate.contamination(docs.select(*DOCUMENT_COLUMNS), table(spark, sf_dir, "benchmark"))
     return found.filter(~decontaminate.contaminated()).select(*DOCUMENT_COLUMNS)
 
 
 def pii_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Spans of personal data are masked by their kind, and n_chars follows; all documents stay."""
+    """Spans of personal data are masked by their kind, and n_chars follows; all documents stay.
+
+    A null text stays null, and where nothing is masked n_chars stays too, null or not. Repeated rows are masked alike.
+    """
     masked = pii.mask(pii.spans(docs.select(*DOCUMENT_COLUMNS)))
     return masked.withColumn("n_chars", F.when(F.size("spans") > 0, F.length("text").cast("long")).otherwise(F.col("n_chars"))).select(*DOCUMENT_COLUMNS)
 
