@@ -165,11 +165,16 @@ def _place(row: str):
     return F.pmod(F.col(row), F.lit(FILTER))
 
 
+def _bits(rows: DataFrame) -> DataFrame:
+    """A filter of fixed size over names of rows (row): (part, bits), 512 rows of 4096 bytes at most."""
+    places = rows.select(_place("row").alias("place")).groupBy(F.shiftright("place", 15).alias("part"))
+    return places.agg(F.bitmap_construct_agg(F.pmod("place", F.lit(32768))).alias("bits"))
+
+
 def _marks(rows: DataFrame) -> np.ndarray:
-    """A filter of fixed size over names of rows (row), as bits by place."""
+    """The same in one array."""
     bits = np.zeros(FILTER // 8, np.uint8)
-    parts = rows.select(_place("row").alias("place")).groupBy(F.shiftright("place", 15).alias("part"))
-    for r in parts.agg(F.bitmap_construct_agg(F.pmod("place", F.lit(32768))).alias("bits")).toLocalIterator():
+    for r in _bits(rows).toLocalIterator():
         bits[r["part"] * 4096 : (r["part"] + 1) * 4096] = np.frombuffer(r["bits"], np.uint8)
     return bits
 
@@ -344,25 +349,20 @@ def keep_one(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> Dat
 
     The row of the smallest id stays, a row with an id before one without; of several texts of that id one, and of equal
     rows one. Rows without shingles all stay. Ids may repeat: rows are judged by id and text. Most rows are neither
-    dropped nor repeated: a filter of fixed size over the names of those that are lets the rest pass without a shuffle
-    of their texts. Columns pass through.
+    dropped nor repeated: a filter of fixed size (2 MB) over the names of those that are lets the rest pass without a
+    shuffle of their texts. Columns pass through.
     """
     judged = durable(_judged(docs, width, percent).filter("root IS NOT NULL").select("doc_id", "row", "root"))
     first = judged.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row"))["row"].alias("stays"))
     named = judged.join(first, "root").select("row", (F.col("row") == F.col("stays")).alias("_kept"))
     special = durable(named.groupBy("row").agg(F.count(F.lit(1)).alias("_n"), F.bool_or("_kept").alias("_kept")).filter("_n > 1 OR NOT _kept"))
     release(judged)
-    sent = docs.sparkSession.sparkContext.broadcast(_marks(special))
-    own = docs.withColumn("_row", _row())
-
-    def choose(hit: bool):
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
-                yield batch.filter(pa.array(_passing(sent.value, batch.column("_row").to_numpy().view(np.uint64) % np.uint64(FILTER)) == hit))
-
-        return own.mapInArrow(run, own.schema)
-
-    met = choose(True).join(special.withColumnRenamed("row", "_name"), F.col("_row") == F.col("_name"), "left")
+    own = docs.withColumn("_row", _row()).withColumn("_place", _place("_row"))
+    bits = F.broadcast(durable(_bits(special)))
+    byte = F.conv(F.hex(F.substring("bits", F.shiftright(F.pmod("_place", F.lit(32768)), 3).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
+    bit = F.pmod(F.floor(byte / F.pow(F.lit(2), F.pmod("_place", F.lit(8)))), F.lit(2)) == 1
+    marked = own.join(bits, F.shiftright("_place", 15) == F.col("part"), "left").withColumn("_hit", F.coalesce(bit, F.lit(False))).select(*docs.columns, "_row", "_hit")
+    met = marked.filter("_hit").join(special.withColumnRenamed("row", "_name"), F.col("_row") == F.col("_name"), "left")
     often = met.filter("_kept").dropDuplicates(["_row"])
-    parts = choose(False), met.filter("_name IS NULL"), often
+    parts = marked.filter("NOT _hit"), met.filter("_name IS NULL"), often
     return parts[0].select(*docs.columns).unionByName(parts[1].select(*docs.columns)).unionByName(parts[2].select(*docs.columns))
