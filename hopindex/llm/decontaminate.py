@@ -15,12 +15,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from hopindex.llm.common import runs
 from hopindex.llm.fm_index import FMIndex
 
 WINDOW = 13
 SHARD_WORDS = 1_000_000
-#: Text of benchmark items that one pass may broadcast; more items are searched in further passes.
-BLOCK_BYTES = 16_000_000
+#: Text of benchmark items that one pass may broadcast (some 60 bytes of arrays a word); more items are searched in further passes.
+BLOCK_BYTES = 4_000_000
 _CLOSE = b"\x01"
 _FOLD = bytes(c + 32 if 65 <= c <= 90 else c if c >= 128 or 48 <= c <= 57 or 97 <= c <= 122 else 32 for c in range(256))
 
@@ -37,21 +38,33 @@ def words_of(text: bytes | None) -> list[bytes]:
 
 
 class Phrases:
-    """The windows of a block of items, in the numbers of the block's own vocabulary (from 2; 1 is any other word)."""
+    """The distinct windows of a block of items, in the numbers of the block's own vocabulary (from 2; 1 is any other word),
+    as arrays: `rows` padded with 0, `lengths`, and of window k the ids `owner[start[k] : start[k + 1]]`, sorted."""
 
     def __init__(self, items: list[tuple[int, str]], window: int):
         self.vocabulary: dict[bytes, int] = {_CLOSE: 0}
-        owners: dict[tuple[int, ...], set[int]] = {}
+        rows, sizes, ids = [np.zeros((0, window), np.int32)], [np.zeros(0, np.int32)], [np.zeros(0, np.int64)]
         for item, text in items:
-            numbers = [self.vocabulary.setdefault(w, len(self.vocabulary) + 1) for w in words_of(text.encode())]
-            for k in range(max(1, len(numbers) - window + 1) if numbers else 0):
-                owners.setdefault(tuple(numbers[k : k + window]), set()).add(item)
+            numbers = np.array([self.vocabulary.setdefault(w, len(self.vocabulary) + 1) for w in words_of(text.encode())], np.int32)
+            if not len(numbers):
+                continue
+            if len(numbers) >= window:
+                rows.append(np.lib.stride_tricks.sliding_window_view(numbers, window))
+            else:
+                rows.append(np.pad(numbers, (0, window - len(numbers)))[None, :])
+            sizes.append(np.full(len(rows[-1]), min(len(numbers), window), np.int32))
+            ids.append(np.full(len(rows[-1]), item, np.int64))
         self.alphabet = len(self.vocabulary) + 1
-        self.lengths = np.array([len(p) for p in owners], np.int64)
-        self.rows = np.zeros((len(owners), window), np.int64)
-        for k, p in enumerate(owners):
-            self.rows[k, : len(p)] = p
-        self.owners = [sorted(x) for x in owners.values()]
+        every = np.ascontiguousarray(np.concatenate(rows))
+        # Padded with 0, which no word has, windows of different lengths differ.
+        _, first, which = np.unique(every.view(np.dtype((np.void, every.itemsize * window))).ravel(), return_index=True, return_inverse=True)
+        self.rows, self.lengths = every[first], np.concatenate(sizes)[first].astype(np.int64)
+        owner = np.concatenate(ids)
+        order = np.lexsort((owner, which))
+        which, owner = which[order], owner[order]
+        new = np.r_[True, (which[1:] != which[:-1]) | (owner[1:] != owner[:-1])][: len(which)]
+        self.owner = owner[new]
+        self.start = np.searchsorted(which[new], np.arange(len(first) + 1))
 
 
 def search(texts: list[bytes | None], phrases: Phrases) -> tuple[np.ndarray, list[list[tuple[int, int]]], list[list[int]]]:
@@ -76,11 +89,14 @@ def search(texts: list[bytes | None], phrases: Phrases) -> tuple[np.ndarray, lis
         for d, a, b in zip(doc.tolist(), (first - starts[doc]).tolist(), (after - starts[doc]).tolist(), strict=True):
             spans[d].append((a, b))
         pair = np.unique(np.searchsorted(ends, place) * len(phrases.rows) + which)
-        found: dict[int, set[int]] = {}
-        for d, p in zip((pair // len(phrases.rows)).tolist(), (pair % len(phrases.rows)).tolist(), strict=True):
-            found.setdefault(d, set()).update(phrases.owners[p])
-        for d, x in found.items():
-            items[d] = sorted(x)
+        doc, phrase = pair // len(phrases.rows), pair % len(phrases.rows)
+        n = phrases.start[phrase + 1] - phrases.start[phrase]
+        doc, item = np.repeat(doc, n), phrases.owner[np.repeat(phrases.start[phrase], n) + runs(n)]
+        by = np.lexsort((item, doc))
+        doc, item = doc[by], item[by]
+        new = np.r_[True, (doc[1:] != doc[:-1]) | (item[1:] != item[:-1])][: len(doc)]
+        for d, i in zip(doc[new].tolist(), item[new].tolist(), strict=True):
+            items[d].append(i)
     return ends - starts, spans, items
 
 

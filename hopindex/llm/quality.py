@@ -187,10 +187,11 @@ def fit_network(x: np.ndarray, y: np.ndarray, seed: int = 3) -> Network:
 def fit(docs: DataFrame, labels: DataFrame, vectors: np.ndarray, label: str = "quality", sample: int = SAMPLE) -> Network:
     """The network for docs (doc_id, text) with labels (doc_id, 0 or 1).
 
-    A table of labels is joined, and at most `sample` labelled rows, those of the smallest hashes of
-    id and text, are used; null labels aren't. Without labels, or with one kind, every probability is a half.
+    At most `sample` labelled ids, those of the smallest hashes, are used, each with one of its rows (the one of the
+    smallest hash of the text), so repeated ids bring no more rows; null labels aren't. Without labels, or with one kind,
+    every probability is a half.
     """
-    known = labels.select(F.col("doc_id"), F.col(label).cast("int").alias("y")).filter("y IN (0, 1)").groupBy("doc_id").agg(F.max("y").alias("y"))
+    known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label).cast("int").alias("y")).filter("y IN (0, 1)").groupBy("doc_id").agg(F.max("y").alias("y"))
     ids = known.orderBy(F.xxhash64("doc_id")).limit(sample)
     sent = docs.sparkSession.sparkContext.broadcast(with_squares(vectors))
 
@@ -200,9 +201,11 @@ def fit(docs: DataFrame, labels: DataFrame, vectors: np.ndarray, label: str = "q
             for at, texts in _portions(batch):
                 x = pooled(texts, sent.value, words)
                 lists = pa.FixedSizeListArray.from_arrays(pa.array(x.ravel()), x.shape[1]).cast(pa.list_(pa.float32()))
-                yield pa.RecordBatch.from_arrays([batch.column("y").slice(at, len(texts)), lists], ["y", "x"])
+                yield pa.RecordBatch.from_arrays([*(batch.column(c).slice(at, len(texts)) for c in ("doc_id", "h", "y")), lists], ["doc_id", "h", "y", "x"])
 
-    rows = docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").select("y", "text").mapInArrow(pool, "y int, x array<float>").collect()
+    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(ids), "doc_id").select("doc_id", F.xxhash64("text").alias("h"), "y", "text")
+    pooled_rows = own.mapInArrow(pool, "doc_id long, h long, y int, x array<float>")
+    rows = pooled_rows.groupBy("doc_id").agg(F.min_by(F.struct("y", "x"), "h").alias("r")).select("r.*").collect()
     x, y = np.array([r["x"] for r in rows], np.float64), np.array([r["y"] for r in rows], np.float64)
     if len(y) < 2 or len(set(y.tolist())) < 2:
         width = 2 * WIDTH + 4

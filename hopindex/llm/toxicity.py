@@ -28,11 +28,6 @@ FOLDS, STEPS, PENALTY = 5, 200, 1e-4
 #: Labelled rows, by the hash of their id, that the chain is fitted on at most.
 SAMPLE = 8_000
 CUT = 0.5
-# English words that only toxic documents have, to look results up by. The model isn't told them.
-TERMS = {
-    "insult": ("idiot", "moron", "stupid", "loser", "clown"),
-    "contempt": ("trash", "scum", "worthless", "pathetic", "disgusting"),
-}
 #: Toxic by a whole word, by a stem, and at all. The labels say the last; the first two are derived from them.
 CHAIN = ("word", "stem", "toxic")
 _FOLD = bytes(c + 32 if 65 <= c <= 90 else c if c >= 128 or 48 <= c <= 57 or 97 <= c <= 122 else 32 for c in range(256))
@@ -189,9 +184,9 @@ def fit_chain(rows: list[np.ndarray], labels: dict[str, np.ndarray], names: tupl
 
 
 def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", sample: int = SAMPLE) -> Chain:
-    """The chain for docs (doc_id, text, and lang if there is one) with labels (doc_id, 0 or 1): at most `sample` labelled rows, those of
-    the smallest hashes of the id. Rows of a null label aren't used; without labels everything is clean."""
-    known = labels.select("doc_id", F.col(label).cast("int").alias("y")).filter("y IN (0, 1)").groupBy("doc_id").agg(F.max("y").alias("y"))
+    """The chain for docs (doc_id, text, and lang if there is one) with labels (doc_id, 0 or 1): at most `sample` labelled ids, those of
+    the smallest hashes, each with one of its rows (the one of the smallest hash of the text). Rows of a null label aren't used; without labels everything is clean."""
+    known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label).cast("int").alias("y")).filter("y IN (0, 1)").groupBy("doc_id").agg(F.max("y").alias("y"))
     ids = known.orderBy(F.xxhash64("doc_id")).limit(sample)
 
     def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -199,10 +194,12 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", sample: int =
         for batch in batches:
             for at, texts in _portions(batch):
                 blobs = [_words(t, words).tobytes() for t in texts]
-                yield pa.RecordBatch.from_arrays([*(batch.column(c).slice(at, len(texts)) for c in ("doc_id", "y", "lang")), pa.array(blobs, pa.binary())], ["doc_id", "y", "lang", "slots"])
+                yield pa.RecordBatch.from_arrays([*(batch.column(c).slice(at, len(texts)) for c in ("doc_id", "h", "y", "lang")), pa.array(blobs, pa.binary())], ["doc_id", "h", "y", "lang", "slots"])
 
     lang = (F.col("lang").cast("string") if "lang" in docs.columns else F.lit(None).cast("string")).alias("lang")
-    found = docs.select(F.col("doc_id").cast("long"), lang, "text").join(F.broadcast(ids), "doc_id").mapInArrow(gather, "doc_id long, y int, lang string, slots binary").collect()
+    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), lang, "text").join(F.broadcast(ids), "doc_id").withColumn("h", F.xxhash64("text"))
+    rows = own.mapInArrow(gather, "doc_id long, h long, y int, lang string, slots binary")
+    found = rows.groupBy("doc_id").agg(F.min_by(F.struct("y", "lang", "slots"), "h").alias("r")).select("doc_id", "r.*").collect()
     found.sort(key=lambda r: (xxhash.xxh64_intdigest(str(r["doc_id"]).encode()), bytes(r["slots"])))
     if not found:
         return Chain(CHAIN)

@@ -364,7 +364,7 @@ def test_toxicity_on_held_out_rows(spark):
     docs, labels = _held_out(spark)
     chain = toxicity.fit(docs.filter("doc_id % 3 <> 1"), labels)
     got = toxicity.predict(docs.filter("doc_id % 3 = 1"), chain).join(labels.withColumnRenamed("toxic", "label"), "doc_id").collect()
-    terms = {w for own in toxicity.TERMS.values() for w in own}
+    terms = {"idiot", "moron", "stupid", "loser", "clown", "trash", "scum", "worthless", "pathetic", "disgusting"}
     marked = [r for r in got if terms & set(_words(r["text"]))]
     assert len(marked) > 5 and sum(r["toxic"] for r in marked) >= 0.9 * len(marked)
     assert sum(r["toxic"] for r in got if r["label"] == 0) <= 0.02 * len(got)
@@ -392,6 +392,23 @@ def test_toxicity_recall_of_each_language(spark):
         assert r["share"] >= 0.8 if r["label"] == 1 else r["share"] <= 0.01, r
 
 
+def test_repeated_ids_bring_one_row_each(spark):
+    texts = ["calm words stand here"] * 30 + ["zwork foul zwork line"] * 30
+    docs = docs_of(spark, texts)
+    many = docs.unionByName(docs).unionByName(docs.withColumn("text", F.concat("text", F.lit(" more"))))
+    labels = spark.createDataFrame([(i, int(i >= 30), int(i >= 30)) for i in range(60)], "doc_id long, toxic int, quality int")
+    seen = []
+    fit_chain, fit_network = toxicity.fit_chain, quality.fit_network
+    try:
+        toxicity.fit_chain = lambda rows, *a, **k: seen.append(len(rows)) or fit_chain(rows, *a, **k)
+        quality.fit_network = lambda x, y, *a: seen.append(len(y)) or fit_network(x, y, *a)
+        toxicity.fit(many, labels)
+        quality.fit(many, labels, quality.word_vectors(many))
+    finally:
+        toxicity.fit_chain, quality.fit_network = fit_chain, fit_network
+    assert seen == [60, 60]
+
+
 def test_chain_uses_earlier_probabilities():
     rng = np.random.default_rng(1)
     rows = [np.unique(rng.integers(0, 50, 8)).astype(np.int32) for _ in range(600)]
