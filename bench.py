@@ -9,7 +9,7 @@ import time
 from pyspark.sql import functions as F
 
 from hopindex.operators import baselines, index, labels
-from hopindex.plans.inputs import loaded
+from hopindex.plans.inputs import loaded, sampled_pairs
 from hopindex.session import durable, local_session, ship
 
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
@@ -39,11 +39,10 @@ def main() -> None:
         if name == "links":
             packed = timed("pack_links", lambda b=batched: durable(index.pack(b)))
             held = index.to_local(packed)
-            ids = sorted(held)
-            asked = [(s, t) for s in ids[:: max(1, len(ids) // 300)] for t in ids[:: max(1, len(ids) // 300)]]
-            pairs = durable(spark.createDataFrame([(k, s, t) for k, (s, t) in enumerate(asked)], "qid long, s long, t long"))
+            pairs = durable(sampled_pairs(g))
+            asked = [(r["s"], r["t"]) for r in pairs.collect()]
             timed("query_links", lambda: index.query(packed, pairs).agg(F.count("reachable")).first())
-            timed("online_bfs_links", lambda g=g: baselines.online_bfs(g, pairs.filter("qid % 97 = 0")).agg(F.count("reachable")).first())
+            timed("online_bfs_links", lambda g=g: baselines.online_bfs(g, pairs).agg(F.count("reachable")).first())
             began = time.perf_counter()
             for s, t in asked:
                 index.local_query(held, s, t)

@@ -14,13 +14,14 @@ from hopindex.operators.batches import sequence
 
 
 def register(spark: SparkSession) -> None:
-    """reaches(l_out, l_in) and via(l_out, l_in) as SQL functions that the optimizer inlines; merged_overlap, label_union
-    and batch_ranges(n, b, k) as Python ones."""
+    """reaches(l_out, l_in) and via(l_out, l_in) as SQL functions that the optimizer inlines; merged_overlap, label_union,
+    batch_ranges(n, b, k) and neighbours(id, ids) as Python ones."""
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION reaches(l_out ARRAY<BIGINT>, l_in ARRAY<BIGINT>) RETURNS BOOLEAN RETURN coalesce(arrays_overlap(l_out, l_in), false)")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION via(l_out ARRAY<BIGINT>, l_in ARRAY<BIGINT>) RETURNS BIGINT RETURN array_min(array_intersect(l_out, l_in))")
     spark.udf.register("merged_overlap", merged_overlap())
     spark.udf.register("label_union", label_union())
     spark.udtf.register("batch_ranges", batch_ranges())
+    spark.udtf.register("neighbours", neighbours())
 
 
 def _meet(a, b) -> bool:
@@ -62,6 +63,17 @@ def batch_ranges():
     return F.udtf(BatchRanges, returnType="batch_no bigint, low bigint, high bigint")
 
 
+def neighbours():
+    class Neighbours:
+        """(id, neighbor) of a vertex and the array of its neighbours; none for a null array."""
+
+        def eval(self, id: int, ids: list[int]) -> Iterator[tuple[int, int]]:
+            for x in ids or ():
+                yield id, x
+
+    return F.udtf(Neighbours, returnType="id bigint, neighbor bigint")
+
+
 class SkewedEdges(DataSource):
     """spark.read.format("skewed_edges").option("scale", 10).option("degree", 8): a generated graph, part by part."""
 

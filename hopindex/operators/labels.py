@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from hopindex.operators import batches, kernels, order, search
 from hopindex.operators.graphs import DirectedGraph
-from hopindex.session import RunOptions, durable, ship
+from hopindex.session import RunOptions, counted, durable, release, ship
 
 ENTRIES = "dir string, owner long, hub long"
 #: Arcs that a construction of one task may hold.
@@ -32,32 +32,40 @@ class LabelResult:
         return named.select("dir", F.col("_o").alias("owner"), F.col("_h").alias("hub"))
 
 
-def _prepared(g: DirectedGraph, ranks: DataFrame | None, opts: RunOptions = RunOptions()) -> tuple[DataFrame, DataFrame, int | None]:
-    """Ranks, arcs in ranks, and the number of vertices if the arcs are few (search.gathered)."""
+def _prepared(g: DirectedGraph, ranks: DataFrame | None, opts: RunOptions = RunOptions()) -> tuple[DataFrame, DataFrame]:
+    """Ranks, and arcs in ranks."""
     ranks = order.degree_product(g) if ranks is None else durable(ranks)
-    return ranks, *search.gathered(order.relabel(g, ranks), ranks, opts)
+    return ranks, search.gathered(order.relabel(g, ranks), opts)
 
 
 def _entries(visits: DataFrame) -> DataFrame:
     return visits.select("dir", F.col("v").alias("owner"), F.col("source").alias("hub"))
 
 
-def _messages(low: DataFrame, arcs: DataFrame) -> int:
+def _fans(arcs: DataFrame) -> DataFrame:
+    return durable(arcs.groupBy("dir", F.col("u").alias("v")).count())
+
+
+def _messages(low: DataFrame, fans: DataFrame) -> int:
     """Neighbours that the visits look at."""
-    fan = arcs.groupBy("dir", F.col("u").alias("v")).count()
-    return int(low.groupBy("dir", "v").agg(F.count(F.lit(1)).alias("n")).join(fan, ["dir", "v"]).agg(F.sum(F.col("n") * F.col("count"))).first()[0] or 0)
+    return int(low.groupBy("dir", "v").agg(F.count(F.lit(1)).alias("n")).join(fans, ["dir", "v"]).agg(F.sum(F.col("n") * F.col("count"))).first()[0] or 0)
+
 
+def _side(df: DataFrame, n: int | None, opts: RunOptions) -> DataFrame:
+    """df, to be broadcast if it is known to have few enough rows; else it is shuffled."""
+    return F.broadcast(df) if n is not None and n <= opts.broadcast_rows else df
 
-def refuted(candidates: DataFrame, low: DataFrame, how: str = "packed") -> DataFrame:
+
+def refuted(candidates: DataFrame, low: DataFrame, n: int | None = None, opts: RunOptions = RunOptions()) -> DataFrame:
     """The candidates (dir, source, v) that a more important vertex stands between: someone who reached the
-    source in the other direction has also reached v in this one."""
-    inverse = search.inverse_lists(low)
-    if how == "pairs":
-        via = candidates.join(inverse.select("dir", F.col("owner").alias("source"), "hub"), ["dir", "source"])
-        return via.join(low.select("dir", F.col("source").alias("hub"), "v"), ["dir", "hub", "v"], "left_semi").select(*search.KEY).distinct()
-    lists = inverse.groupBy("dir", F.col("owner").alias("source")).agg(F.collect_list("hub").alias("before"))
-    hubs = low.groupBy("dir", "v").agg(F.collect_list("source").alias("hubs"))
-    return candidates.join(lists, ["dir", "source"]).join(hubs, ["dir", "v"]).filter(F.arrays_overlap("before", "hubs")).select(*search.KEY)
+    source in the other direction has also reached v in this one. n: rows of low, if that is known.
+
+    Hubs are met one by one, so no task needs a vertex's whole list.
+    """
+    inverse = search.inverse_lists(low).select("dir", F.col("owner").alias("source"), "hub")
+    via = candidates.join(_side(inverse, n, opts), ["dir", "source"])
+    met = low.select("dir", F.col("source").alias("hub"), "v")
+    return via.join(_side(met, n, opts), ["dir", "hub", "v"], "left_semi").select(*search.KEY).distinct()
 
 
 def overlap(out_label: str, in_label: str):
@@ -72,24 +80,26 @@ def backward(entries: DataFrame) -> DataFrame:
 
 def by_path_maximum(g: DirectedGraph, ranks: DataFrame | None = None, opts: RunOptions = RunOptions()) -> LabelResult:
     """From the definition: a hub labels a vertex if it is the most important vertex on all paths between them."""
-    ranks, arcs, few_of = _prepared(g, ranks, opts)
-    pairs = _closure(ranks, arcs, opts, few_of)
+    ranks, arcs = _prepared(g, ranks, opts)
+    pairs = _closure(ranks, arcs, opts)
+    search.forget(arcs)
     through = pairs.select("a", F.col("b").alias("m")).join(pairs.select(F.col("a").alias("m"), "b"), "m")
     best = through.groupBy("a", "b").agg(F.min("m").alias("best"))
     sides = F.array(F.when(F.col("best") == F.col("a"), F.struct(F.lit("I").alias("dir"), F.col("b").alias("owner"), F.col("a").alias("hub"))), F.when(F.col("best") == F.col("b"), F.struct(F.lit("O").alias("dir"), F.col("a").alias("owner"), F.col("b").alias("hub"))))
     return LabelResult(durable(best.select(F.explode(sides).alias("x")).filter("x IS NOT NULL").select("x.*")), ranks)
 
 
-def _closure(ranks: DataFrame, arcs: DataFrame, opts: RunOptions, few_of: int | None) -> DataFrame:
+def _closure(ranks: DataFrame, arcs: DataFrame, opts: RunOptions) -> DataFrame:
     seeds = ranks.select(F.lit("I").alias("dir"), F.col("rank").alias("source"), F.col("rank").alias("v"))
-    rows = search.expand(arcs.filter("dir = 'I'"), seeds, opts, bounded=False, few_of=few_of).rows
+    rows = search.expand(arcs.filter("dir = 'I'"), seeds, opts, bounded=False).rows
     return rows.select(F.col("source").alias("a"), F.col("v").alias("b"))
 
 
 def closure_refine(g: DirectedGraph, ranks: DataFrame | None = None, opts: RunOptions = RunOptions()) -> LabelResult:
     """Candidates are all that a source reaches; what a more important vertex among them reaches goes."""
-    ranks, arcs, few_of = _prepared(g, ranks, opts)
-    pairs = _closure(ranks, arcs, opts, few_of)
+    ranks, arcs = _prepared(g, ranks, opts)
+    pairs = _closure(ranks, arcs, opts)
+    search.forget(arcs)
     both = F.array(F.struct(F.lit("I").alias("dir"), F.col("a").alias("source"), F.col("b").alias("v")), F.struct(F.lit("O").alias("dir"), F.col("b").alias("source"), F.col("a").alias("v")))
     all_reach = durable(pairs.select(F.explode(both).alias("x")).select("x.*"))
     above = all_reach.filter("v < source").select("dir", "source", F.col("v").alias("m"))
@@ -101,58 +111,73 @@ def closure_refine(g: DirectedGraph, ranks: DataFrame | None = None, opts: RunOp
 def blocked_refine(g: DirectedGraph, ranks: DataFrame | None = None, opts: RunOptions = RunOptions(), share: bool = True) -> LabelResult:
     """Candidates are the bounded searches; what their blockers reach goes. Each blocker is searched from once,
     for all sources (share), or the metric counts it once for every source that it blocks."""
-    ranks, arcs, few_of = _prepared(g, ranks, opts)
-    low = search.bounded(arcs, ranks, opts, few_of)
-    stops = durable(search.blockers(arcs, low.rows))
-    seeds = stops.select("dir", F.col("v").alias("source"), "v").distinct()
-    beyond = search.expand(arcs, seeds, opts, bounded=False, few_of=few_of).rows.select("dir", F.col("source").alias("m"), "v")
+    ranks, arcs = _prepared(g, ranks, opts)
+    low = search.bounded(arcs, ranks, opts)
+    stops, n_stops = counted(search.blockers(arcs, low.rows))
+    seeds, n_seeds = counted(stops.select("dir", F.col("v").alias("source"), "v").distinct())
+    beyond = search.expand(arcs, seeds, opts, bounded=False).rows.select("dir", F.col("source").alias("m"), "v")
     gone = stops.select("dir", "source", F.col("v").alias("m")).join(beyond, ["dir", "m"]).select(*search.KEY).distinct()
     left = durable(low.rows.join(gone, search.KEY, "left_anti"))
-    metrics = {"supersteps": low.steps, "candidates": low.rows.count(), "messages": _messages(low.rows, arcs), "refinement_searches": (seeds if share else stops).count()}
+    metrics = {"supersteps": low.steps, "candidates": low.n, "refinement_searches": n_seeds if share else n_stops}
+    if opts.measure:
+        metrics["messages"] = _messages(low.rows, _fans(arcs))
+    search.forget(arcs)
     return LabelResult(_entries(left), ranks, metrics)
 
 
 def inverse_refine(g: DirectedGraph, ranks: DataFrame | None = None, opts: RunOptions = RunOptions()) -> LabelResult:
     """Candidates are the bounded searches; refutation is a look-up of who reached the source the other way."""
-    ranks, arcs, few_of = _prepared(g, ranks, opts)
-    low = _candidates(arcs, ranks.select("rank"), opts, few_of)
-    left = durable(low.rows.join(refuted(low.rows, low.rows, opts.refute), search.KEY, "left_anti"))
-    metrics = {"supersteps": low.steps, "candidates": low.rows.count(), "messages": _messages(low.rows, arcs)}
+    ranks, arcs = _prepared(g, ranks, opts)
+    low = _candidates(arcs, ranks.select("rank"), opts)
+    left = durable(low.rows.join(refuted(low.rows, low.rows, low.n, opts), search.KEY, "left_anti"))
+    metrics = {"supersteps": low.steps, "candidates": low.n}
+    if opts.measure:
+        metrics["messages"] = _messages(low.rows, _fans(arcs))
+    search.forget(arcs)
     return LabelResult(_entries(left), ranks, metrics)
 
 
-def _candidates(arcs: DataFrame, sources: DataFrame, opts: RunOptions, few_of: int | None, keep=None) -> search.Visits:
+def _candidates(arcs: DataFrame, sources: DataFrame, opts: RunOptions, keep=None) -> search.Visits:
     """Bounded searches of both directions; with early_check, visits that are refuted already don't go on."""
 
-    def early(new: DataFrame, seen: DataFrame) -> DataFrame:
-        new = durable(new if keep is None else keep(new, seen))
-        return new.join(refuted(new, seen.unionByName(new), opts.refute), search.KEY, "left_anti")
+    def early(new: DataFrame, seen: search.Parts) -> DataFrame:
+        new, n = counted(new if keep is None else keep(new, seen))
+        return new.join(refuted(new, seen.rows.unionByName(new), seen.n + n, opts), search.KEY, "left_anti")
 
     both = F.explode(F.array(F.lit("I"), F.lit("O"))).alias("dir")
     seeds = sources.select(both, F.col("rank").alias("source"), F.col("rank").alias("v"))
-    return search.expand(arcs, seeds, opts, bounded=True, keep=early if opts.early_check else keep, few_of=few_of)
-
-
-def _packed(entries: DataFrame) -> DataFrame:
-    return entries.groupBy("dir", F.col("owner").alias("v")).agg(F.collect_list("hub").alias("label"))
-
-
-def _small(df: DataFrame, opts: RunOptions) -> DataFrame:
-    """df, to be broadcast if it has few enough rows; else it is shuffled."""
-    return F.broadcast(df) if df.limit(opts.broadcast_rows + 1).count() <= opts.broadcast_rows else df
-
+    return search.expand(arcs, seeds, opts, bounded=True, keep=early if opts.early_check else keep)
+
+
+def _pruned_by(entries: search.Parts, sources: DataFrame, n_sources: int, opts: RunOptions):
+    """Visits are kept unless labels of earlier batches say that the source reaches (or is reached by) them already:
+    a label of the source, in the other direction, and one of the vertex share a hub."""
+    other = F.when(F.col("dir") == "I", "O").otherwise("I").alias("dir")
+    chosen = _side(sources.select(F.col("rank").alias("owner")), n_sources, opts)
+    own, n_own = counted(entries.rows.join(chosen, "owner", "left_semi").select(other, F.col("owner").alias("source"), "hub"))
+    theirs = entries.rows.select("dir", F.col("owner").alias("v"), "hub")
+
+    def keep(new: DataFrame, _: object) -> DataFrame:
+        if max(entries.n, n_own) <= opts.broadcast_rows:
+            # All by broadcasts: rows stay where distinct() put them, and so the last groups need no exchange.
+            met = new.join(F.broadcast(own), ["dir", "source"], "left").join(F.broadcast(theirs.withColumn("met", F.lit(1))), ["dir", "v", "hub"], "left")
+            return met.groupBy(*search.KEY).agg(F.max("met").alias("met")).filter("met IS NULL").select(*search.KEY)
+        new = durable(new)
+        via, n_via = counted(new.join(_side(own, n_own, opts), ["dir", "source"]))
+        if n_via <= opts.broadcast_rows:  # the labels stay where they are
+            hit = theirs.join(F.broadcast(via), ["dir", "v", "hub"]).select(*search.KEY).distinct()
+        else:
+            hit = via.join(theirs, ["dir", "v", "hub"], "left_semi").select(*search.KEY).distinct()
+        return new.join(hit, search.KEY, "left_anti")
 
-def _pruned_by(labels: DataFrame, sources: DataFrame, opts: RunOptions, alone: bool = False):
-    """Visits are kept unless labels of earlier batches say that the source reaches (or is reached by) them already."""
-    other = F.when(F.col("dir") == "I", "O").otherwise("I")
-    own = labels.join(sources.select(F.col("rank").alias("v")), "v", "left_semi").select(other.alias("dir"), F.col("v").alias("source"), F.col("label").alias("of_source"))
-    own = durable(own).coalesce(1) if alone else _small(durable(own), opts)
+    return keep
 
-    def keep(new: DataFrame, _: DataFrame) -> DataFrame:
-        tested = new.join(own, ["dir", "source"], "left").join(labels.select("dir", "v", F.col("label").alias("of_v")), ["dir", "v"], "left")
-        return tested.filter(~F.coalesce(F.arrays_overlap("of_source", "of_v"), F.lit(False))).select(*search.KEY)
 
-    return keep
+def _covered(entries: DataFrame) -> DataFrame:
+    """(rank): vertices of which an in-label and an out-label share a hub: on a cycle through it."""
+    into = entries.filter("dir = 'I'").select("owner", "hub")
+    out = entries.filter("dir = 'O'").select("owner", "hub")
+    return into.join(out, ["owner", "hub"], "left_semi").select(F.col("owner").alias("rank")).distinct()
 
 
 def batched_refine(
@@ -161,46 +186,46 @@ def batched_refine(
     """Batches of ranks, most important first; labels of earlier batches stop sources and visits.
 
     save names a folder in the shared store: each batch is written there as a partition of its own, and a run that
-    finds batches there goes on after the last. stop_after ends after that batch.
+    finds batches there goes on after the last. stop_after ends after that batch. Of the vertices still to come only those
+    that no label covers yet are looked at, and once there are none no batch has work.
     """
-    ranks, arcs, few_of = _prepared(g, ranks, opts)
+    ranks, arcs = _prepared(g, ranks, opts)
     spark = ranks.sparkSession
-    held = (lambda df: df.coalesce(1)) if few_of is not None else (lambda df: df)
-    n = ranks.count()
-    done, first = spark.createDataFrame([], ENTRIES), 1
+    none = spark.createDataFrame([], ENTRIES)
+    n, first = ranks.count(), 1
+    done = search.Parts(none, 0, opts.merge_every)
+    waiting, n_waiting = counted(ranks.select("rank"))
     if save is not None and (last := _saved_batches(spark, save)):
-        done = durable(spark.read.parquet(save).select("dir", "owner", "hub"))
+        done.add(*counted(spark.read.parquet(save).select("dir", "owner", "hub")))
+        waiting, n_waiting = counted(waiting.join(_covered(done.rows), "rank", "left_anti"))
         first = last + 1
-    total = {"batches": 0, "supersteps": 0, "candidates": 0, "messages": 0, "skipped": 0}
+    fans = _fans(arcs) if opts.measure else None
+    total = {"batches": 0, "supersteps": 0, "candidates": 0, "skipped": 0} | ({"messages": 0} if opts.measure else {})
     for batch in batches.sequence(n, b, k):
         total["batches"] += 1
         if batch.no < first:
             continue
-        sources = ranks.filter(F.col("rank").between(batch.low, batch.high)).select("rank")
-        keep = None
-        if batch.no > 1:
-            labels = held(durable(_packed(done)))
-            mine = labels.join(sources.select(F.col("rank").alias("v")), "v", "left_semi")
-            covered = mine.filter("dir = 'I'").select("v", F.col("label").alias("x")).join(mine.filter("dir = 'O'").select("v", F.col("label").alias("y")), "v").filter(F.arrays_overlap("x", "y"))
-            sources = held(durable(sources.join(covered.select(F.col("v").alias("rank")), "rank", "left_anti")))
-            left = sources.count()
-            total["skipped"] += batch.high - batch.low + 1 - left
-            keep = _pruned_by(labels, sources, opts, few_of is not None)
-        low = _candidates(arcs, sources, opts, few_of, keep)
-        if low.steps:
-            rows = held(low.rows) if low.alone else low.rows
-            new = durable(_entries(rows.join(refuted(rows, rows, opts.refute), search.KEY, "left_anti")))
+        sources, n_sources = counted(waiting.filter(F.col("rank").between(batch.low, batch.high))) if n_waiting else (waiting, 0)
+        total["skipped"] += batch.high - batch.low + 1 - n_sources
+        new = none
+        if n_sources:
+            keep = _pruned_by(done, sources, n_sources, opts) if done.n else None
+            low = _candidates(arcs, sources, opts, keep)
+            new, n_new = counted(_entries(low.rows.join(refuted(low.rows, low.rows, low.n, opts), search.KEY, "left_anti")))
             total["supersteps"] += low.steps
-            total["candidates"] += low.rows.count()
-            total["messages"] += _messages(low.rows, arcs)
-            done = durable(held(done.unionByName(new)))
-        else:
-            new = done.limit(0)
+            total["candidates"] += low.n
+            if fans is not None:
+                total["messages"] += _messages(low.rows, fans)
+            before = waiting
+            waiting, n_waiting = counted(waiting.filter(F.col("rank") > batch.high).join(_covered(new), "rank", "left_anti"))
+            release(before, sources, low.rows)
+            done.add(new, n_new)
         if save is not None:
-            new.write.mode("overwrite").parquet(f"{save}/batch={batch.no}")
+            (new if n_sources else none).write.mode("overwrite").parquet(f"{save}/batch={batch.no}")
         if stop_after is not None and batch.no >= stop_after:
             break
-    return LabelResult(done, ranks, total)
+    search.forget(arcs)
+    return LabelResult(done.rows, ranks, total)
 
 
 def _saved_batches(spark, path: str) -> int:
@@ -212,13 +237,17 @@ def _saved_batches(spark, path: str) -> int:
     return no
 
 
+class TooLarge(ValueError):
+    """A graph beyond what a kernel of one task may hold."""
+
+
 def _one_task(g: DirectedGraph, ranks: DataFrame | None, run, limit: int) -> LabelResult:
     """Entries from a kernel that holds the whole graph: refused for graphs beyond `limit` arcs."""
     ship(g.vertices.sparkSession)
-    ranks, arcs, _ = _prepared(g, ranks)
-    m = arcs.count()
+    ranks = order.degree_product(g) if ranks is None else durable(ranks)
+    arcs, m = counted(order.relabel(g, ranks))
     if m > 2 * limit:
-        raise ValueError(f"{m // 2} arcs are more than one task may hold ({limit}); use batched_refine")
+        raise TooLarge(f"{m // 2} arcs are more than one task may hold ({limit}); use batched_refine")
     vertices = ranks.select(F.lit("V").alias("dir"), F.col("rank").alias("u"), F.lit(0).cast("long").alias("w"))
     rows = arcs.filter("dir = 'I'").unionByName(vertices).withColumn("one", F.lit(1))
     return LabelResult(durable(rows.groupBy("one").applyInPandas(run, ENTRIES)), ranks)
@@ -231,15 +260,15 @@ def serial_order(g: DirectedGraph, ranks: DataFrame | None = None, engine: str =
     """
     if engine == "driver":
         return _one_task(g, ranks, lambda p: kernels.serial_frame(p, stop_after), limit)
-    ranks, arcs, few_of = _prepared(g, ranks, opts)
-    done = ranks.sparkSession.createDataFrame([], ENTRIES)
+    ranks, arcs = _prepared(g, ranks, opts)
+    done = search.Parts(ranks.sparkSession.createDataFrame([], ENTRIES), 0, opts.merge_every)
     for rank in range(1, min(ranks.count(), stop_after or 1 << 62) + 1):
         source = ranks.filter(F.col("rank") == rank).select("rank")
         seeds = source.select(F.explode(F.array(F.lit("I"), F.lit("O"))).alias("dir"), F.col("rank").alias("source"), F.col("rank").alias("v"))
-        found = search.expand(arcs, seeds, opts, bounded=True, few_of=few_of).rows
-        labels = durable(_packed(done))
-        done = durable(done.unionByName(_entries(_pruned_by(labels, source, opts)(found, found))))
-    return LabelResult(done, ranks)
+        found = search.expand(arcs, seeds, opts, bounded=True).rows
+        done.add(*counted(_entries(_pruned_by(done, source, 1, opts)(found, None) if done.n else found)))
+    search.forget(arcs)
+    return LabelResult(done.rows, ranks)
 
 
 def batched_local(g: DirectedGraph, ranks: DataFrame | None = None, b: float = 2, k: float = 2, threads: int = 4, limit: int = LOCAL_ARCS) -> LabelResult:

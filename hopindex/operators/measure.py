@@ -3,14 +3,17 @@
 from __future__ import annotations
 
 import time
+import uuid
 from collections.abc import Callable
+from dataclasses import replace
 
+from pyspark import InheritableThread
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from hopindex.operators import index, order, search
+from hopindex.operators import index, labels, order, search
 from hopindex.operators.graphs import DirectedGraph
-from hopindex.session import RunOptions, durable
+from hopindex.session import RunOptions, counted, durable, release
 
 
 def size(idx: DataFrame) -> DataFrame:
@@ -45,15 +48,76 @@ def bfs_counts(g: DirectedGraph, ranks: DataFrame | None = None, opts: RunOption
     return joined.select("id", (one + F.coalesce("above", F.lit(0))).alias("closure_searches"), (one + F.coalesce("stops", F.lit(0))).alias("blocked_searches"), (one + one).alias("inverse_searches"))
 
 
-def timed(run: Callable[[], object], cutoff_s: float = 7200.0) -> tuple[object | None, float, str]:
-    """(result, seconds, status): "ok"; "INF" beyond the cut-off; "-" where a size guard or memory stopped it."""
+def percentiles(idx: DataFrame) -> DataFrame:
+    """(dir, half, nine_tenths, longest): how long half, and nine tenths, of the labels are at most."""
+    sizes = idx.select(F.explode(F.array(*(F.struct(F.lit(d).alias("dir"), F.size(c).cast("long").alias("n")) for d, c in (("I", "l_in"), ("O", "l_out"))))).alias("x")).select("x.*")
+    at = lambda p: F.expr(f"percentile_disc({p}) WITHIN GROUP (ORDER BY n)").cast("long")
+    return sizes.groupBy("dir").agg(at(0.5).alias("half"), at(0.9).alias("nine_tenths"), F.max("n").alias("longest"))
+
+
+def reduction(g: DirectedGraph, b: float = 2, k: float = 2, opts: RunOptions = RunOptions()) -> dict[str, float]:
+    """What batches spare of the search: the counts of the batched construction, those of the unbatched one, and the share
+    of its messages that is left."""
+    opts = replace(opts, measure=True)
+    batched, whole = labels.batched_refine(g, b=b, k=k, opts=opts).metrics, labels.inverse_refine(g, opts=opts).metrics
+    left = batched["messages"] / whole["messages"] if whole["messages"] else 1.0
+    return batched | {"unbatched_messages": whole["messages"], "unbatched_candidates": whole["candidates"], "messages_left": left}
+
+
+def approximate_reach(g: DirectedGraph, opts: RunOptions = RunOptions(), lg_k: int = 12) -> DataFrame:
+    """(id, about): about how many vertices each one reaches, itself included, by sketches of fixed size: a fixpoint of their
+    unions against the arcs, in which only vertices whose estimate has grown send."""
+    arcs = search.gathered(search.plain_arcs(g).filter("dir = 'O'"), opts)
+    start = g.vertices.groupBy(F.col("id").alias("v")).agg(F.hll_sketch_agg("id", lg_k).alias("held"))
+    now, n = counted(start.withColumn("about", F.hll_sketch_estimate("held")).withColumn("moved", F.lit(True)))
+    while n:
+        sent = search.followed(arcs.drop("dir"), now.filter("moved").select("v", F.col("held").alias("got")), n, opts, ["v"])
+        sent = sent.groupBy(F.col("w").alias("v")).agg(F.hll_union_agg("got").alias("got"))
+        grown = now.join(sent, "v", "left").withColumn("both", F.when(F.col("got").isNull(), F.col("held")).otherwise(F.hll_union("held", "got")))
+        before, now = now, durable(grown.select("v", F.col("both").alias("held"), F.hll_sketch_estimate("both").alias("about"), (F.hll_sketch_estimate("both") > F.col("about")).alias("moved")))
+        release(before)
+        n = now.filter("moved").count()
+    search.forget(arcs)
+    return now.select(F.col("v").alias("id"), "about")
+
+
+def timed(run: Callable[[], object], cutoff_s: float = 7200.0, spark: SparkSession | None = None) -> tuple[object | None, float, str]:
+    """(result, seconds, status): "ok"; "INF" beyond the cut-off; "-" where a size guard or memory stopped it.
+
+    With a session the run is stopped at the cut-off: its jobs are cancelled, which ends it.
+    """
+    said: dict[str, object] = {}
+    group = f"timed-{uuid.uuid4().hex}"
+
+    def work() -> None:
+        try:
+            if spark is not None:
+                spark.sparkContext.setJobGroup(group, "timed", interruptOnCancel=True)
+            said["result"] = run()
+        except (MemoryError, labels.TooLarge):
+            said["status"] = "-"
+        except BaseException as e:
+            said["error"] = e
+
     began = time.perf_counter()
-    try:
-        result = run()
-    except (MemoryError, ValueError):
-        return None, time.perf_counter() - began, "-"
+    if spark is None:
+        work()
+    else:
+        thread = InheritableThread(target=work)
+        thread.start()
+        thread.join(cutoff_s)
+        late = thread.is_alive()
+        while thread.is_alive():  # a run that catches one cancelled job may start the next
+            spark.sparkContext.cancelJobGroup(group)
+            thread.join(0.5)
+        if late:
+            return None, cutoff_s, "INF"
     took = time.perf_counter() - began
-    return result, took, "ok" if took <= cutoff_s else "INF"
+    if "error" in said:
+        raise said["error"]  # type: ignore[misc]
+    if "status" in said:
+        return None, took, "-"
+    return said["result"], took, "ok" if took <= cutoff_s else "INF"
 
 
 def split(spark: SparkSession, run: Callable[[], object]) -> tuple[object, dict[str, float]]:

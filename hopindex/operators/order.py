@@ -45,6 +45,24 @@ def running_sum_of(rows: DataFrame, keys: list[Column], value: str, name: str) -
     return placed.withColumn(name, (start + inside).cast("long")).drop("_at", "_part")
 
 
+def successors_of(rows: DataFrame, group: list[str], keys: list[str], node: str, to: str) -> DataFrame:
+    """rows with `to`, the `node` of the next row of the same group in the order of keys; null for a group's last.
+
+    As dense_rank_of(): a sort by ranges, so that a group of most rows lies in many tasks; the first row of each range goes
+    to the driver, since the last one of the range before may be followed by it.
+    """
+    by = [*group, *keys]
+    placed = durable(rows.repartitionByRange(*by).sortWithinPartitions(*by).withColumn("_at", F.monotonically_increasing_id())).withColumn("_part", F.shiftright("_at", 33))
+    here = F.struct(F.struct(*group).alias("g"), F.col(node).alias("n"))
+    firsts = placed.groupBy("_part").agg(F.min_by(here, "_at").alias("first")).orderBy("_part")
+    ranges = [r["_part"] for r in firsts.select("_part").collect()]
+    after = rows.sparkSession.createDataFrame([(p, q) for p, q in zip(ranges, ranges[1:], strict=False)], "_part long, _next long")
+    across = after.join(firsts.select(F.col("_part").alias("_next"), "first"), "_next").select("_part", "first")
+    inside = F.lead(here).over(Window.partitionBy("_part").orderBy("_at"))
+    found = placed.withColumn("_following", inside).join(F.broadcast(across), "_part", "left").withColumn("_following", F.coalesce("_following", "first"))
+    return found.withColumn(to, F.when(F.col("_following.g").eqNullSafe(F.struct(*group)), F.col("_following.n"))).drop("_at", "_part", "_following", "first")
+
+
 def degree_product(g: DirectedGraph) -> DataFrame:
     """(id, prod, rank) by (in-degree + 1)(out-degree + 1); of equal products the larger id comes first.
 

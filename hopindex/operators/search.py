@@ -1,11 +1,14 @@
 """Searches from many sources at once, level by level, in ranks.
 
-A visit is a row (dir, source, v). Each step joins the newest visits with the arcs, drops what was
-visited before, and writes the rest to the shared folder; only this frontier moves.
+A visit is a row (dir, source, v). Each step joins the newest visits, the frontier, with the arcs, drops what was
+visited before, and writes the rest to the shared folder. The arcs stay where they are: a small frontier is broadcast to
+them, a large one is shuffled to the buckets in which they lie. The visited set is moved as little: a small one is broadcast,
+and to a large one go the new visits, if these are few.
 """
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 from dataclasses import dataclass
 
@@ -13,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from hopindex.operators.graphs import DirectedGraph
-from hopindex.session import RunOptions, durable
+from hopindex.session import RunOptions, counted, durable, release, shared_path
 
 KEY = ["dir", "source", "v"]
 
@@ -21,41 +24,93 @@ KEY = ["dir", "source", "v"]
 @dataclass
 class Visits:
     rows: DataFrame
-    levels: int
     steps: int
-    alone: bool = False
-
-
-def expand(arcs: DataFrame, seeds: DataFrame, opts: RunOptions, bounded: bool, keep: Callable[[DataFrame, DataFrame], DataFrame] | None = None, few_of: int | None = None) -> Visits:
+    n: int = 0
+
+
+class Parts:
+    """Rows that grow: parts of a like size are merged, so that there are few and each row is rewritten few times.
+    The newest part is never merged, so it may still be read by itself."""
+
+    def __init__(self, first: DataFrame, n: int, most: int):
+        self.newest, self.levels = first, [[]]
+        self.n, self.most = n, max(2, most)
+
+    def add(self, part: DataFrame, n: int) -> None:
+        self.n += n
+        self.levels[0].append(self.newest)
+        self.newest = part
+        k = 0
+        while len(self.levels[k]) >= self.most:
+            merged = durable(_union(self.levels[k]))
+            release(*self.levels[k])
+            self.levels[k] = []
+            k += 1
+            if k == len(self.levels):
+                self.levels.append([])
+            self.levels[k].append(merged)
+
+    @property
+    def rows(self) -> DataFrame:
+        return _union([p for level in self.levels for p in level] + [self.newest])
+
+
+def _union(frames: list[DataFrame]) -> DataFrame:
+    out = frames[0]
+    for f in frames[1:]:
+        out = out.unionByName(f)
+    return out
+
+
+def followed(arcs: DataFrame, frontier: DataFrame, n: int, opts: RunOptions, on: list[str] | None = None) -> DataFrame:
+    """The n rows of frontier (dir, v, ...) by the arcs (dir, u, w) that leave v: with w. The arcs aren't moved."""
+    on = on or ["dir", "v"]
+    arcs = arcs.withColumnRenamed("u", "v")
+    if n <= opts.broadcast_rows:
+        return arcs.drop("part").join(F.broadcast(frontier), on)
+    if "part" not in arcs.columns:
+        return arcs.join(frontier, on)
+    copied = frontier.withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(opts.salt - 1))))
+    return arcs.join(copied, [*on, "part"]).drop("part")
+
+
+def unseen(new: DataFrame, seen: Parts, key: list[str], opts: RunOptions) -> DataFrame:
+    """The rows of new that aren't in seen."""
+    if seen.n <= opts.broadcast_rows:
+        return new.join(F.broadcast(seen.rows), key, "left_anti")
+    new, n = counted(new)
+    if n <= opts.broadcast_rows:
+        again = seen.rows.join(F.broadcast(new), key, "left_semi")  # no more rows than new, as seen has each once
+        return new.join(F.broadcast(again), key, "left_anti")
+    return new.join(seen.rows, key, "left_anti")
+
+
+def expand(arcs: DataFrame, seeds: DataFrame, opts: RunOptions, bounded: bool, keep: Callable[[DataFrame, Parts], DataFrame] | None = None) -> Visits:
     """All visits from seeds (dir, source, v). bounded: a visit goes on only to vertices of lower importance
-    than its source. keep: (new visits, all visits before) -> those to keep and go on from. few_of: the number of
-    vertices, if the arcs are few and lie in one partition; where seeds times vertices are few too, so does all else.
+    than its source. keep: (new visits, all visits before) -> those to keep and go on from.
     """
-    frontier = durable(seeds.select(*KEY))
-    alone = few_of is not None and frontier.count() * few_of <= opts.few_visits
-    held = (lambda df: df.coalesce(1)) if alone else (lambda df: df)
-    frontier = held(frontier)
-    seen, parts, levels = frontier, 0, 0
-    while levels < opts.max_steps and not frontier.isEmpty():
-        levels += 1
-        reached = frontier.join(arcs.withColumnRenamed("u", "v"), ["dir", "v"])
+    frontier, n = counted(seeds.select(*KEY))
+    seen, steps = Parts(frontier, n, opts.merge_every), 0
+    while n:
+        if steps >= opts.max_steps:
+            raise RuntimeError(f"{n} visits are still open after {steps} levels")
+        steps += 1
+        reached = followed(arcs, frontier, n, opts)
         if bounded:
             reached = reached.filter("w > source")
-        new = reached.select("dir", "source", F.col("w").alias("v")).distinct().join(seen, KEY, "left_anti")
+        new = unseen(reached.select("dir", "source", F.col("w").alias("v")).distinct(), seen, KEY, opts)
         if keep is not None:
             new = keep(new, seen)
-        frontier = durable(held(new))
-        seen, parts = held(seen.unionByName(frontier)), parts + 1
-        if parts >= opts.merge_every:
-            seen, parts = durable(seen), 0
-    return Visits(durable(seen), levels, levels, alone)
+        frontier, n = counted(new)
+        seen.add(frontier, n)
+    return Visits(seen.rows, steps, seen.n)
 
 
-def bounded(arcs: DataFrame, sources: DataFrame, opts: RunOptions, few_of: int | None = None) -> Visits:
+def bounded(arcs: DataFrame, sources: DataFrame, opts: RunOptions) -> Visits:
     """The rank-bounded search of each source (rank) in both directions: itself and what it reaches through
     vertices of lower importance alone."""
     both = F.explode(F.array(F.lit("I"), F.lit("O"))).alias("dir")
-    return expand(arcs, sources.select(both, F.col("rank").alias("source"), F.col("rank").alias("v")), opts, bounded=True, few_of=few_of)
+    return expand(arcs, sources.select(both, F.col("rank").alias("source"), F.col("rank").alias("v")), opts, bounded=True)
 
 
 def blockers(arcs: DataFrame, low: DataFrame) -> DataFrame:
@@ -75,33 +130,66 @@ def plain_arcs(g: DirectedGraph) -> DataFrame:
     return g.edges.filter("src <> dst").select(F.explode(both).alias("x")).select("x.*")
 
 
-def gathered(arcs: DataFrame, vertices: DataFrame, opts: RunOptions) -> tuple[DataFrame, int | None]:
-    """Arcs (dir, u, w), written once: laid out by where they begin, so that frontiers come to them; or, if they are few,
-    in one partition, and then the number of vertices."""
-    arcs = durable(arcs)
-    if arcs.limit(2 * opts.few_arcs + 1).count() <= 2 * opts.few_arcs:
-        return arcs.coalesce(1), max(1, vertices.count())
-    return durable(arcs.repartition("dir", "u")), None
-
-
-def reach(g: DirectedGraph, ids: DataFrame, direction: str = "out", opts: RunOptions = RunOptions()) -> DataFrame:
-    """(source, v): all that each of ids (id) reaches, or is reached by with direction "in"; each reaches itself."""
+def gathered(arcs: DataFrame, opts: RunOptions) -> DataFrame:
+    """Arcs (dir, u, w), written once: if they are more than a broadcast may have, to a table in buckets of where they begin
+    (and of `part`, which deals a vertex's arcs to opts.salt of them), to which frontiers come."""
+    spark = arcs.sparkSession
+    kept, n = counted(arcs.select("dir", "u", "w"))
+    if n <= opts.broadcast_rows:
+        return kept
+    by = ["dir", "u"] if opts.salt == 1 else ["dir", "u", "part"]
+    if opts.salt > 1:
+        kept = kept.withColumn("part", F.pmod(F.xxhash64("w"), F.lit(opts.salt)).cast("int"))
+    # Fewer buckets than partitions of a shuffle would make the planner shuffle the arcs after all.
+    buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-n // opts.bucket_arcs))
+    name = f"arcs_{uuid.uuid4().hex}"
+    writer = kept.repartition(buckets, *by).write.bucketBy(buckets, *by).sortBy(*by).format("parquet")
+    writer.option("path", shared_path(spark, "arcs")).saveAsTable(name)
+    release(kept)
+    return spark.table(name)
+
+
+def forget(arcs: DataFrame) -> None:
+    """Deletes what gathered() wrote."""
+    spark, jvm = arcs.sparkSession, arcs.sparkSession.sparkContext._jvm
+    leaves = jvm.scala.jdk.javaapi.CollectionConverters.asJava(arcs._jdf.queryExecution().analyzed().collectLeaves())
+    for leaf in leaves:
+        if leaf.getClass().getSimpleName() == "LogicalRelation" and leaf.catalogTable().isDefined():
+            table = leaf.catalogTable().get()
+            path = jvm.org.apache.hadoop.fs.Path(table.location())
+            spark.sql(f"DROP TABLE IF EXISTS {table.identifier().quotedString()}")
+            path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+    release(arcs)
+
+
+def reach(g: DirectedGraph, ids: DataFrame, direction: str = "out", opts: RunOptions = RunOptions(), removed: DataFrame | None = None) -> DataFrame:
+    """(source, v): all that each of ids (id) reaches, or is reached by with direction "in"; each reaches itself.
+
+    removed (source, v): vertices that a source's search goes around, as if they weren't there.
+    """
     d = "I" if direction == "out" else "O"
-    arcs, few_of = gathered(plain_arcs(g).filter(F.col("dir") == d), g.vertices, opts)
+    arcs = gathered(plain_arcs(g).filter(F.col("dir") == d), opts)
     seeds = ids.select(F.lit(d).alias("dir"), F.col("id").alias("source"), F.col("id").alias("v")).distinct()
-    return expand(arcs, seeds, opts, bounded=False, few_of=few_of).rows.select("source", "v")
+    around = None
+    if removed is not None:
+        gone = durable(removed.select("source", "v").distinct())
+        around = lambda new, _: new.join(gone, ["source", "v"], "left_anti")
+        seeds = around(seeds, None)
+    found = expand(arcs, seeds, opts, bounded=False, keep=around).rows.select("source", "v")
+    forget(arcs)
+    return found
 
 
 def closure(g: DirectedGraph, opts: RunOptions = RunOptions(), strategy: str = "steps") -> DataFrame:
     """(a, b): a reaches b, each vertex itself included. "double" joins pairs with pairs: fewer rounds, more rows."""
     if strategy == "steps":
         return reach(g, g.vertices, "out", opts).select(F.col("source").alias("a"), F.col("v").alias("b"))
-    pairs = durable(g.vertices.select(F.col("id").alias("a"), F.col("id").alias("b")).unionByName(g.edges.select(F.col("src").alias("a"), F.col("dst").alias("b"))).distinct())
-    n = pairs.count()
+    pairs, n = counted(g.vertices.select(F.col("id").alias("a"), F.col("id").alias("b")).unionByName(g.edges.select(F.col("src").alias("a"), F.col("dst").alias("b"))).distinct())
     while True:
         longer = pairs.select("a", F.col("b").alias("m")).join(pairs.select(F.col("a").alias("m"), "b"), "m").select("a", "b").distinct()
-        pairs, before = durable(longer), n
-        n = pairs.count()
+        before, last = n, pairs
+        pairs, n = counted(longer)
+        release(last)
         if n == before:
             return pairs
 

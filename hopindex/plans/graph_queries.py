@@ -17,8 +17,6 @@ from hopindex.sources import workload_graphs
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
 ORACLES: dict[str, str] = {}
-#: One of so many pairs is asked.
-EVERY = {"links": 41, "turns": 293, "transitions": 557, "copies": 283, "basket": 3571}
 
 
 def _add(name: str, graph: str, run: Callable[[DirectedGraph], DataFrame], sql: str | None = None) -> None:
@@ -45,8 +43,10 @@ _add("order_score_links", "links", lambda g: order.score(g).withColumn("score",
 for _kind, _by in (("degree_sum", "in_degree + out_degree"), ("out_degree", "out_degree")):
     _add(f"order_{_kind}_links", "links", lambda g, k=_kind: order.by(g, k), oracle.over("links", f"SELECT id, row_number() OVER (ORDER BY {_by} DESC, id DESC) AS rank FROM deg"))
 _add("inverse_graph_links", "links", lambda g: graphs.inverse(g).edges, oracle.over("links", "SELECT dst AS src, src AS dst FROM arc"))
-_add("neighbors_links", "links", lambda g: graphs.neighbors(g, g.vertices.filter("id % 7 = 0")), oracle.over("links", "SELECT src AS id, dst AS neighbor FROM arc WHERE src % 7 = 0"))
-_add("without_links", "links", lambda g: graphs.without(g, g.vertices.filter("id % 3 = 0")).edges, oracle.over("links", "SELECT src, dst FROM arc WHERE src % 3 <> 0 AND dst % 3 <> 0"))
+_add("neighbors_links", "links", lambda g: graphs.neighbors(g, g.vertices), oracle.over("links", "SELECT src AS id, dst AS neighbor FROM arc"))
+_add("neighbors_in_links", "links", lambda g: graphs.neighbors(g, g.vertices, "in"), oracle.over("links", "SELECT dst AS id, src AS neighbor FROM arc"))
+_add("without_links", "links", lambda g: graphs.without(g, graphs.degrees(g).filter("out_degree = 0")).edges, oracle.over("links", "SELECT src, dst FROM arc WHERE dst IN (SELECT id FROM deg WHERE out_degree > 0)"))
+_add("reach_around_links", "links", lambda g: search.reach(g, g.vertices, removed=graphs.inverse(g).edges.select(F.col("src").alias("source"), F.col("dst").alias("v"))), oracle.over("links", "SELECT a AS source, b AS v FROM around", "around AS (SELECT id AS a, id AS b FROM vert UNION SELECT around.a, arc.dst FROM around JOIN arc ON around.b = arc.src WHERE NOT EXISTS (SELECT 1 FROM arc x WHERE x.src = arc.dst AND x.dst = around.a))"))
 for _part in (1, 2, 3, 4, 5):
     _add(f"edge_fraction_{_part}_basket", "basket", lambda g, p=_part: graphs.describe(graphs.edge_fraction(g, p)), oracle.over("basket", "SELECT (SELECT count(*) FROM vert) AS n, (SELECT count(*) FROM arc) AS m, 0::BIGINT AS loops", part=f"(src * 7919 + dst * 104729) % 5 < {_part}"))
 
@@ -68,7 +68,7 @@ _BUILDS: dict[str, Callable[[DirectedGraph], labels.LabelResult]] = {
     "blocked": labels.blocked_refine,
     "inverse": labels.inverse_refine,
     "inverse_early": lambda g: labels.inverse_refine(g, opts=RunOptions(early_check=True)),
-    "inverse_pairs": lambda g: labels.inverse_refine(g, opts=RunOptions(refute="pairs")),
+    "inverse_shuffled": lambda g: labels.inverse_refine(g, opts=RunOptions(broadcast_rows=0)),
     "batched": labels.batched_refine,
     "local": labels.batched_local,
     "definition": labels.by_path_maximum,
@@ -76,21 +76,22 @@ _BUILDS: dict[str, Callable[[DirectedGraph], labels.LabelResult]] = {
 for _method, _build in _BUILDS.items():
     _add(f"labels_{_method}_links", "links", lambda g, f=_build: f(g).to_ids(), oracle.entries("links"))
 for _name in ("turns", "transitions", "copies", "basket", "nearest", "skewed"):
-    _add(f"labels_serial_{_name}", _name, lambda g: labels.serial_order(g).to_ids(), oracle.entries(_name) if _name in ("turns", "transitions", "copies") else None)
+    _add(f"labels_serial_{_name}", _name, lambda g: labels.serial_order(g).to_ids(), oracle.entries(_name))
 for _name in ("turns", "transitions", "basket", "nearest", "skewed"):
-    _add(f"labels_batched_{_name}", _name, lambda g: labels.batched_refine(g).to_ids(), oracle.entries(_name) if _name in ("turns", "transitions") else None)
+    _add(f"labels_batched_{_name}", _name, lambda g: labels.batched_refine(g).to_ids(), oracle.entries(_name))
 for _name in ("turns", "transitions", "copies"):
     _add(f"labels_inverse_{_name}", _name, lambda g: labels.inverse_refine(g).to_ids(), oracle.entries(_name))
     _add(f"labels_local_{_name}", _name, lambda g: labels.batched_local(g).to_ids(), oracle.entries(_name))
-for _b in (1, 8, 32, 128):
+for _b in (1, 4, 8, 16, 32, 64, 128):
     _add(f"exp_b{_b}_labels_links", "links", lambda g, b=_b: labels.batched_refine(g, b=b).to_ids(), oracle.entries("links"))
-for _k in (1.5, 3, 4):
+for _k in (1.5, 2.5, 3, 3.5, 4):
     _add(f"exp_k{str(_k).replace('.', '_')}_labels_links", "links", lambda g, k=_k: labels.batched_refine(g, k=k).to_ids(), oracle.entries("links"))
-_add("exp_k1_labels_links", "links", lambda g: labels.batched_local(g, b=2, k=1).to_ids(), oracle.entries("links"))
-for _part in (1, 3):
+_add("exp_k1_labels_links", "links", lambda g: labels.batched_refine(g, b=2, k=1).to_ids(), oracle.entries("links"))
+for _part in (1, 2, 3, 4):
     _add(f"exp_fraction_{_part}_labels_links", "links", lambda g, p=_part: labels.batched_refine(graphs.edge_fraction(g, p)).to_ids(), oracle.entries("links", f"(src * 7919 + dst * 104729) % 5 < {_part}"))
 
 _ENTRIES = (oracle.CLOSURE, oracle.BEST, oracle.ENTRIES)
+_add("label_percentiles_links", "links", lambda g: measure.percentiles(_packed(g)), oracle.over("links", "SELECT 'I' AS dir, quantile_disc(n_in, 0.5) AS half, quantile_disc(n_in, 0.9) AS nine_tenths, max(n_in) AS longest FROM labels UNION ALL SELECT 'O', quantile_disc(n_out, 0.5), quantile_disc(n_out, 0.9), max(n_out) FROM labels", *_ENTRIES, oracle.LABELS))
 _add("backward_sets_links", "links", lambda g: labels.backward(labels.inverse_refine(g).to_ids()).select("dir", "hub", F.size("members").cast("long").alias("members")), oracle.over("links", "SELECT dir, hub, count(*) AS members FROM entries GROUP BY 1, 2", *_ENTRIES))
 _add("same_index_links", "links", lambda g: index.diff(labels.inverse_refine(g).entries, labels.serial_order(g).entries), "SELECT '' AS dir, 0::BIGINT AS owner, 0::BIGINT AS hub, '' AS side WHERE false")
 
@@ -99,24 +100,30 @@ def _packed(g: DirectedGraph) -> DataFrame:
     return durable(index.pack(labels.inverse_refine(g)))
 
 
+def _cover(g: DirectedGraph) -> DataFrame:
+    """The cover on the query set, and on all that is reachable: no false negative can hide."""
+    truth = durable(search.closure(g))
+    pairs = truth.select(F.lit(-1).cast("long").alias("qid"), F.col("a").alias("s"), F.col("b").alias("t"))
+    return index.verify_cover(_packed(g), truth, pairs.unionByName(sampled_pairs(g)).dropDuplicates(["s", "t"]))
+
+
 for _name in ("links", "turns", "transitions", "copies"):
-    _add(f"query_pairs_{_name}", _name, lambda g, n=_name: index.query(_packed(g), sampled_pairs(g, EVERY[n])), oracle.answers(_name, EVERY[_name], ", t >= 0 AND s >= 0 AS known"))
+    _add(f"query_pairs_{_name}", _name, lambda g: index.query(_packed(g), sampled_pairs(g)), oracle.answers(_name, ", t >= 0 AND s >= 0 AS known"))
     _add(f"index_size_{_name}", _name, lambda g: measure.size(_packed(g)), oracle.over(_name, """SELECT CAST(sum(n_in) AS BIGINT) AS entries_in, CAST(sum(n_out) AS BIGINT) AS entries_out, CAST(sum(n_in + n_out) AS BIGINT) AS entries,
         CAST(4 * sum(n_in + n_out) AS BIGINT) AS bytes_compact, CAST(8 * (sum(n_in + n_out) + count(*)) AS BIGINT) AS bytes_stored FROM labels""", *_ENTRIES, oracle.LABELS))
     _add(f"delta_{_name}", _name, lambda g: measure.delta(_packed(g)), oracle.over(_name, "SELECT max(greatest(n_in, n_out)) AS delta, CAST(sum(n_in + n_out) AS BIGINT) AS entries, count(*) AS n FROM labels", *_ENTRIES, oracle.LABELS))
-_add("query_entries_links", "links", lambda g: index.query_entries(durable(labels.inverse_refine(g).to_ids()), sampled_pairs(g, EVERY["links"])), oracle.answers("links", EVERY["links"]))
-_add("witness_links", "links", lambda g: index.witness(_packed(g), sampled_pairs(g, EVERY["links"])), oracle.over("links", "SELECT qid, s, t, (SELECT min(o.hub) FROM entries o JOIN entries i ON o.hub = i.hub WHERE o.dir = 'O' AND i.dir = 'I' AND o.owner = s AND i.owner = t) AS hub FROM pair", *_ENTRIES, oracle.pairs(EVERY["links"])))
-_add("cover_check_links", "links", lambda g: index.verify_cover(_packed(g), search.closure(g), sampled_pairs(g, 1)), "SELECT 0::BIGINT AS false_positives, 0::BIGINT AS false_negatives")
+_add("query_entries_links", "links", lambda g: index.query_entries(durable(labels.inverse_refine(g).to_ids()), sampled_pairs(g)), oracle.answers("links"))
+_add("witness_links", "links", lambda g: index.witness(_packed(g), sampled_pairs(g)), oracle.over("links", "SELECT qid, s, t, (SELECT min(o.hub) FROM entries o JOIN entries i ON o.hub = i.hub WHERE o.dir = 'O' AND i.dir = 'I' AND o.owner = s AND i.owner = t) AS hub FROM pair", *_ENTRIES, oracle.PAIRS))
+_add("cover_check_links", "links", _cover, "SELECT 0::BIGINT AS false_positives, 0::BIGINT AS false_negatives")
 _add("closure_index_size_links", "links", lambda g: measure.size(index.from_closure(search.closure(g))).select("entries_in"), oracle.over("links", "SELECT count(*) AS entries_in FROM clo", oracle.CLOSURE))
 _add("bfs_counts_links", "links", measure.bfs_counts, oracle.over("links", """SELECT id, 1 + (SELECT count(*) FROM clo JOIN rk x ON x.id = b WHERE a = rk.id AND x.rank < rk.rank) AS closure_searches,
     1 + (SELECT count(DISTINCT w) FROM low JOIN ra ON low.dir = ra.dir AND low.v = ra.u WHERE low.dir = 'I' AND source = rk.rank AND w < source) AS blocked_searches, 2::BIGINT AS inverse_searches FROM rk""", oracle.CLOSURE, oracle.RANKED, oracle.LOW))
-_ASKED = EVERY["links"]
-_add("online_bfs_links", "links", lambda g: baselines.online_bfs(g, sampled_pairs(g, _ASKED)), oracle.answers("links", _ASKED))
-_add("online_bidir_links", "links", lambda g: baselines.online_bidirectional(g, sampled_pairs(g, _ASKED)), oracle.answers("links", _ASKED))
-_add("online_dfs_links", "links", lambda g: baselines.online_dfs(g, sampled_pairs(g, _ASKED)), oracle.answers("links", _ASKED))
-_add("interval_filter_answers_links", "links", lambda g: baselines.assisted_query(g, baselines.interval_filter(g), sampled_pairs(g, _ASKED)).drop("searched"), oracle.answers("links", _ASKED))
-_add("interval_filter_local_links", "links", lambda g: baselines.assisted_local(g, sampled_pairs(g, _ASKED)), oracle.answers("links", _ASKED))
-_add("interval_filter_size_links", "links", lambda g: baselines.assisted_size(baselines.interval_filter(g)), oracle.over("links", "SELECT count(*) AS n, 48 * count(*) AS bytes FROM vert"))
+_add("online_bfs_links", "links", lambda g: baselines.online_bfs(g, sampled_pairs(g)), oracle.answers("links"))
+_add("online_bidir_links", "links", lambda g: baselines.online_bidirectional(g, sampled_pairs(g)), oracle.answers("links"))
+_add("online_dfs_links", "links", lambda g: baselines.online_dfs(g, sampled_pairs(g)), oracle.answers("links"))
+_add("interval_filter_answers_links", "links", lambda g: baselines.assisted_query(g, baselines.interval_filter(g), sampled_pairs(g)).drop("searched"), oracle.answers("links"))
+_add("interval_filter_local_links", "links", lambda g: baselines.assisted_local(g, sampled_pairs(g)), oracle.answers("links"))
+_add("interval_filter_size_links", "links", lambda g: baselines.assisted_size(baselines.interval_filter(g)), oracle.over("links", "SELECT count(*) AS n, CAST(8 * (4 + 3 + 3) * count(*) AS BIGINT) AS bytes_stored, 48 * count(*) AS bytes_compact FROM vert"))
 
 
 def batch_sequence(spark: SparkSession, sf: str) -> DataFrame:
@@ -133,20 +140,41 @@ WITH RECURSIVE s AS (
 
 
 def work_counts(spark: SparkSession, sf: str) -> DataFrame:
-    """Batches, supersteps, messages, candidates and skipped sources of the batched construction."""
+    """Batches, skipped sources, messages and candidates of the batched construction, and messages and candidates of the unbatched one."""
     rows = []
     for name in ("links", "transitions"):
-        m = labels.batched_refine(loaded(spark, sf, name)).metrics
-        rows.append((name, *(int(m[c]) for c in ("batches", "skipped", "supersteps", "messages", "candidates"))))
-    return spark.createDataFrame(rows, "graph string, batches long, skipped long, supersteps long, messages long, candidates long")
+        g = loaded(spark, sf, name)
+        m = measure.reduction(g)
+        rows.append((name, *(int(m[c]) for c in ("batches", "skipped", "messages", "candidates", "unbatched_messages", "unbatched_candidates"))))
+    return spark.createDataFrame(rows, "graph string, batches long, skipped long, messages long, candidates long, unbatched_messages long, unbatched_candidates long")
 
 
-QUERIES["work_counts_batched"] = work_counts
+def _work_sql(name: str) -> str:
+    fans = "fan AS (SELECT dir, u, count(*) AS k FROM ra GROUP BY 1, 2)"
+    sums = """SELECT '{0}' AS graph, (SELECT CAST(floor(log2(count(*) + 1)) AS BIGINT) FROM rk) AS batches, (SELECT count(*) FROM rk) - (SELECT count(*) FROM source) AS skipped,
+      (SELECT CAST(coalesce(sum(k), 0) AS BIGINT) FROM tried JOIN fan ON fan.dir = tried.dir AND u = v) AS messages, (SELECT count(*) FROM tried) AS candidates,
+      (SELECT CAST(coalesce(sum(k), 0) AS BIGINT) FROM low JOIN fan ON fan.dir = low.dir AND u = v) AS unbatched_messages, (SELECT count(*) FROM low) AS unbatched_candidates"""
+    return f"SELECT * FROM ({oracle.over(name, sums.format(name), oracle.CLOSURE, oracle.BEST, oracle.ENTRIES, oracle.RANKED, oracle.LOW, oracle.BATCHED, fans)})"
 
 
+QUERIES["work_counts_batched"] = work_counts
+ORACLES["work_counts_batched"] = " UNION ALL ".join(map(_work_sql, ("links", "transitions")))
+
 QUERIES["app_regions_to_suppliers"] = workloads.regions_to_suppliers
 ORACLES["app_regions_to_suppliers"] = oracle.over("supply", "SELECT a AS region, count(*) AS suppliers FROM down WHERE b % 8 = 6 GROUP BY 1", "down AS (SELECT r_regionkey * 8::BIGINT + 1 AS a, r_regionkey * 8::BIGINT + 1 AS b FROM region UNION SELECT down.a, arc.dst FROM down JOIN arc ON down.b = arc.src)")
 QUERIES["app_descended_from_toxic"] = workloads.descended_from_toxic
 ORACLES["app_descended_from_toxic"] = oracle.over("copies", "SELECT DISTINCT a AS doc_id FROM clo JOIN labels ON labels.doc_id = b WHERE toxic = 1 AND a <> b", oracle.CLOSURE)
+QUERIES["app_descended_from_benchmark"] = workloads.descended_from_benchmark
+ORACLES["app_descended_from_benchmark"] = oracle.over(
+    "copies",
+    "SELECT DISTINCT a AS doc_id FROM clo JOIN held ON held.doc_id = b",
+    oracle.CLOSURE,
+    "items AS (SELECT item_id, string_split(text, ' ') AS w FROM benchmark)",
+    "docs AS (SELECT doc_id, string_split(replace(text, chr(10), ' '), ' ') AS w FROM documents)",
+    "held AS (SELECT DISTINCT doc_id FROM (SELECT doc_id, array_to_string(w[k:k + 12], ' ') AS phrase FROM (SELECT doc_id, w, unnest(range(1, len(w) - 11)) AS k FROM docs)) JOIN (SELECT array_to_string(w[k:k + 12], ' ') AS phrase FROM (SELECT w, unnest(range(1, len(w) - 11)) AS k FROM items)) USING (phrase))",
+)
 QUERIES["exp9_searches"] = workloads.exp9
+_SEARCHES = """SELECT '{0}' AS graph, method, 'searches' AS metric, CAST(n AS DOUBLE) AS value FROM (SELECT 'closure' AS method, count(*) + (SELECT count(*) FROM rk) AS n FROM clo JOIN rk x ON x.id = a JOIN rk y ON y.id = b WHERE y.rank < x.rank
+    UNION ALL SELECT 'blocked', (SELECT count(*) FROM rk) + count(*) FROM (SELECT DISTINCT source, w FROM low JOIN ra ON low.dir = ra.dir AND low.v = ra.u WHERE low.dir = 'I' AND w < source) UNION ALL SELECT 'inverse', 2 * count(*) FROM rk)"""
+ORACLES["exp9_searches"] = " UNION ALL ".join(f"SELECT * FROM ({oracle.over(n, _SEARCHES.format(n), oracle.CLOSURE, oracle.RANKED, oracle.LOW)})" for n in workloads.SEARCHED)
 

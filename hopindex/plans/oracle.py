@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from hopindex.plans.inputs import PARTNERS
 from hopindex.sources.workload_graphs import SQL, vertices_sql
 
 
@@ -27,10 +28,19 @@ RANKED = """ra AS (SELECT 'I' AS dir, x.rank AS u, y.rank AS w FROM arc JOIN rk
 LOW = "low AS (SELECT d AS dir, rank AS source, rank AS v FROM rk, (SELECT unnest(['I', 'O']) AS d) UNION SELECT low.dir, low.source, ra.w FROM low JOIN ra ON low.dir = ra.dir AND low.v = ra.u WHERE ra.w > low.source)"
 
 
-def pairs(p: int) -> str:
-    """Sampled pairs, all self pairs, and pairs with an id that isn't there."""
-    return f"""pair AS (SELECT s.id * 1000000 + t.id AS qid, s.id AS s, t.id AS t FROM vert s, vert t WHERE (s.id * 7919 + t.id * 104729) % {p} = 0 OR s.id = t.id
-  UNION ALL SELECT -1 - id, id, -1 FROM vert WHERE id % 10 = 0)"""
+PAIRS = f"""place AS (SELECT id, row_number() OVER (ORDER BY id) - 1 AS p, count(*) OVER () AS n FROM vert),
+pair AS (SELECT a.p * {PARTNERS + 1} + k AS qid, a.id AS s, b.id AS t FROM (SELECT *, unnest(range(0, {PARTNERS + 1})) AS k FROM place) a
+  JOIN place b ON b.p = CASE WHEN k = {PARTNERS} THEN a.p ELSE (a.p * 7919 + k * 104729 + 1) % a.n END
+  UNION ALL SELECT -1 - p, id, -1 FROM place WHERE p % 10 = 0)"""
+#: Batches of b = k = 2: each rank's batch begins at the largest 2^(j+1) - 1 that is no larger. Sources are what no label of
+#: earlier batches covers; a search goes on unless such a label of its source and one of the vertex share a hub.
+BATCHED = """hubs AS (SELECT dir, o.rank AS owner, h.rank AS hub FROM entries JOIN rk o ON o.id = owner JOIN rk h ON h.id = hub),
+batch AS (SELECT rank, (1 << CAST(floor(log2(rank + 1)) AS INTEGER)) - 1 AS low FROM rk),
+source AS (SELECT rank, low FROM batch WHERE NOT EXISTS (SELECT 1 FROM hubs x JOIN hubs y ON x.hub = y.hub AND x.owner = y.owner WHERE x.dir = 'I' AND y.dir = 'O' AND x.owner = rank AND x.hub < low)),
+known AS (SELECT DISTINCT s.dir, s.owner AS source, t.owner AS v FROM hubs s JOIN hubs t ON s.hub = t.hub AND s.dir <> t.dir JOIN batch ON batch.rank = s.owner WHERE s.hub < low),
+tried AS (SELECT d AS dir, rank AS source, rank AS v FROM source, (SELECT unnest(['I', 'O']) AS d)
+  UNION SELECT t.dir, t.source, ra.w FROM tried t JOIN ra ON t.dir = ra.dir AND t.v = ra.u WHERE ra.w > t.source
+  AND NOT EXISTS (SELECT 1 FROM known WHERE known.dir <> t.dir AND known.source = t.source AND known.v = ra.w))"""
 
 
 def over(name: str, select: str, *more: str, part: str | None = None) -> str:
@@ -45,5 +55,5 @@ def entries(name: str, part: str | None = None) -> str:
     return over(name, "SELECT dir, owner, hub FROM entries", CLOSURE, BEST, ENTRIES, part=part)
 
 
-def answers(name: str, p: int, extra: str = "") -> str:
-    return over(name, f"SELECT qid, s, t, EXISTS (SELECT 1 FROM clo WHERE a = s AND b = t) AS reachable{extra} FROM pair", CLOSURE, pairs(p))
+def answers(name: str, extra: str = "") -> str:
+    return over(name, f"SELECT qid, s, t, EXISTS (SELECT 1 FROM clo WHERE a = s AND b = t) AS reachable{extra} FROM pair", CLOSURE, PAIRS)

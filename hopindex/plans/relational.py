@@ -33,14 +33,8 @@ def broadcast_join(spark: SparkSession, sf: str) -> DataFrame:
     return table(spark, sf, "customer", "c_nationkey").join(F.broadcast(nations), F.col("c_nationkey") == F.col("n_nationkey")).groupBy("n_nationkey").agg(F.count(F.lit(1)).alias("customers"))
 
 
-@_query("SELECT l_orderkey, l_linenumber, o_custkey FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_partkey % 50 = 0")
-def shuffle_join(spark: SparkSession, sf: str) -> DataFrame:
-    lines = table(spark, sf, "lineitem", "l_orderkey", "l_linenumber", "l_partkey").filter("l_partkey % 50 = 0").drop("l_partkey")
-    return lines.join(table(spark, sf, "orders", "o_orderkey", "o_custkey").hint("merge"), F.col("l_orderkey") == F.col("o_orderkey")).drop("o_orderkey")
-
-
 @_query("SELECT l_orderkey, l_linenumber, o_custkey FROM lineitem JOIN orders ON l_orderkey = o_orderkey")
-def shuffle_join_whole(spark: SparkSession, sf: str) -> DataFrame:
+def shuffle_join(spark: SparkSession, sf: str) -> DataFrame:
     lines = table(spark, sf, "lineitem", "l_orderkey", "l_linenumber")
     return lines.join(table(spark, sf, "orders", "o_orderkey", "o_custkey").hint("merge"), F.col("l_orderkey") == F.col("o_orderkey")).drop("o_orderkey")
 
@@ -61,15 +55,8 @@ def outer_join(spark: SparkSession, sf: str) -> DataFrame:
     return table(spark, sf, "customer", "c_custkey").join(orders, F.col("c_custkey") == F.col("o_custkey"), "left").select("c_custkey", F.coalesce("orders", F.lit(0)).alias("orders"))
 
 
-@_query("SELECT coalesce(p_partkey, l_partkey) AS part, l_partkey IS NULL AS unsold FROM (SELECT p_partkey FROM part WHERE p_size < 20) FULL JOIN (SELECT DISTINCT l_partkey FROM lineitem WHERE l_partkey % 3 = 0) ON p_partkey = l_partkey")
-def full_join(spark: SparkSession, sf: str) -> DataFrame:
-    sold = table(spark, sf, "lineitem", "l_partkey").filter("l_partkey % 3 = 0").distinct()
-    parts = table(spark, sf, "part", "p_partkey", "p_size").filter("p_size < 20").drop("p_size")
-    return parts.join(sold, F.col("p_partkey") == F.col("l_partkey"), "full").select(F.coalesce("p_partkey", "l_partkey").alias("part"), F.col("l_partkey").isNull().alias("unsold"))
-
-
 @_query("SELECT coalesce(p_partkey, l_partkey) AS part, l_partkey IS NULL AS unsold, p_partkey IS NULL AS large FROM (SELECT p_partkey FROM part WHERE p_size < 20) FULL JOIN (SELECT DISTINCT l_partkey FROM lineitem) ON p_partkey = l_partkey")
-def full_join_whole(spark: SparkSession, sf: str) -> DataFrame:
+def full_join(spark: SparkSession, sf: str) -> DataFrame:
     sold = table(spark, sf, "lineitem", "l_partkey").distinct()
     parts = table(spark, sf, "part", "p_partkey", "p_size").filter("p_size < 20").drop("p_size")
     return parts.join(sold, F.col("p_partkey") == F.col("l_partkey"), "full").select(F.coalesce("p_partkey", "l_partkey").alias("part"), F.col("l_partkey").isNull().alias("unsold"), F.col("p_partkey").isNull().alias("large"))
@@ -96,22 +83,13 @@ def interval_join(spark: SparkSession, sf: str) -> DataFrame:
     return a.join(b, ["o_custkey", "bin"]).filter((F.col("o_orderkey") < F.col("k2")) & (F.abs(F.col("day") - F.col("d2")) <= 30)).agg(F.count(F.lit(1)).alias("pairs"))
 
 
-@_query("""SELECT event_id, (SELECT max(p.event_id) FROM events p WHERE p.user_id = e.user_id AND p.event_type = 'login' AND (p.ts, p.event_id) < (e.ts, e.event_id)
-  AND NOT EXISTS (SELECT 1 FROM events q WHERE q.user_id = e.user_id AND q.event_type = 'login' AND (q.ts, q.event_id) < (e.ts, e.event_id) AND (q.ts, q.event_id) > (p.ts, p.event_id))) AS last_login
-  FROM events e WHERE event_type <> 'login' AND event_id % 10 = 0""")
+@_query("""SELECT event_id, last_signup FROM (SELECT event_id, event_type, last_value(CASE WHEN event_type = 'signup' THEN event_id END IGNORE NULLS)
+  OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS last_signup FROM events) WHERE event_type <> 'signup'""")
 def as_of_join(spark: SparkSession, sf: str) -> DataFrame:
-    """For each event the latest earlier login of its user, by one window."""
+    """For each event the latest earlier signup of its user, by one window."""
     w = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
-    rows = table(spark, sf, "events", "event_id", "user_id", "event_type", "ts").withColumn("last_login", F.last(F.when(F.col("event_type") == "login", F.col("event_id")), ignorenulls=True).over(w))
-    return rows.filter("event_type <> 'login' AND event_id % 10 = 0").select("event_id", "last_login")
-
-
-@_query("""SELECT event_id, last_login FROM (SELECT event_id, event_type, last_value(CASE WHEN event_type = 'login' THEN event_id END IGNORE NULLS)
-  OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS last_login FROM events) WHERE event_type <> 'login'""")
-def as_of_join_whole(spark: SparkSession, sf: str) -> DataFrame:
-    w = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
-    rows = table(spark, sf, "events", "event_id", "user_id", "event_type", "ts").withColumn("last_login", F.last(F.when(F.col("event_type") == "login", F.col("event_id")), ignorenulls=True).over(w))
-    return rows.filter("event_type <> 'login'").select("event_id", "last_login")
+    rows = table(spark, sf, "events", "event_id", "user_id", "event_type", "ts").withColumn("last_signup", F.last(F.when(F.col("event_type") == "signup", F.col("event_id")), ignorenulls=True).over(w))
+    return rows.filter("event_type <> 'signup'").select("event_id", "last_signup")
 
 
 @_query("SELECT c_nationkey AS k FROM customer UNION SELECT s_nationkey FROM supplier")
@@ -172,15 +150,8 @@ def rankings(spark: SparkSession, sf: str) -> DataFrame:
     return rows.select("o_orderkey", *(f.over(w).cast("long").alias(c) for f, c in ((F.rank(), "r"), (F.dense_rank(), "d"))), F.ntile(4).over(Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")).cast("long").alias("q"))
 
 
-@_query("SELECT l_partkey, n, CAST(sum(n) OVER (ORDER BY n DESC, l_partkey ROWS UNBOUNDED PRECEDING) AS BIGINT) AS running FROM (SELECT l_partkey, count(*) AS n FROM lineitem WHERE l_partkey <= 100 GROUP BY 1)")
-def running_share(spark: SparkSession, sf: str) -> DataFrame:
-    """How many of the busiest parts cover how many lines. A hundred parts, so one task may order them."""
-    w = Window.orderBy(F.col("n").desc(), "l_partkey").rowsBetween(Window.unboundedPreceding, 0)
-    return table(spark, sf, "lineitem", "l_partkey").filter("l_partkey <= 100").groupBy("l_partkey").agg(F.count(F.lit(1)).alias("n")).withColumn("running", F.sum("n").over(w))
-
-
 @_query("SELECT l_partkey, n, CAST(sum(n) OVER (ORDER BY n DESC, l_partkey ROWS UNBOUNDED PRECEDING) AS BIGINT) AS running FROM (SELECT l_partkey, count(*) AS n FROM lineitem GROUP BY 1)")
-def running_share_whole(spark: SparkSession, sf: str) -> DataFrame:
+def running_share(spark: SparkSession, sf: str) -> DataFrame:
     """How many of the busiest parts cover how many lines, over all parts."""
     parts = table(spark, sf, "lineitem", "l_partkey").groupBy("l_partkey").agg(F.count(F.lit(1)).alias("n"))
     return order.running_sum_of(parts, [F.col("n").desc(), F.col("l_partkey").asc()], "n", "running")
@@ -215,14 +186,36 @@ def dates(spark: SparkSession, sf: str) -> DataFrame:
     return rows.agg(F.count(F.lit(1)).alias("n"))
 
 
-@_query("SELECT event_id, json_valid(props) AS sound, len(json_keys(props)) AS keys FROM events WHERE event_id % 5 = 0")
-def json(spark: SparkSession, sf: str) -> DataFrame:
-    rows = table(spark, sf, "events", "event_id", "props").filter("event_id % 5 = 0")
-    return rows.select("event_id", F.try_parse_json("props").isNotNull().alias("sound"), F.size(F.json_object_keys("props")).cast("long").alias("keys"))
+@_query("SELECT CAST(date_trunc('week', o_orderdate) AS DATE) AS week, count(*) AS n, min(date_diff('day', CAST(o_orderdate AS DATE), DATE '2000-01-01')) AS days FROM orders GROUP BY 1")
+def weeks(spark: SparkSession, sf: str) -> DataFrame:
+    rows = table(spark, sf, "orders", "o_orderdate").groupBy(F.date_trunc("week", "o_orderdate").cast("date").alias("week"))
+    return rows.agg(F.count(F.lit(1)).alias("n"), F.min(F.datediff(F.lit("2000-01-01").cast("date"), F.to_date("o_orderdate"))).cast("long").alias("days"))
+
+
+@_query("SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, CAST(json_extract_string(props, '$.k') AS BIGINT) * 2 AS twice, '{\"event_id\":' || event_id || '}' AS packed FROM events")
+def json_fields(spark: SparkSession, sf: str) -> DataFrame:
+    rows = table(spark, sf, "events", "event_id", "props")
+    return rows.select("event_id", F.get_json_object("props", "$.k").cast("long").alias("k"), (F.from_json("props", "k long")["k"] * 2).alias("twice"), F.to_json(F.struct("event_id")).alias("packed"))
+
+
+@_query("""SELECT o_custkey, max(CASE WHEN o_orderstatus = 'F' THEN n END) AS f, count(*) AS keys, CAST(sum(n) AS BIGINT) AS total
+  FROM (SELECT o_custkey, o_orderstatus, count(*) AS n FROM orders GROUP BY 1, 2) GROUP BY 1""")
+def maps(spark: SparkSession, sf: str) -> DataFrame:
+    counts = table(spark, sf, "orders", "o_custkey", "o_orderstatus").groupBy("o_custkey", "o_orderstatus").agg(F.count(F.lit(1)).alias("n"))
+    held = counts.groupBy("o_custkey").agg(F.map_from_entries(F.collect_list(F.struct("o_orderstatus", "n"))).alias("m"))
+    whole = F.map_concat(F.map_filter("m", lambda k, _: k == "F"), F.map_filter("m", lambda k, _: k != "F"))
+    return held.select("o_custkey", F.try_element_at("m", F.lit("F")).alias("f"), F.size(F.map_keys(whole)).cast("long").alias("keys"), F.aggregate(F.map_values(whole), F.lit(0).cast("long"), lambda a, x: a + x).alias("total"))
+
+
+@_query("SELECT l_returnflag, quantile_disc(l_partkey, 0.5) AS half, quantile_disc(l_partkey, 0.95) AS most FROM lineitem GROUP BY 1")
+def percentiles(spark: SparkSession, sf: str) -> DataFrame:
+    rows = table(spark, sf, "lineitem", "l_returnflag", "l_partkey")
+    at = lambda p: F.expr(f"percentile_disc({p}) WITHIN GROUP (ORDER BY l_partkey)").cast("long")
+    return rows.groupBy("l_returnflag").agg(at(0.5).alias("half"), at(0.95).alias("most"))
 
 
 @_query("SELECT event_id, json_valid(props) AS sound, len(json_keys(props)) AS keys FROM events")
-def json_whole(spark: SparkSession, sf: str) -> DataFrame:
+def json(spark: SparkSession, sf: str) -> DataFrame:
     rows = table(spark, sf, "events", "event_id", "props")
     return rows.select("event_id", F.try_parse_json("props").isNotNull().alias("sound"), F.size(F.json_object_keys("props")).cast("long").alias("keys"))
 

@@ -10,27 +10,49 @@ from pyspark.sql import functions as F
 from hopindex.operators import baselines, graphs, index, labels, measure, search
 from hopindex.operators.graphs import DirectedGraph
 from hopindex.plans.inputs import loaded, sampled_pairs
-from hopindex.session import durable
+from hopindex.session import RunOptions, durable
 from hopindex.sources.tables import table
 
 Row = tuple[str, str, str, float]
 TIDY = "graph string, method string, metric string, value double"
 #: What stands in for the six graphs of the ablations.
 SIX = ("basket", "supply", "links", "copies", "transitions", "nearest")
+#: What stands in for the larger graphs, on which methods are compared with baselines.
+FOUR = ("basket", "links", "copies", "nearest")
+#: Graphs whose searches exp9 counts, and the constructions that the ablations compare.
+SEARCHED, METHODS = ("links", "transitions"), ("blocked", "inverse", "batched")
 
 
 def _tidy(spark: SparkSession, rows: Iterable[Row]) -> DataFrame:
     return spark.createDataFrame([(g, m, k, float(v)) for g, m, k, v in rows], TIDY)
 
 
-def _built(name: str, g: DirectedGraph, method: str, cutoff_s: float, label: str | None = None, **options) -> tuple[list[Row], labels.LabelResult | None]:
-    (result, seconds, status) = measure.timed(lambda: labels.build(g, method, **options), cutoff_s)
-    rows: list[Row] = [(name, label or method, "index_s", seconds if status == "ok" else float("inf") if status == "INF" else float("nan"))]
+def _seconds(seconds: float, status: str) -> float:
+    """Infinity for a run that the cut-off stopped, not a number for one that a size guard or memory refused."""
+    return seconds if status == "ok" else float("inf") if status == "INF" else float("nan")
+
+
+def _built(spark: SparkSession, name: str, g: DirectedGraph, method: str, cutoff_s: float, label: str | None = None, **options) -> tuple[list[Row], labels.LabelResult | None]:
+    if method in ("batched", "inverse", "blocked"):
+        options.setdefault("opts", RunOptions(measure=True))
+    result, seconds, status = measure.timed(lambda: labels.build(g, method, **options), cutoff_s, spark)
+    rows: list[Row] = [(name, label or method, "index_s", _seconds(seconds, status))]
     if result is not None:
         rows += [(name, label or method, k, v) for k, v in result.metrics.items()]
     return rows, result
 
 
+def _with_ratios(tidy: DataFrame, *wanted: tuple[str, str, str]) -> DataFrame:
+    """tidy, and rows of graph "all": the mean, least and most of metric's ratios over / under, graph by graph."""
+    tidy = durable(tidy)
+    out = tidy
+    for metric, over, under in wanted:
+        r = measure.ratios(tidy, metric, over, under)
+        parts = F.explode(F.array(*(F.struct(F.lit(f"{metric}_{c}").alias("metric"), F.col(c).cast("double").alias("value")) for c in ("mean_ratio", "least", "most", "graphs")))).alias("x")
+        out = out.unionByName(r.select(parts).select(F.lit("all").alias("graph"), F.lit(f"{over}/{under}").alias("method"), "x.metric", "x.value").filter("value IS NOT NULL"))
+    return out
+
+
 def exp0(spark: SparkSession, sf: str, names: Iterable[str]) -> DataFrame:
     """Sizes of the graphs."""
     rows: list[Row] = []
@@ -40,92 +62,121 @@ def exp0(spark: SparkSession, sf: str, names: Iterable[str]) -> DataFrame:
     return _tidy(spark, rows)
 
 
-def exp1(spark: SparkSession, sf: str, names: Iterable[str] = ("links", "transitions"), cutoff_s: float = 7200, every: int = 101) -> DataFrame:
-    """Serial against batched: index time, size, query time, and how many entries differ. Not a number: refused by the size guard."""
+def exp1(spark: SparkSession, sf: str, names: Iterable[str] = FOUR, cutoff_s: float = 7200) -> DataFrame:
+    """Serial against batched: index time, size, query time, how many entries differ, and the ratio of times."""
     rows: list[Row] = []
     for name in names:
         g, results = loaded(spark, sf, name), {}
+        asked = durable(sampled_pairs(g))
         for method in ("serial", "batched"):
-            own, result = _built(name, g, method, cutoff_s)
+            own, result = _built(spark, name, g, method, cutoff_s)
             rows += own
             if result is not None:
                 results[method] = result
                 packed = durable(index.pack(result))
                 rows += [(name, method, k, v) for k, v in measure.size(packed).first().asDict().items()]
-                rows += [(name, method, k, v) for k, v in measure.query_time(packed, sampled_pairs(g, every), reps=1).items()]
+                rows += [(name, method, k, v) for k, v in measure.query_time(packed, asked, reps=1).items()]
         if len(results) == 2:
             rows.append((name, "both", "entries_that_differ", index.diff(results["serial"].to_ids(), results["batched"].to_ids()).count()))
-    return _tidy(spark, rows)
+    return _with_ratios(_tidy(spark, rows), ("index_s", "serial", "batched"))
 
 
-def exp2(spark: SparkSession, sf: str, names: Iterable[str] = ("links", "transitions"), every: int = 101) -> DataFrame:
-    """The assisting index, on one machine and distributed, against labels: index time, bytes, query time, share searched."""
+def exp2(spark: SparkSession, sf: str, names: Iterable[str] = FOUR, cutoff_s: float = 7200, most_moves: int = 300) -> DataFrame:
+    """The assisting index, on one machine and distributed (by levels, and depth-first by a token), against labels: index
+    time, bytes, query time, share searched, and ratios."""
     rows: list[Row] = []
     for name in names:
         g = loaded(spark, sf, name)
-        asked = durable(sampled_pairs(g, every))
-        n = asked.count()
-        own, result = _built(name, g, "batched", 7200)
+        asked = durable(sampled_pairs(g))
+        n = max(1, asked.count())
+        own, result = _built(spark, name, g, "batched", cutoff_s)
         rows += own
-        packed = durable(index.pack(result))
-        rows.append((name, "batched", "bytes", measure.size(packed).first()["bytes_compact"]))
-        rows.append((name, "batched", "query_s", measure.timed(lambda p=packed, a=asked: index.query(p, a).agg(F.count("reachable")).first())[1] / n))
-        idx, seconds, _ = measure.timed(lambda g=g: baselines.interval_filter(g))
-        rows += [(name, "assisted_distributed", "index_s", seconds), (name, "assisted_distributed", "bytes", baselines.assisted_size(idx).first()["bytes"])]
-        answers, seconds, _ = measure.timed(lambda g=g, i=idx, a=asked: durable(baselines.assisted_query(g, i, a)))
-        rows += [(name, "assisted_distributed", "query_s", seconds / n), (name, "assisted_distributed", "searched_share", answers.filter("searched").count() / n)]
-        _, seconds, status = measure.timed(lambda g=g, a=asked: baselines.assisted_local(g, a).agg(F.count("reachable")).first())
-        rows.append((name, "assisted_local", "index_and_query_s", seconds if status == "ok" else float("nan")))
-    return _tidy(spark, rows)
-
-
-def exp3(spark: SparkSession, sf: str, names: Iterable[str] = ("links", "transitions"), threads: int = 4) -> DataFrame:
+        if result is not None:
+            packed = durable(index.pack(result))
+            rows.append((name, "batched", "bytes", measure.size(packed).first()["bytes_compact"]))
+            rows.append((name, "batched", "query_s", measure.timed(lambda p=packed, a=asked: index.query(p, a).agg(F.count("reachable")).first())[1] / n))
+            rows += [(name, "batched", k, v) for k, v in measure.query_time(packed, asked, reps=1).items()]
+        for method, forest in (("assisted_distributed", "bfs"), ("assisted_depth_first", "dfs")):
+            build = lambda g=g, f=forest: durable(baselines.intervals(g, forest=f, most_moves=most_moves).join(baselines.filters(g), "id"))
+            idx, seconds, status = measure.timed(build, cutoff_s, spark)
+            rows.append((name, method, "index_s", _seconds(seconds, status)))
+            if idx is None:
+                continue
+            rows.append((name, method, "bytes", baselines.assisted_size(idx).first()["bytes_compact"]))
+            answers, seconds, status = measure.timed(lambda g=g, i=idx, a=asked: durable(baselines.assisted_query(g, i, a)), cutoff_s, spark)
+            rows.append((name, method, "query_s", _seconds(seconds, status) / n))
+            if answers is not None:
+                rows.append((name, method, "searched_share", answers.filter("searched").count() / n))
+        for metric, ask in (("index_s", asked.limit(0)), ("index_and_query_s", asked)):
+            _, seconds, status = measure.timed(lambda g=g, a=ask: baselines.assisted_local(g, a).agg(F.count("reachable")).first(), cutoff_s, spark)
+            rows.append((name, "assisted_local", metric, _seconds(seconds, status)))
+        rows.append((name, "assisted_local", "query_s", max(0.0, rows[-1][3] - rows[-2][3]) / n))
+    wanted = [(metric, f"assisted_{k}", "batched") for metric in ("index_s", "query_s") for k in ("local", "distributed", "depth_first")]
+    return _with_ratios(_tidy(spark, rows), *wanted, ("bytes", "assisted_distributed", "batched"))
+
+
+def exp3(spark: SparkSession, sf: str, names: Iterable[str] = FOUR, threads: int = 4, cutoff_s: float = 7200) -> DataFrame:
     """Shared memory against the distributed form."""
     rows: list[Row] = []
     for name in names:
         g = loaded(spark, sf, name)
         for method, options in (("local", {"threads": threads}), ("batched", {})):
-            rows += _built(name, g, method, 7200, **options)[0]
-    return _tidy(spark, rows)
+            rows += _built(spark, name, g, method, cutoff_s, **options)[0]
+    return _with_ratios(_tidy(spark, rows), ("index_s", "batched", "local"))
 
 
-def exp4(spark: SparkSession, sf: str, names: Iterable[str] = ("links", "transitions"), cutoff_s: float = 7200) -> DataFrame:
-    """Basic, improved and batched: times, split into computing and shuffling, and counts of work."""
+def exp4(spark: SparkSession, sf: str, names: Iterable[str] = SIX, cutoff_s: float = 7200) -> DataFrame:
+    """Basic, improved and batched: times, split into computing and shuffling, counts of work, ratios, and the share of the
+    messages that batches leave."""
     rows: list[Row] = []
     for name in names:
-        g = loaded(spark, sf, name)
-        for method in ("blocked", "inverse", "batched"):
-            (own, _), parts = measure.split(spark, lambda m=method, n=name, g=g: _built(n, g, m, cutoff_s))
+        g, messages = loaded(spark, sf, name), {}
+        for method in METHODS:
+            (own, result), parts = measure.split(spark, lambda m=method, n=name, g=g: _built(spark, n, g, m, cutoff_s))
             rows += own + [(name, method, k, v) for k, v in parts.items()]
-    return _tidy(spark, rows)
+            if result is not None:
+                messages[method] = result.metrics["messages"]
+        if messages.get("inverse") and "batched" in messages:
+            rows.append((name, "batched", "messages_left", messages["batched"] / messages["inverse"]))
+    return _with_ratios(_tidy(spark, rows), ("index_s", "blocked", "inverse"), ("index_s", "inverse", "batched"), ("messages", "inverse", "batched"))
 
 
-def exp5(times: dict[int, float], name: str, spark: SparkSession) -> DataFrame:
-    """Speed-ups from index times by number of cores; each time is of a session with so many (bench.py --cores)."""
-    return _tidy(spark, [(name, "batched", f"speedup_{c}", times[min(times)] / t) for c, t in sorted(times.items())])
+def exp5(times: dict[tuple[str, str], dict[int, float]], spark: SparkSession) -> DataFrame:
+    """Speed-ups over the fewest cores, from index times by graph, method and cores: hopindex.plans.cores runs a session for each."""
+    rows: list[Row] = []
+    for (name, method), by in sorted(times.items()):
+        rows += [(name, method, f"index_s_{c}", t) for c, t in sorted(by.items())]
+        rows += [(name, method, f"speedup_{c}", by[min(by)] / t) for c, t in sorted(by.items())]
+    return _tidy(spark, rows)
 
 
-def exp6(spark: SparkSession, sf: str, names: Iterable[str] = ("links",), groups: int = 5) -> DataFrame:
-    """The batched construction on 1/5 to 5/5 of the arcs."""
+def _swept(spark: SparkSession, sf: str, names: Iterable[str], methods: Iterable[str], cutoff_s: float, variants) -> DataFrame:
+    """variants(g) gives (label, graph, options) of each run."""
     rows: list[Row] = []
     for name in names:
         g = loaded(spark, sf, name)
-        for part in range(1, groups + 1):
-            rows += _built(name, graphs.edge_fraction(g, part, groups), "batched", 7200, label=f"batched_{part}_of_{groups}")[0]
+        for method in methods:
+            for label, graph, options in variants(g):
+                rows += _built(spark, name, graph, method, cutoff_s, label=label.format(method), **options)[0]
     return _tidy(spark, rows)
 
 
-def exp7(spark: SparkSession, sf: str, names: Iterable[str] = ("links",), sizes: Iterable[int] = (1, 2, 4, 8, 16, 32, 64, 128)) -> DataFrame:
+def exp6(spark: SparkSession, sf: str, names: Iterable[str] = SIX, groups: int = 5, methods: Iterable[str] = METHODS, cutoff_s: float = 7200) -> DataFrame:
+    """All methods on 1/5 to 5/5 of the arcs."""
+    return _swept(spark, sf, names, methods, cutoff_s, lambda g: [(f"{{}}_{part}_of_{groups}", graphs.edge_fraction(g, part, groups), {}) for part in range(1, groups + 1)])
+
+
+def exp7(spark: SparkSession, sf: str, names: Iterable[str] = SIX, sizes: Iterable[int] = (1, 2, 4, 8, 16, 32, 64, 128), cutoff_s: float = 7200) -> DataFrame:
     """The first batch's size b."""
-    return _tidy(spark, [r for n in names for g in [loaded(spark, sf, n)] for b in sizes for r in _built(n, g, "batched", 7200, label=f"b={b}", b=b)[0]])
+    return _swept(spark, sf, names, ["batched"], cutoff_s, lambda g: [(f"b={b}", g, {"b": b}) for b in sizes])
 
 
-def exp8(spark: SparkSession, sf: str, names: Iterable[str] = ("links",), factors: Iterable[float] = (1, 1.5, 2, 2.5, 3, 3.5, 4)) -> DataFrame:
+def exp8(spark: SparkSession, sf: str, names: Iterable[str] = SIX, factors: Iterable[float] = (1, 1.5, 2, 2.5, 3, 3.5, 4), cutoff_s: float = 7200) -> DataFrame:
     """The batches' growth k; 1 is the pathological one."""
-    return _tidy(spark, [r for n in names for g in [loaded(spark, sf, n)] for k in factors for r in _built(n, g, "batched", 7200, label=f"k={k:g}", k=k)[0]])
+    return _swept(spark, sf, names, ["batched"], cutoff_s, lambda g: [(f"k={k:g}", g, {"k": k}) for k in factors])
 
 
-def exp9(spark: SparkSession, sf: str, names: Iterable[str] = ("links", "transitions")) -> DataFrame:
+def exp9(spark: SparkSession, sf: str, names: Iterable[str] = SEARCHED) -> DataFrame:
     """Searches a vertex needs, by method, summed over the graph."""
     rows: list[Row] = []
     for name in names:
@@ -147,3 +198,16 @@ def descended_from_toxic(spark: SparkSession, sf: str) -> DataFrame:
     g = loaded(spark, sf, "copies")
     toxic = table(spark, sf, "labels", F.col("doc_id").alias("id"), "toxic").filter("toxic = 1").select("id").join(g.vertices, "id", "left_semi")
     return search.reach(g, toxic, "in").filter("v <> source").select(F.col("v").alias("doc_id")).distinct()
+
+
+def descended_from_benchmark(spark: SparkSession, sf: str, words: int = 13) -> DataFrame:
+    """(doc_id): documents with a passage of `words` words of a benchmark item, and those that share a line, through any
+    number of others, with an earlier one of these."""
+    windows = F.explode(F.transform(F.sequence(F.lit(1), F.size("w") - words + 1), lambda k: F.array_join(F.slice("w", k, words), " "))).alias("phrase")
+    cut = lambda df: df.filter(F.size("w") >= words)
+    items = cut(table(spark, sf, "benchmark", F.split("text", " ").alias("w"))).select(windows).distinct()
+    docs = cut(table(spark, sf, "documents", "doc_id", F.split(F.replace("text", F.lit("\n"), F.lit(" ")), " ").alias("w"))).select("doc_id", windows)
+    held = durable(docs.join(items, "phrase", "left_semi").select(F.col("doc_id").alias("id")).distinct())
+    g = loaded(spark, sf, "copies")
+    found = search.reach(g, held.join(g.vertices, "id", "left_semi"), "in")
+    return found.select(F.col("v").alias("doc_id")).distinct()

@@ -8,7 +8,8 @@ import zipfile
 from dataclasses import dataclass
 from pathlib import Path
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
+from pyspark.sql import functions as F
 
 
 def local_session(cores: int = 8, name: str = "hopindex") -> SparkSession:
@@ -29,20 +30,20 @@ def local_session(cores: int = 8, name: str = "hopindex") -> SparkSession:
 class RunOptions:
     """How iterative methods run; labels never depend on it.
 
-    max_steps ends a search that takes too many levels. early_check refutes candidates while searching.
-    broadcast_rows is the most rows of a side that may be broadcast. refute: "packed" compares arrays of
-    hubs, "pairs" joins single hubs and needs no list of a vertex in one place. Searches of graphs
-    with at most few_arcs arcs that can't have more than few_visits visits run in one task each step: then no
-    step shuffles. merge_every: levels between two merges of the visited set.
+    max_steps: a search that isn't done after so many levels is an error. early_check refutes candidates while searching.
+    broadcast_rows is the most rows of a side that may be broadcast; other sides are shuffled. salt: parts that the arcs of
+    a vertex are dealt to where arcs stay in buckets, so that a hub's lie in several; a frontier is copied as often.
+    bucket_arcs: arcs of a bucket. merge_every: how many parts of the visited set are merged to one. measure: count
+    messages, which is a job a batch.
     """
 
     max_steps: int = 1_000_000
     early_check: bool = False
     broadcast_rows: int = 100_000
-    refute: str = "packed"
-    few_arcs: int = 200_000
-    few_visits: int = 2_000_000
+    salt: int = 1
+    bucket_arcs: int = 4_000_000
     merge_every: int = 10
+    measure: bool = False
 
 
 #: Runtime setting: whether an execution's shuffle files go when it ends.
@@ -86,6 +87,14 @@ def durable(df: DataFrame) -> DataFrame:
     return DataFrame(spark._jsparkSession.internalCreateDataFrame(java.queryExecution().toRdd(), java.schema(), False), spark)
 
 
+def counted(df: DataFrame) -> tuple[DataFrame, int]:
+    """durable(df) and its number of rows, observed while they are written."""
+    seen = Observation()
+    kept = durable(df.observe(seen, F.count(F.lit(1)).alias("rows")))
+    said = seen._jo.getOrEmpty().get("rows")
+    return kept, int(said.get()) if said.isDefined() else kept.count()
+
+
 def release(*frames: DataFrame) -> None:
     """Deletes what durable() wrote for these frames, or for those they are projections of: nothing will read it again."""
     for df in frames:

@@ -16,8 +16,20 @@ def table(spark: SparkSession, sf_dir: str, name: str, *cols: str) -> DataFrame:
 
 
 def edge_list(spark: SparkSession, path: str, sep: str = "\t", comment: str = "#") -> DataFrame:
-    """(src, dst) of a text file of pairs; lines that begin with `comment`, and lines that aren't two numbers, go."""
-    return spark.read.csv(path, schema=EDGE, sep=sep, comment=comment, mode="DROPMALFORMED", ignoreLeadingWhiteSpace=True, ignoreTrailingWhiteSpace=True).dropna()
+    """(src, dst) of a text file of pairs; lines that begin with `comment` go, and those that aren't two numbers, which
+    rejected_lines() gives."""
+    return _lines(spark, path, sep, comment).filter("bad IS NULL").select("src", "dst").dropna()
+
+
+def rejected_lines(spark: SparkSession, path: str, sep: str = "\t", comment: str = "#") -> DataFrame:
+    """(line): the lines that edge_list() leaves out; one that lacks a number is given by what it has."""
+    rows = _lines(spark, path, sep, comment).filter("bad IS NOT NULL OR src IS NULL OR dst IS NULL")
+    return rows.select(F.coalesce("bad", F.concat_ws(sep, "src", "dst")).alias("line"))
+
+
+def _lines(spark: SparkSession, path: str, sep: str, comment: str) -> DataFrame:
+    schema = T.StructType([*EDGE.fields, T.StructField("bad", T.StringType())])
+    return spark.read.csv(path, schema=schema, sep=sep, comment=comment, mode="PERMISSIVE", columnNameOfCorruptRecord="bad", ignoreLeadingWhiteSpace=True, ignoreTrailingWhiteSpace=True)
 
 
 def edges(spark: SparkSession, path: str, fmt: str) -> DataFrame:
@@ -32,12 +44,33 @@ def write_edges(df: DataFrame, path: str, fmt: str = "parquet", parts: int = 16)
     out.write.mode("overwrite").partitionBy("part").format(fmt).save(path)
 
 
-def skewed(spark: SparkSession, scale: int, degree: int = 8, a: float = 0.57, b: float = 0.19, c: float = 0.19, seed: int = 42) -> DataFrame:
+#: A prime, and numbers below it, of the generator's hash.
+_PRIME, _FACTOR, _STEP, _ADD = 2147483647, 48271, 104729, (12345, 67891)
+
+
+def skewed(spark: SparkSession, scale: int, degree: int = 8, a: int = 57, b: int = 19, c: int = 19, seed: int = 42) -> DataFrame:
     """(src, dst) of a graph of 2**scale vertices and `degree` arcs each on average, before repeats go: each arc
-    picks a quadrant of the matrix bit by bit, by hashes. A few vertices have most of the arcs."""
+    picks a quadrant of the matrix bit by bit, by hashes, with chances of a, b and c in a hundred. A few vertices have most
+    of the arcs. The hash is arithmetic of whole numbers, so that SQL can say the same (skewed_sql)."""
     src = dst = F.lit(0).cast("long")
     for bit in range(scale):
-        u = F.pmod(F.xxhash64(F.col("id"), F.lit(seed), F.lit(bit)), F.lit(1 << 30)) / float(1 << 30)
+        u = (F.col("id") * _FACTOR + bit * _STEP + seed) % _PRIME
+        for add in _ADD:
+            u = (u * u + add) % _PRIME
+        u = u % 100
         src = src + F.when(u >= a + b, 1 << bit).otherwise(0)
         dst = dst + F.when(((u >= a) & (u < a + b)) | (u >= a + b + c), 1 << bit).otherwise(0)
     return spark.range(degree << scale).select(src.alias("src"), dst.alias("dst")).filter("src <> dst").distinct()
+
+
+def skewed_sql(scale: str, degree: int = 8, a: int = 57, b: int = 19, c: int = 19, seed: int = 42) -> str:
+    """The same; scale is an expression of SQL."""
+    u = f"(id * {_FACTOR} + bit * {_STEP} + {seed}) % {_PRIME}"
+    for add in _ADD:
+        u = f"(({u}) * ({u}) + {add}) % {_PRIME}" if add == _ADD[0] else f"(h * h + {add}) % {_PRIME}"
+        if add == _ADD[0]:
+            first = u
+    return f"""SELECT DISTINCT src, dst FROM (SELECT id, CAST(sum(CASE WHEN u >= {a + b} THEN 1 << bit ELSE 0 END) AS BIGINT) AS src,
+      CAST(sum(CASE WHEN (u >= {a} AND u < {a + b}) OR u >= {a + b + c} THEN 1 << bit ELSE 0 END) AS BIGINT) AS dst
+      FROM (SELECT id, bit, ({u}) % 100 AS u FROM (SELECT id, bit, {first} AS h FROM (SELECT id, unnest(range(0, s)) AS bit FROM
+        (SELECT unnest(range(0, {degree} << s)) AS id, s FROM (SELECT CAST({scale} AS INTEGER) AS s))))) GROUP BY id) WHERE src <> dst"""

@@ -8,13 +8,13 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from hopindex.operators.graphs import DirectedGraph, from_edges, typed_id
-from hopindex.sources.tables import skewed, table
+from hopindex.operators.order import successors_of
+from hopindex.sources.tables import skewed, skewed_sql, table
 
 
 def _succession(rows: DataFrame, by: list[str], order: list[str], node: str, keep: str | None = None) -> DataFrame:
-    """Arcs from each row's node to that of the next row of its group."""
-    nxt = F.lead(node).over(Window.partitionBy(*by).orderBy(*order))
-    steps = rows.withColumn("dst", nxt).filter("dst IS NOT NULL")
+    """Arcs from each row's node to that of the next row of its group, however many rows a group has."""
+    steps = successors_of(rows, by, order, node, "dst").filter("dst IS NOT NULL")
     if keep:
         steps = steps.filter(keep)
     return steps.select(F.col(node).alias("src"), "dst").filter("src <> dst")
@@ -73,8 +73,9 @@ def links(spark: SparkSession, sf: str) -> DataFrame:
 def copies(spark: SparkSession, sf: str) -> DataFrame:
     """From a document to the one before it that has the same line, of 20 characters or more."""
     lines = table(spark, sf, "documents", "doc_id", "text").select("doc_id", F.explode(F.split("text", "\n")).alias("line")).filter(F.length("line") >= 20).distinct()
-    back = F.lag("doc_id").over(Window.partitionBy("line").orderBy("doc_id"))
-    return lines.select(F.col("doc_id").alias("src"), back.alias("dst")).filter("dst IS NOT NULL")
+    # A frequent line is no hot group: lines are hashed, then sorted by ranges. The line itself follows, for hashes that agree.
+    hashed = lines.select("doc_id", F.xxhash64("line").alias("h"), "line")
+    return successors_of(hashed, ["h", "line"], ["doc_id"], "doc_id", "later").filter("later IS NOT NULL").select(F.col("later").alias("src"), F.col("doc_id").alias("dst"))
 
 
 def succession(spark: SparkSession, sf: str) -> DataFrame:
@@ -89,13 +90,19 @@ def transitions(spark: SparkSession, sf: str) -> DataFrame:
     return _succession(rows, ["user_id"], ["ts", "event_id"], "state")
 
 
+#: Vectors that nearest() may broadcast, and the fineness of their components.
+MOST_VECTORS, FINE = 50_000, 1 << 20
+
+
 def nearest(spark: SparkSession, sf: str, k: int = 3) -> DataFrame:
-    """From a vector to the k most similar by cosine. All pairs are compared: for small tables only."""
-    v = table(spark, sf, "embeddings", "vec_id", "embedding").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("v"))
-    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-    unit = v.withColumn("n", F.sqrt(dot("v", "v")))
-    a, b = unit.select(F.col("vec_id").alias("src"), F.col("v").alias("p"), F.col("n").alias("np")), unit.select(F.col("vec_id").alias("dst"), F.col("v").alias("q"), F.col("n").alias("nq"))
-    pairs = a.join(F.broadcast(b), F.col("src") != F.col("dst")).select("src", "dst", (dot("p", "q") / (F.col("np") * F.col("nq"))).alias("c"))
+    """From a vector to the k most similar by cosine. All pairs are compared, each task holding one side: refused beyond MOST_VECTORS."""
+    # Components as whole numbers, whose sums are exact in any order: the same neighbours whoever computes them.
+    v = table(spark, sf, "embeddings", "vec_id", "embedding").select("vec_id", F.transform("embedding", lambda x: F.floor(x.cast("double") * FINE)).alias("v"))
+    if (n := v.count()) > MOST_VECTORS:
+        raise ValueError(f"{n} vectors are more than a task may hold ({MOST_VECTORS})")
+    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0).cast("long"), lambda s, x: s + x).cast("double")
+    a, b = v.select(F.col("vec_id").alias("src"), F.col("v").alias("p")), v.select(F.col("vec_id").alias("dst"), F.col("v").alias("q"), F.sqrt(dot("v", "v")).alias("n"))
+    pairs = a.join(F.broadcast(b), F.col("src") != F.col("dst")).select("src", "dst", (dot("p", "q") / F.col("n")).alias("c"))
     rank = F.row_number().over(Window.partitionBy("src").orderBy(F.col("c").desc(), "dst"))
     return pairs.withColumn("r", rank).filter(F.col("r") <= k).select("src", "dst")
 
@@ -108,8 +115,9 @@ def turns(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def skewed_arcs(spark: SparkSession, sf: str) -> DataFrame:
-    """Generated: the same for every scale but for the number of vertices."""
-    return skewed(spark, {"sf0.001": 6, "sf0.01": 8, "sf0.1": 10}.get(sf.rstrip("/").rsplit("/", 1)[-1], 8))
+    """Generated: 2^s vertices, where the parts number 3 to 6 times as many."""
+    parts = table(spark, sf, "part", "p_partkey").count()
+    return skewed(spark, max(1, (max(1, parts) // 3).bit_length() - 1))
 
 
 ARCS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
@@ -129,7 +137,7 @@ def load(spark: SparkSession, sf: str, name: str) -> DirectedGraph:
 
 _LEAD = "SELECT DISTINCT {n} AS src, d AS dst FROM (SELECT *, lead({n}) OVER (PARTITION BY {p} ORDER BY {o}) AS d FROM {t}) WHERE d IS NOT NULL AND d <> {n}"
 
-#: Arcs in SQL. `nearest` hangs on the rounding of sums, and `skewed` on Spark's hash: they have none.
+#: Arcs in SQL.
 SQL: dict[str, str] = {
     "handoff": _LEAD.format(n="o_custkey", p="l_partkey", o="o_orderdate, o_orderkey, l_linenumber, l_suppkey", t="(SELECT * FROM lineitem JOIN orders ON l_orderkey = o_orderkey)"),
     "basket": _LEAD.format(n="l_partkey", p="l_orderkey", o="l_linenumber, l_partkey, l_suppkey, l_returnflag", t="lineitem") + " AND l_returnflag = 'R' AND l_partkey % 3 = 0",
@@ -144,6 +152,10 @@ SQL: dict[str, str] = {
     "transitions": _LEAD.format(n="state", p="user_id", o="ts, event_id", t="(SELECT *, user_id * 10 + ascii(event_type) % 10 AS state FROM events)"),
     "turns": "SELECT a.id AS src, b.id AS dst FROM (SELECT DISTINCT conv_id * 1000 + turn AS id FROM conversations) a JOIN (SELECT DISTINCT conv_id * 1000 + turn AS id, turn FROM conversations) b ON b.id = a.id + 1 AND b.turn > 0",
 }
+SQL["nearest"] = f"""SELECT src, dst FROM (SELECT a.vec_id AS src, b.vec_id AS dst, row_number() OVER (PARTITION BY a.vec_id ORDER BY CAST(list_sum([a.v[i] * b.v[i] FOR i IN range(1, len(a.v) + 1)]) AS DOUBLE) / b.n DESC, b.vec_id) AS r
+    FROM (SELECT vec_id, [CAST(floor(CAST(x AS DOUBLE) * {FINE}) AS BIGINT) FOR x IN embedding] AS v FROM embeddings) a
+    JOIN (SELECT vec_id, v, sqrt(CAST(list_sum([x * x FOR x IN v]) AS DOUBLE)) AS n FROM (SELECT vec_id, [CAST(floor(CAST(x AS DOUBLE) * {FINE}) AS BIGINT) FOR x IN embedding] AS v FROM embeddings)) b ON a.vec_id <> b.vec_id) WHERE r <= 3"""
+SQL["skewed"] = skewed_sql("greatest(1, length(bin(greatest(1, (SELECT count(*) FROM part)) // 3)) - 1)")
 SQL["supply_cycle"] = SQL["supply"] + " UNION SELECT s_suppkey * 8 + 6, s_nationkey * 8::BIGINT + 2 FROM supplier"
 _DECLARED = {"turns": "SELECT conv_id * 1000 + turn AS id FROM conversations", "succession": "SELECT event_id AS id FROM events"}
 

@@ -17,6 +17,7 @@ def packed(spark):
 def test_edge_lists(spark, tmp_path):
     (tmp_path / "e.tsv").write_text("# a comment\n1\t2\nx\ty\n3\t4\n")
     assert sorted(map(tuple, tables.edge_list(spark, str(tmp_path / "e.tsv")).collect())) == [(1, 2), (3, 4)]
+    assert [r["line"] for r in tables.rejected_lines(spark, str(tmp_path / "e.tsv")).collect()] == ["x\ty"]
     arcs = spark.createDataFrame(examples.ARCS, "src long, dst long")
     for fmt in ("json", "orc", "parquet"):
         tables.write_edges(arcs, str(tmp_path / fmt), fmt)
@@ -39,6 +40,8 @@ def test_sql_functions(spark, packed):
     rows = packed.select(F.expr("merged_overlap(l_out, l_in)").alias("m"), F.expr("reaches(l_out, l_in)").alias("r")).collect()
     assert all(r["m"] == r["r"] for r in rows)
     assert packed.agg(F.expr("label_union(l_in)").alias("u")).first()["u"] == [1, 2, 8, 9, 10, 11]
+    spark.sql("SELECT * FROM VALUES (1, array(2L, 3L)), (4, NULL) t(id, ids)").createOrReplaceTempView("held")
+    assert sorted(map(tuple, spark.sql("SELECT n.* FROM held, LATERAL neighbours(id, ids) n").collect())) == [(1, 2), (1, 3)]
     assert [tuple(r) for r in spark.sql("SELECT * FROM batch_ranges(11, 2, 2)").collect()] == [(1, 1, 2), (2, 3, 6), (3, 7, 11)]
 
 

@@ -7,18 +7,16 @@ from hopindex.plans import relational
 SF = "/root/testdata/sf0.001"
 
 
-@pytest.mark.parametrize("name", ["shuffle_join", "full_join", "as_of_join", "running_share", "json"])
+@pytest.mark.parametrize("name", ["shuffle_join", "full_join", "as_of_join", "running_share", "json", "json_fields", "weeks", "maps", "percentiles"])
 def test_whole_tables_as_in_sql(spark, name):
     duckdb = pytest.importorskip("duckdb")
     con = duckdb.connect()
     for t in ("lineitem", "orders", "part", "events"):
         con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{SF}/{t}.parquet'")
-    got = relational.QUERIES[f"rel_{name}_whole"](spark, SF)
-    want = con.execute(relational.ORACLES[f"rel_{name}_whole"])
+    got = relational.QUERIES[f"rel_{name}"](spark, SF)
+    want = con.execute(relational.ORACLES[f"rel_{name}"])
     columns = [c[0] for c in want.description]
     assert sorted(map(repr, map(tuple, got.select(*columns).collect()))) == sorted(map(repr, want.fetchall()))
-    part = relational.QUERIES[f"rel_{name}"](spark, SF)
-    assert got.count() > part.count()
 
 
 def test_running_sum_over_several_ranges(spark):

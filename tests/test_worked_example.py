@@ -59,7 +59,7 @@ def test_all_constructions_agree(g, by_id, method, ranked):
     assert rows(labels.build(g, method, by_id if ranked else None).to_ids()) == examples.entries()
 
 
-@pytest.mark.parametrize("opts", [RunOptions(early_check=True), RunOptions(refute="pairs"), RunOptions(early_check=True, refute="pairs", merge_every=1, broadcast_rows=0)])
+@pytest.mark.parametrize("opts", [RunOptions(early_check=True), RunOptions(broadcast_rows=0), RunOptions(broadcast_rows=20, merge_every=2), RunOptions(early_check=True, merge_every=2, broadcast_rows=0, salt=3)])
 def test_options_change_nothing(g, opts):
     assert rows(labels.inverse_refine(g, opts=opts).to_ids()) == examples.entries()
     assert rows(labels.batched_refine(g, opts=opts).to_ids()) == examples.entries()
