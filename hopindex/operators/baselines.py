@@ -27,7 +27,7 @@ def _answered(pairs: DataFrame, found: DataFrame) -> DataFrame:
 
 
 def _open(new: DataFrame, n: int, found: DataFrame, n_found: int, opts: RunOptions) -> tuple[DataFrame, int]:
-    """Of new visits those of pairs that aren't answered."""
+    """Of rows of pairs (s, t, ...) those that aren't answered."""
     if not n_found:
         return new, n
     side = F.broadcast(found) if n_found <= opts.broadcast_rows else found
@@ -35,22 +35,27 @@ def _open(new: DataFrame, n: int, found: DataFrame, n_found: int, opts: RunOptio
 
 
 def online_bfs(g: DirectedGraph, pairs: DataFrame, opts: RunOptions = RunOptions()) -> DataFrame:
-    """(qid, s, t, reachable) by searching from s. An answered query leaves the frontier. Ids that are no vertices reach nothing."""
+    """(qid, s, t, reachable) by searching from s, once for all that are asked of it. A source whose queries are answered leaves
+    the frontier. Ids that are no vertices reach nothing."""
     arcs = search.gathered(search.plain_arcs(g).filter("dir = 'I'"), opts)
-    first, n = counted(_asked(g, pairs).select(F.lit("I").alias("dir"), "s", "t", F.col("s").alias("v")))
-    seen = search.Parts(first, n, opts.merge_every)
-    hits, h = counted(first.filter("v = t").select("s", "t"))
-    found, steps = search.Parts(hits, h, opts.merge_every), 0
-    frontier, n = _open(first, n, hits, h, opts)
-    while n:
+    asked = durable(_asked(g, pairs))
+    found = search.Parts(*counted(asked.filter("s = t")), opts.merge_every)
+    left, n_left = counted(asked.filter("s <> t"))
+    frontier, n = counted(left.select(F.lit("I").alias("dir"), "s", F.col("s").alias("v")).distinct())
+    seen, steps = search.Parts(frontier, n, opts.merge_every), 0
+    while n and n_left:
         if (steps := steps + 1) > opts.max_steps:
             raise RuntimeError(f"{n} visits are still open after {opts.max_steps} levels")
-        reached = search.followed(arcs, frontier, n, opts).select("dir", "s", "t", F.col("w").alias("v")).distinct()
-        new, m = counted(search.unseen(reached, seen, ["dir", "s", "t", "v"], opts))
-        hits, h = counted(new.filter("v = t").select("s", "t"))
-        seen.add(new, m)
-        found.add(hits, h)
-        frontier, n = _open(new, m, hits, h, opts)
+        reached = search.followed(arcs, frontier, n, opts).select("dir", "s", F.col("w").alias("v")).distinct()
+        frontier, n = counted(search.unseen(reached, seen, ["dir", "s", "v"], opts))
+        seen.add(frontier, n)
+        wanted = left.select("s", F.col("t").alias("v"))
+        hits, h = counted(frontier.join(F.broadcast(wanted) if n_left <= opts.broadcast_rows else wanted, ["s", "v"], "left_semi").select("s", F.col("v").alias("t")))
+        if h:
+            found.add(hits, h)
+            left, n_left = _open(left, n_left, hits, h, opts)
+            waiting = left.select("s").distinct()
+            frontier, n = counted(frontier.join(F.broadcast(waiting) if n_left <= opts.broadcast_rows else waiting, "s", "left_semi"))
     search.forget(arcs)
     return _answered(pairs, found.rows)
 
