@@ -97,20 +97,41 @@ def _sums(keys: np.ndarray, *values: np.ndarray) -> tuple[np.ndarray, ...]:
     return keys[at], order[at], *(np.add.reduceat(v[order], at) if len(at) else v[:0] for v in values)
 
 
-def _columns(order: int) -> int:
-    """Numbers of a row: the words of an n-gram and two counts, or a context and four."""
-    return max(5, order + 2)
+_SCHEMA = "kind int, bucket int, parts array<binary>"
+_ROWS = pa.schema([("kind", pa.int32()), ("bucket", pa.int32()), ("parts", pa.list_(pa.binary()))])
 
 
-def _schema(order: int) -> str:
-    return "kind int, bucket int, " + ", ".join(f"x{i} long" for i in range(_columns(order)))
+def _tight(values: np.ndarray) -> np.ndarray:
+    """Whole numbers from 0 in as few bytes as the largest needs."""
+    most = int(values.max(initial=0))
+    return values.astype(next(t for t in (np.uint8, np.uint16, np.uint32, np.uint64) if most <= np.iinfo(t).max))
 
 
-def _rows(order: int, kind: int, bucket: np.ndarray, numbers: list[np.ndarray]) -> pa.RecordBatch:
-    n, none = len(bucket), np.zeros(len(bucket), np.int64)
-    held = [x.view(np.int64) if x.dtype == np.uint64 else x.astype(np.int64) for x in numbers]
-    held += [none] * (_columns(order) - len(held))
-    return pa.RecordBatch.from_arrays([pa.array(np.full(n, kind, np.int32)), pa.array(bucket.astype(np.int32)), *map(pa.array, held)], ["kind", "bucket", *(f"x{i}" for i in range(len(held)))])
+def _packed(hashes: list[np.ndarray], values: list[np.ndarray]) -> list[bytes]:
+    """Rows of hashes and counts in few bytes: each distinct hash once, places in that list, in order of the first column."""
+    listed, place = np.unique(np.concatenate(hashes), return_inverse=True)
+    place = place.reshape(len(hashes), -1)
+    by = np.argsort(place[0], kind="stable")
+    steps = np.diff(place[0][by], prepend=0)
+    columns = [_tight(x) for x in (steps, *(p[by] for p in place[1:]), *(v[by] for v in values))]
+    return [listed.tobytes(), *(bytes([c.itemsize]) + c.tobytes() for c in columns)]
+
+
+def _unpacked(parts: list[bytes], hashes: int) -> list[np.ndarray]:
+    """The columns of _packed(): hashes, then counts."""
+    listed = np.frombuffer(parts[0], np.uint64)
+    columns = [np.frombuffer(p, f"u{p[0]}", offset=1).astype(np.int64) for p in parts[1:]]
+    columns[0] = np.cumsum(columns[0])
+    return [listed[c] for c in columns[:hashes]] + columns[hashes:]
+
+
+def _dealt(kind: int, bucket: np.ndarray, hashes: list[np.ndarray], values: list[np.ndarray]) -> pa.RecordBatch:
+    """A row for each bucket that gets something, so there are never more rows than n-grams."""
+    by = np.argsort(bucket, kind="stable")
+    bucket = bucket[by]
+    edges = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1], True]) if len(bucket) else np.zeros(1, np.int64)
+    rows = [{"kind": kind, "bucket": int(bucket[a]), "parts": _packed([h[by[a:b]] for h in hashes], [v[by[a:b]] for v in values])} for a, b in zip(edges[:-1], edges[1:], strict=True)]
+    return pa.RecordBatch.from_pylist(rows, _ROWS)
 
 
 def _counter(order: int, buckets: int):
@@ -119,53 +140,54 @@ def _counter(order: int, buckets: int):
         for batch in batches:
             for _, texts in _portions(batch):
                 t = tokenize(texts, order)
-                first, code = list(t.grams())[-1]
+                for first, code in t.grams():
+                    pass
                 words = [t.hashes[w[first]] for w in t.words]
-                n = np.bincount(code, minlength=len(first))
-                yield _rows(order, _GRAM, _bucket(_key(words), buckets), [*words, n, n])
+                yield _dealt(_GRAM, _bucket(_key(words), buckets), words, [np.bincount(code, minlength=len(first))])
 
     return count
 
 
-def _small(values: np.ndarray) -> np.ndarray:
-    return values.astype(np.uint32 if values.max(initial=0) < 1 << 32 else np.uint64)
-
-
 def _step(store: Store, order: int, level: int, buckets: int):
     """Takes in the n-grams of `level` and the contexts of the level above, by bucket, writes both, and gives the
     contexts of this level and the n-grams of the next lower; totals pass on."""
 
     def write(name: str, keys: np.ndarray, *values: np.ndarray) -> None:
         store.write(f"{name}.key", keys)
-        store.write(f"{name}.n", _small(np.stack(values, axis=1)))
+        store.write(f"{name}.n", _tight(np.stack(values, axis=1)))
+
+    def gathered(table: pa.Table, hashes: int) -> list[np.ndarray]:
+        parts = [_unpacked(r, hashes) for r in table.column("parts").to_pylist()]
+        return [np.concatenate(c) for c in zip(*parts, strict=True)]
 
     def run(table: pa.Table) -> pa.Table:
         kind, bucket = table.column("kind")[0].as_py(), table.column("bucket")[0].as_py()
-        x = [table.column(f"x{i}").to_numpy() for i in range(_columns(order))]
-        out: list[pa.RecordBatch] = []
         if kind == _TOTAL:
-            out.append(table.combine_chunks().to_batches()[0])
-        elif kind == _CONTEXT:
-            keys, _, *v = _sums(x[0].view(np.uint64), *x[1:5])
+            return table
+        out: list[pa.RecordBatch] = []
+        if kind == _CONTEXT:
+            keys, _, *v = _sums(*gathered(table, 1))
             write(f"context-{level + 1}-{bucket}", keys, *v)
         else:
-            words = [w.view(np.uint64) for w in x[:level]]
-            keys, at, n, raw = _sums(_key(words), x[level], x[level + 1])
+            held = gathered(table, level)
+            words = held[:level]
+            # The highest order has its tokens for its counts.
+            keys, at, n, raw = _sums(_key(words), held[level], held[-1])
             words = [w[at] for w in words]
+            del held
             if level > 1:
                 write(f"gram-{level}-{bucket}", keys, n)
                 context, _, *v = _sums(_key(words[1:]), n, (n == 1).astype(np.int64), (n == 2).astype(np.int64), (n > 2).astype(np.int64))
-                out.append(_rows(order, _CONTEXT, _bucket(context, buckets), [context, *v]))
+                out.append(_dealt(_CONTEXT, _bucket(context, buckets), [context], v))
                 short, at, before, often = _sums(_key(words[:-1]), np.ones(len(n), np.int64), raw)
-                out.append(_rows(order, _GRAM, _bucket(short, buckets), [*(w[at] for w in words[:-1]), before, often]))
+                out.append(_dealt(_GRAM, _bucket(short, buckets), [w[at] for w in words[:-1]], [before, often]))
             else:
                 write(f"word-{bucket}", keys, raw, n)
             seen = np.bincount(np.minimum(n, 5), minlength=6)
             # How many n-grams of this order have counts 1 to 4, how many there are, their counts and tokens.
-            numbers = np.array([*seen[1:5], len(n), n.sum(), raw.sum()], np.int64)
-            out.append(_rows(order, _TOTAL, np.full(7, bucket), [7 * level + np.arange(7), numbers]))
-        empty = _rows(order, _TOTAL, np.zeros(0), [])
-        return pa.Table.from_batches(out or [empty])
+            numbers = np.array([level, *seen[1:5], len(n), n.sum(), raw.sum()], np.int64)
+            out.append(pa.RecordBatch.from_pylist([{"kind": _TOTAL, "bucket": bucket, "parts": [numbers.tobytes()]}], _ROWS))
+        return pa.Table.from_batches(out, _ROWS)
 
     return run
 
@@ -197,19 +219,20 @@ class Model:
 
 def train(docs: DataFrame, order: int = ORDER, bucket_bytes: int = BUCKET_BYTES) -> Model:
     """The model of all rows of docs (text); a null text is an empty one: an end alone. What is gathered
-    grows with the text and stays in the shared folder; the driver gets seven numbers an order."""
+    grows with the text and stays in the shared folder; the driver adds up eight numbers a bucket and order."""
     if not 1 <= order <= len(_PLACE):
         raise ValueError(f"an order from 1 to {len(_PLACE)}, not {order}")
     spark = docs.sparkSession
     size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     buckets = max(1, -(-int(size) // bucket_bytes))
     store = Store(shared_path(spark, "ngrams"))
-    rows = docs.select("text").mapInArrow(_counter(order, buckets), _schema(order))
+    rows = docs.select("text").mapInArrow(_counter(order, buckets), _SCHEMA)
     for level in range(order, 0, -1):
-        rows = rows.groupBy("kind", "bucket").applyInArrow(_step(store, order, level, buckets), _schema(order))
+        rows = rows.groupBy("kind", "bucket").applyInArrow(_step(store, order, level, buckets), _SCHEMA)
     totals = np.zeros((order + 1, 7), np.int64)
-    for r in rows.groupBy("x0").agg(F.sum("x1").alias("x1")).collect():
-        totals[divmod(r["x0"], 7)] = r["x1"]
+    for r in rows.select(F.explode("parts").alias("numbers")).toLocalIterator():
+        level, *numbers = np.frombuffer(r["numbers"], np.int64).tolist()
+        totals[level] += numbers
     d = {k: _discounts(totals[k]) for k in range(1, order + 1)}
     once, twice, _, _, known, all_of, tokens = totals[1].tolist()
     held = d[1][1] * once + d[1][2] * twice + d[1][3] * (known - once - twice)
@@ -244,10 +267,10 @@ class Scorer:
             at = order[a:b]
             stored, raw = self._arrays(f"{kind}-{bucket[a]}")
             if len(stored):
-                values = raw.view(np.uint32 if len(raw) == 4 * width * len(stored) else np.uint64).reshape(-1, width)
+                values = raw.view(f"u{len(raw) // (width * len(stored))}").reshape(-1, width)
                 place = np.minimum(np.searchsorted(stored, keys[at]), len(stored) - 1)
                 hit = stored[place] == keys[at]
-                out[at[hit]] = values[place[hit]]
+                out[at[hit]] = values[place[hit]].astype(np.int64)
         return out
 
     def score(self, texts: list[bytes | None]) -> dict[str, np.ndarray]:
