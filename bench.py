@@ -42,7 +42,7 @@ def main() -> None:
             pairs = durable(sampled_pairs(g))
             asked = [(r["s"], r["t"]) for r in pairs.collect()]
             timed("query_links", lambda: index.query(packed, pairs).agg(F.count("reachable")).first())
-            timed("online_bfs_links", lambda g=g: baselines.online_bfs(g, pairs).agg(F.count("reachable")).first())
+            timed("online_bfs_links", lambda g=g: baselines.online_bfs(g, pairs.orderBy("qid").limit(1000)).agg(F.count("reachable")).first())
             began = time.perf_counter()
             for s, t in asked:
                 index.local_query(held, s, t)

@@ -79,6 +79,8 @@ for _name in ("turns", "transitions", "copies", "basket", "nearest", "skewed"):
     _add(f"labels_serial_{_name}", _name, lambda g: labels.serial_order(g).to_ids(), oracle.entries(_name))
 for _name in ("turns", "transitions", "basket", "nearest", "skewed"):
     _add(f"labels_batched_{_name}", _name, lambda g: labels.batched_refine(g).to_ids(), oracle.entries(_name))
+for _name in ("handoff", "basket_all"):  # strongly connected at every scale; their closures are beyond SQL
+    _add(f"labels_batched_{_name}", _name, lambda g: labels.batched_refine(g).to_ids(), oracle.entries_of_one_component(_name))
 for _name in ("turns", "transitions", "copies"):
     _add(f"labels_inverse_{_name}", _name, lambda g: labels.inverse_refine(g).to_ids(), oracle.entries(_name))
     _add(f"labels_local_{_name}", _name, lambda g: labels.batched_local(g).to_ids(), oracle.entries(_name))

@@ -57,3 +57,11 @@ def entries(name: str, part: str | None = None) -> str:
 
 def answers(name: str, extra: str = "") -> str:
     return over(name, f"SELECT qid, s, t, EXISTS (SELECT 1 FROM clo WHERE a = s AND b = t) AS reachable{extra} FROM pair", CLOSURE, PAIRS)
+
+
+def entries_of_one_component(name: str) -> str:
+    """Entries where the most important vertex reaches all others and is reached by all: it labels every vertex, and is alone."""
+    first = "first AS (SELECT id AS top FROM rk WHERE rank = 1)"
+    down = "down AS (SELECT top AS id, top FROM first UNION SELECT arc.dst, down.top FROM down JOIN arc ON arc.src = down.id)"
+    up = "up AS (SELECT top AS id, top FROM first UNION SELECT arc.src, up.top FROM up JOIN arc ON arc.dst = up.id)"
+    return over(name, "SELECT 'I' AS dir, id AS owner, top AS hub FROM down UNION ALL SELECT 'O', id, top FROM up", first, down, up)
