@@ -15,6 +15,7 @@ from math import ceil, sqrt
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -32,7 +33,7 @@ DEVIATIONS = 5.85
 BLOCK, BLOCK_SHINGLES = 512, 2_000_000
 #: Bits of the filter by which executors choose the documents whose full sets are needed (2 MB).
 FILTER = 1 << 24
-_CHUNK = 4_000_000
+_CHUNK = 2_000_000
 _ODD = mix(np.arange(1, 4097)) | np.uint64(1)
 
 
@@ -63,7 +64,7 @@ class Plan:
 class WordHashes(dict):
     """64-bit hashes of words, remembered for a bounded number of words."""
 
-    MOST = 300_000
+    MOST = 100_000
 
     def __missing__(self, word: bytes) -> int:
         if len(self) >= self.MOST:
@@ -127,13 +128,14 @@ def _set_hash(shingles: np.ndarray) -> np.ndarray:
 
 
 def _chunks(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.RecordBatch, list[bytes | None]]]:
-    """Slices of batches of bounded text."""
+    """Slices of batches of bounded text, of which only one at a time is Python's."""
     for batch in batches:
-        texts = batch.column("text").cast(pa.binary()).to_pylist()
-        part = np.cumsum([len(t or b"") for t in texts]) // _CHUNK
-        for k in np.unique(part):
-            at = np.flatnonzero(part == k)
-            yield batch.slice(int(at[0]), len(at)), texts[at[0] : at[-1] + 1]
+        size = pc.fill_null(pc.binary_length(batch.column("text")), 0).to_numpy()
+        part = np.cumsum(size, dtype=np.int64) // _CHUNK
+        edges = np.flatnonzero(np.r_[True, part[1:] != part[:-1], True][: len(part) + 1]) if len(part) else []
+        for a, b in zip(edges[:-1], edges[1:], strict=True):
+            own = batch.slice(int(a), int(b - a))
+            yield own, own.column("text").cast(pa.binary()).to_pylist()
 
 
 def _lists(parts: list[np.ndarray]) -> pa.Array:
