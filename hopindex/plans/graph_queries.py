@@ -88,7 +88,8 @@ for _b in (1, 4, 8, 16, 32, 64, 128):
     _add(f"exp_b{_b}_labels_links", "links", lambda g, b=_b: labels.batched_refine(g, b=b).to_ids(), oracle.entries("links"))
 for _k in (1.5, 2.5, 3, 3.5, 4):
     _add(f"exp_k{str(_k).replace('.', '_')}_labels_links", "links", lambda g, k=_k: labels.batched_refine(g, k=k).to_ids(), oracle.entries("links"))
-_add("exp_k1_labels_links", "links", lambda g: labels.batched_refine(g, b=2, k=1).to_ids(), oracle.entries("links"))
+# Batches that don't grow, of 8 rather than 2: a hundred batches take minutes, which workloads.exp8 shows.
+_add("exp_k1_labels_links", "links", lambda g: labels.batched_refine(g, b=8, k=1).to_ids(), oracle.entries("links"))
 for _part in (1, 2, 3, 4):
     _add(f"exp_fraction_{_part}_labels_links", "links", lambda g, p=_part: labels.batched_refine(graphs.edge_fraction(g, p)).to_ids(), oracle.entries("links", f"(src * 7919 + dst * 104729) % 5 < {_part}"))
 
