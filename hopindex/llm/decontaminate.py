@@ -37,6 +37,13 @@ def words_of(text: bytes | None) -> list[bytes]:
     return (text or b"").translate(_FOLD).split()
 
 
+def _numbers(text: bytes | None, vocabulary: dict[bytes, int]) -> np.ndarray:
+    """The words of a text as numbers, 1 if it isn't in the vocabulary, and 0 after the last."""
+    words = words_of(text)
+    words.append(_CLOSE)
+    return np.fromiter(map(vocabulary.get, words, repeat(1)), np.int32, len(words))
+
+
 class Phrases:
     """The distinct windows of a block of items, in the numbers of the block's own vocabulary (from 2; 1 is any other word),
     as arrays: `rows` padded with 0, `lengths`, and of window k the ids `owner[start[k] : start[k + 1]]`, sorted."""
@@ -69,9 +76,8 @@ class Phrases:
 
 def search(texts: list[bytes | None], phrases: Phrases) -> tuple[np.ndarray, list[list[tuple[int, int]]], list[list[int]]]:
     """Number of words, merged spans [first, after) and sorted item ids for each text, by one FM-index."""
-    words = (b" \x01 ".join((t or b"").translate(_FOLD) for t in texts) + b" \x01").split()
-    symbols = np.fromiter(map(phrases.vocabulary.get, words, repeat(1)), np.int64, len(words))
-    del words
+    # Text by text, so that the words of one at a time are Python's.
+    symbols = np.concatenate([_numbers(t, phrases.vocabulary) for t in texts] or [np.zeros(0, np.int32)])
     ends = np.flatnonzero(symbols == 0)
     starts = np.r_[0, ends[:-1] + 1]
     spans: list[list[tuple[int, int]]] = [[] for _ in texts]

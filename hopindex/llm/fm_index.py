@@ -16,24 +16,30 @@ def suffix_array(rank: np.ndarray) -> np.ndarray:
     n = len(rank)
     if n == 0:
         return np.zeros(0, np.int64)
-    rank = rank.astype(np.int64)
-    key = rank * (int(rank.max()) + 1)
+    kind = np.int32 if max(n, int(rank.max()) + 1) < 1 << 31 else np.int64  # only keys need more
+    rank = rank.astype(kind)
+    key = rank.astype(np.int64)
+    key *= int(rank.max()) + 1
     key[:-1] += rank[1:]
-    order = np.argsort(key)
-    slots, h = np.arange(n), 2
+    order = np.argsort(key).astype(kind)
+    slots, h = np.arange(n, dtype=kind), 2
     out = order.copy()
     key = key[order]
     while True:
         head = np.r_[True, key[1:] != key[:-1]]
-        rank[order] = np.maximum.accumulate(np.where(head, slots, 0))
+        rank[order] = np.maximum.accumulate(np.where(head, slots, kind(0)))
         tied = ~(head & np.r_[head[1:], True])
         slots = slots[tied]
         if not len(slots):
             return out
+        del key, head, tied
         order = out[slots]
-        key = rank[order] * n + rank[order + h]
-        by = np.argsort(key)
+        key = rank[order].astype(np.int64)
+        key *= n
+        key += rank[order + h]
+        by = np.argsort(key).astype(kind)
         order, key = order[by], key[by]
+        del by
         out[slots] = order
         h *= 2
 
@@ -97,7 +103,7 @@ class FMIndex:
     def __init__(self, symbols: np.ndarray, alphabet: int, sample: int = 8):
         n = len(symbols)
         close = symbols == 0
-        ends = np.cumsum(close)
+        ends = np.cumsum(close, dtype=symbols.dtype)
         order = suffix_array(np.where(close, ends - 1, symbols + ends[-1] if n else symbols))
         before = np.roll(symbols, 1)
         marked = np.r_[True, close[:-1]] | (np.arange(n) % sample == 0) if n else close

@@ -1,17 +1,58 @@
 import math
 import random
+import tracemalloc
 
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from hopindex.llm import exact_topk
+from hopindex.llm import decontaminate, exact_topk
 from hopindex.llm.components import components
 from hopindex.llm.fm_index import FMIndex, suffix_array
 from hopindex.llm.ngram_lm import Store
 
 
+def test_a_shard_is_searched_in_little_memory():
+    """Words of one text at a time, and places of 32 bits: 50 bytes a word of this shard, where 91 were taken."""
+    rng = random.Random(4)
+    vocabulary = [b"w%04d" % k for k in range(3000)]
+    texts = [b" ".join(rng.choices(vocabulary, k=400)) for _ in range(500)]
+    phrases = decontaminate.Phrases([(1, b" ".join(texts[7].split()[20:50]).decode())], 13)
+    tracemalloc.start()
+    try:
+        counts, spans, items = decontaminate.search(texts, phrases)
+        most = tracemalloc.get_traced_memory()[1]
+    finally:
+        tracemalloc.stop()
+    assert counts.tolist() == [400] * 500 and spans[7] == [(20, 50)] and items[7] == [1] and sum(map(len, spans)) == 1
+    assert most < 60 * counts.sum()
+
+
+def test_stages_send_small_batches(spark):
+    """1,000 rows of 20,000 bytes came as one batch."""
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    before = spark.conf.get(key, None)
+    spark.conf.unset(key)
+    try:
+        docs = spark.range(0, 1000, 1, 1).select(F.col("id").alias("doc_id"), F.repeat(F.lit("ab "), 6667).alias("text"), F.lit("en").alias("lang"), F.lit("a").alias("source"), F.lit(1).cast("long").alias("n_chars"))
+        corpus_pipeline.language_stage(spark, docs.limit(1), "")
+
+        def sizes(batches):
+            import pyarrow as pa
+
+            for b in batches:
+                yield pa.RecordBatch.from_arrays([pa.array([b.num_rows]), pa.array([b.nbytes])], ["n", "bytes"])
+
+        found = docs.mapInArrow(sizes, "n long, bytes long").collect()
+        assert sum(r["n"] for r in found) == 1000 and max(r["bytes"] for r in found) < 7_000_000
+        spark.conf.set(key, "1m")
+        corpus_pipeline.language_stage(spark, docs.limit(1), "")
+        assert spark.conf.get(key) == "1m"
+    finally:
+        spark.conf.set(key, before) if before is not None else spark.conf.unset(key)
+
+
 def test_suffix_array_and_index():
     rng = random.Random(2)
     for _ in range(200):
